@@ -1,11 +1,17 @@
 """Queries and SQL of the corpus operators."""
 
-from strandsift.llm import chat_format
+from strandsift.llm import chat_format, source_mix
 
 
 def queries() -> dict:
-    return {"op9_chat_format": chat_format.op9_chat_format}
+    return {
+        "op4_source_mix": source_mix.op4_source_mix,
+        "op9_chat_format": chat_format.op9_chat_format,
+    }
 
 
 def oracle_sql() -> dict:
-    return {"op9_chat_format": chat_format.OP9_SQL}
+    return {
+        "op4_source_mix": source_mix.OP4_SQL,
+        "op9_chat_format": chat_format.OP9_SQL,
+    }
