@@ -1,10 +1,11 @@
 """Queries and SQL of the corpus operators."""
 
-from strandsift.llm import chat_format, source_mix
+from strandsift.llm import chat_format, source_mix, voronoi_knn
 
 
 def queries() -> dict:
     return {
+        "op2_voronoi_knn": voronoi_knn.op2_voronoi_knn,
         "op4_source_mix": source_mix.op4_source_mix,
         "op9_chat_format": chat_format.op9_chat_format,
     }
@@ -12,6 +13,7 @@ def queries() -> dict:
 
 def oracle_sql() -> dict:
     return {
+        "op2_voronoi_knn": voronoi_knn.OP2_SQL,
         "op4_source_mix": source_mix.OP4_SQL,
         "op9_chat_format": chat_format.OP9_SQL,
     }
