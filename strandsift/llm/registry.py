@@ -1,12 +1,13 @@
 """Queries and SQL of the corpus operators."""
 
-from strandsift.llm import chat_format, source_mix, voronoi_knn
+from strandsift.llm import chat_format, simhash_dedup, source_mix, voronoi_knn
 
 
 def queries() -> dict:
     return {
         "op2_voronoi_knn": voronoi_knn.op2_voronoi_knn,
         "op4_source_mix": source_mix.op4_source_mix,
+        "op5_simhash_dedup": simhash_dedup.op5_simhash_dedup,
         "op9_chat_format": chat_format.op9_chat_format,
     }
 
