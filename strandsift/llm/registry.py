@@ -1,6 +1,6 @@
 """Queries and SQL of the corpus operators."""
 
-from strandsift.llm import chat_format, simhash_dedup, source_mix, voronoi_knn
+from strandsift.llm import chat_format, language_mixture, simhash_dedup, source_mix, voronoi_knn
 
 
 def queries() -> dict:
@@ -8,6 +8,7 @@ def queries() -> dict:
         "op2_voronoi_knn": voronoi_knn.op2_voronoi_knn,
         "op4_source_mix": source_mix.op4_source_mix,
         "op5_simhash_dedup": simhash_dedup.op5_simhash_dedup,
+        "op7_language_mixture": language_mixture.op7_language_mixture,
         "op9_chat_format": chat_format.op9_chat_format,
     }
 
