@@ -1,11 +1,12 @@
 """Queries and SQL of the corpus operators."""
 
-from strandsift.llm import chat_format, language_mixture, simhash_dedup, source_mix, voronoi_knn
+from strandsift.llm import chat_format, language_mixture, simhash_dedup, source_mix, toxicity, voronoi_knn
 
 
 def queries() -> dict:
     return {
         "op2_voronoi_knn": voronoi_knn.op2_voronoi_knn,
+        "op3_subword_toxicity": toxicity.op3_subword_toxicity,
         "op4_source_mix": source_mix.op4_source_mix,
         "op5_simhash_dedup": simhash_dedup.op5_simhash_dedup,
         "op7_language_mixture": language_mixture.op7_language_mixture,
