@@ -129,7 +129,7 @@ BLOCK = 512
 def bucket_links(nodes: np.ndarray, fps: np.ndarray, group: np.ndarray, side: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
     """Links between rows of the same group; rows of sides 0 and 1 are compared across, rows of side 2 among themselves."""
     out_a, out_b = [], []
-    cuts = np.flatnonzero(np.concatenate(([True], group[1:] != group[:-1], [True])))
+    cuts = np.flatnonzero(np.concatenate(([True], group[1:] != group[:-1], [True]))) if len(group) else np.zeros(1, np.int64)
     lo = 0
     while lo < len(cuts) - 1:
         hi = lo + 1

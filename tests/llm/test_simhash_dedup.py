@@ -58,6 +58,12 @@ def test_bit_sliced_comparison_equals_popcount():
         assert (s.within(a, b, radius, np.ones(exact.shape, bool)) == exact).all()
 
 
+def test_no_rows_have_no_links():
+    none = np.zeros(0, np.int64)
+    a, b = s.bucket_links(none, np.zeros((0, 1), np.uint64), none, none, 2)
+    assert len(a) == len(b) == 0
+
+
 def test_long_chains_are_one_component(spark):
     links = spark.createDataFrame([(i, i + 1) for i in range(100)] + [(500, 501)], "a long, b long")
     out = {r["node"]: r["component"] for r in components(links).collect()}
