@@ -1,10 +1,11 @@
 """Queries and SQL of the corpus operators."""
 
-from strandsift.llm import chat_format, language_mixture, simhash_dedup, source_mix, toxicity, voronoi_knn
+from strandsift.llm import chat_format, language_mixture, quality_ordinal, simhash_dedup, source_mix, toxicity, voronoi_knn
 
 
 def queries() -> dict:
     return {
+        "op1_quality_ordinal": quality_ordinal.op1_quality_ordinal,
         "op2_voronoi_knn": voronoi_knn.op2_voronoi_knn,
         "op3_subword_toxicity": toxicity.op3_subword_toxicity,
         "op4_source_mix": source_mix.op4_source_mix,
