@@ -1,6 +1,6 @@
 """Queries and SQL of the corpus operators."""
 
-from strandsift.llm import chat_format, language_mixture, quality_ordinal, simhash_dedup, source_mix, toxicity, voronoi_knn
+from strandsift.llm import chat_format, decontaminate, language_mixture, quality_ordinal, simhash_dedup, source_mix, toxicity, voronoi_knn
 
 
 def queries() -> dict:
@@ -10,6 +10,7 @@ def queries() -> dict:
         "op3_subword_toxicity": toxicity.op3_subword_toxicity,
         "op4_source_mix": source_mix.op4_source_mix,
         "op5_simhash_dedup": simhash_dedup.op5_simhash_dedup,
+        "op6_decontaminate": decontaminate.op6_decontaminate,
         "op7_language_mixture": language_mixture.op7_language_mixture,
         "op9_chat_format": chat_format.op9_chat_format,
     }
