@@ -1,6 +1,6 @@
 """Queries and SQL of the corpus operators."""
 
-from strandsift.llm import chat_format, decontaminate, language_mixture, quality_ordinal, simhash_dedup, source_mix, toxicity, voronoi_knn
+from strandsift.llm import chat_format, decontaminate, language_mixture, phrase_automata, quality_ordinal, simhash_dedup, source_mix, toxicity, voronoi_knn
 
 
 def queries() -> dict:
@@ -12,6 +12,7 @@ def queries() -> dict:
         "op5_simhash_dedup": simhash_dedup.op5_simhash_dedup,
         "op6_decontaminate": decontaminate.op6_decontaminate,
         "op7_language_mixture": language_mixture.op7_language_mixture,
+        "op8_phrase_automata": phrase_automata.op8_phrase_automata,
         "op9_chat_format": chat_format.op9_chat_format,
     }
 
@@ -20,5 +21,6 @@ def oracle_sql() -> dict:
     return {
         "op2_voronoi_knn": voronoi_knn.OP2_SQL,
         "op4_source_mix": source_mix.OP4_SQL,
+        "op8_phrase_automata": phrase_automata.OP8_SQL,
         "op9_chat_format": chat_format.OP9_SQL,
     }
