@@ -1,6 +1,6 @@
 """Queries and SQL of the corpus operators."""
 
-from strandsift.llm import chat_format, decontaminate, language_mixture, phrase_automata, quality_ordinal, simhash_dedup, source_mix, toxicity, voronoi_knn
+from strandsift.llm import chat_format, decontaminate, language_mixture, page_extract, phrase_automata, quality_ordinal, simhash_dedup, source_mix, toxicity, voronoi_knn
 
 
 def queries() -> dict:
@@ -14,6 +14,7 @@ def queries() -> dict:
         "op7_language_mixture": language_mixture.op7_language_mixture,
         "op8_phrase_automata": phrase_automata.op8_phrase_automata,
         "op9_chat_format": chat_format.op9_chat_format,
+        "op10_page_extract": page_extract.op10_page_extract,
     }
 
 
