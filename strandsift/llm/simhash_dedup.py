@@ -242,8 +242,10 @@ STAGE = {"words": 5, "n_words": 4, "radius": 42, "width": 14, "n_keys": 30}
 
 
 def drop_near_duplicates(docs: DataFrame, words: int, n_words: int, radius: int, width: int, n_keys: int) -> DataFrame:
-    """``docs`` with one document of each near-duplicate group, the one of smallest id."""
-    fps = fingerprints(docs, words, n_words)
-    found = near_components(fps, radius, sampled_keys(64 * n_words, width, n_keys))
-    kept = found.where("doc_id = component_id").select(F.col("doc_id").alias("kept_id")).distinct()
-    return docs.join(kept, F.col("doc_id") == F.col("kept_id"), "left_semi")
+    """``docs`` with one document of each near-duplicate group, the one of smallest id.
+
+    Rows that share an id stay or go together; rows without an id stay.
+    """
+    found = near_components(fingerprints(docs, words, n_words), radius, sampled_keys(64 * n_words, width, n_keys))
+    gone = found.where("doc_id <> component_id").select(F.col("doc_id").alias("gone_id")).distinct()
+    return docs.join(gone, F.col("doc_id") == F.col("gone_id"), "left_anti")

@@ -84,7 +84,7 @@ def stream_positions(docs: DataFrame, seed: int) -> DataFrame:
     )
     on = local["source"].eqNullSafe(offsets["source"]) & (local["bucket"] == offsets["bucket"])
     return local.join(offsets, on).select(
-        local["doc_id"], local["source"], local["size"], local["bucket"], "slot", (F.col("inner_start") + F.col("bucket_start")).alias("start")
+        local["doc_id"], local["source"], local["size"], local["row_hash"], local["bucket"], "slot", (F.col("inner_start") + F.col("bucket_start")).alias("start")
     )
 
 
@@ -159,12 +159,12 @@ def _multiplier(blocks: Column) -> Column:
 
 
 def mix(docs: DataFrame, block_words: int = 4096, levels: int = 4, seed: int = 7) -> DataFrame:
-    """Pieces of the mix: doc_id, source, bucket and slot (which tell rows apart), size, source_size, target and,
+    """Pieces of the mix: doc_id, source, row_hash (of the text), bucket and slot (which tell rows apart), size, source_size, target and,
     where the document gives words, shard, place (order in the shard), from_word, to_word (in the document, to_word excluded).
 
     Shards are 2**levels; a document that gives no word has one row with null shard.
     """
-    sized = durable(docs.select("doc_id", "source", word_count(F.col("text")).alias("size"), F.xxhash64("text").alias("row_hash")))
+    sized = durable(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "source", word_count(F.col("text")).alias("size"), F.xxhash64("text").alias("row_hash")))
     placed = stream_positions(sized, seed)
     sums = sized.groupBy("source").agg(F.sum("size").alias("source_size"))
     targets = source_targets(sums).withColumn("words", F.floor(F.col("target")).cast("long"))
@@ -198,7 +198,7 @@ def mix(docs: DataFrame, block_words: int = 4096, levels: int = 4, seed: int = 7
     )["shard"]
     drawn = F.col("block").isNotNull()
     return pieces.withColumn("rank", rank).select(
-        "doc_id", "source", "bucket", "slot", "size", "source_size", "target",
+        "doc_id", "source", "row_hash", "bucket", "slot", "size", "source_size", "target",
         F.when(drawn, ended).alias("shard"),
         F.when(drawn, F.xxhash64(F.lit(seed), "source", "block")).alias("place"),
         F.when(drawn, F.greatest(F.col("at"), F.col("block") * block_words) - F.col("at")).alias("from_word"),
@@ -206,6 +206,22 @@ def mix(docs: DataFrame, block_words: int = 4096, levels: int = 4, seed: int = 7
     )
 
 
+def mixed_documents(docs: DataFrame) -> DataFrame:
+    """All columns of ``docs`` for the rows of which the mix takes words, with mix_size, mix_target, mix_taken and mix_pieces.
+
+    Rows that are equal in id, source and text share one list of pieces on each of them.
+    """
+    piece = F.struct("shard", "place", "from_word", "to_word")
+    key = ["doc_id", "source", "row_hash"]
+    taken = mix(docs).where(F.col("shard").isNotNull()).groupBy(*key).agg(
+        F.first("size").alias("mix_size"), F.first("target").alias("mix_target"),
+        F.sum(F.col("to_word") - F.col("from_word")).alias("mix_taken"), F.array_sort(F.collect_list(piece)).alias("mix_pieces"),
+    ).select(*[F.col(c).alias(f"mix_{c}") for c in key], "mix_size", "mix_target", "mix_taken", "mix_pieces")
+    own = docs.select(*[c for c in docs.columns if not c.startswith("mix_")])
+    on = own["doc_id"].eqNullSafe(taken["mix_doc_id"]) & own["source"].eqNullSafe(taken["mix_source"]) & (F.xxhash64(own["text"]) == taken["mix_row_hash"])
+    return own.join(taken, on).drop("mix_doc_id", "mix_source", "mix_row_hash")
+
+
 def op4_source_mix(spark, sf_dir: str) -> DataFrame:
     """Words that the mix takes of every document, summed over the pieces that the shards drew."""
     pieces = mix(table(spark, sf_dir, "documents"))
