@@ -34,10 +34,10 @@ SIZES = (3, 4, 5)
 
 
 def passage_grams(text: str | None, buckets: int, passage_words: int) -> tuple[np.ndarray, np.ndarray]:
-    """Buckets of all n-grams of a text, and the passage that each is in."""
+    """Buckets of all n-grams of a text, passage by passage, and how many each passage has."""
     clean = re.sub(r"[\W_]+", " ", (text or "").lower()).strip()
     if not clean:
-        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+        return np.zeros(0, np.uint32), np.zeros(0, np.int64)
     raw = np.frombuffer(f" {clean} ".encode("utf-8", "surrogatepass"), np.uint8)
     space = raw == 32
     word = np.cumsum(space) - 1
@@ -47,22 +47,20 @@ def passage_grams(text: str | None, buckets: int, passage_words: int) -> tuple[n
         h = gram_hashes(raw, n, buckets)
         i = np.arange(len(h))
         inside = before[i + n - 1] == before[i + 1]  # no word end but at the gram's own ends
-        grams.append(h[inside])
+        grams.append(h[inside].astype(np.uint32))
         at.append(word[: len(h)][inside] // passage_words)
-    return np.concatenate(grams), np.concatenate(at)
+    at = np.concatenate(at)
+    n = np.bincount(at)
+    return np.concatenate(grams)[np.argsort(at, kind="stable")], n[n > 0]
 
 
 class SubwordBag:
     def __init__(self, weight: np.ndarray, bias: float, passage_words: int):
         self.weight, self.bias, self.passage_words = weight, bias, passage_words
 
-    def passage_logits(self, grams: np.ndarray, at: np.ndarray) -> np.ndarray:
-        n = np.bincount(at)
-        return np.bincount(at, self.weight[grams]) / np.maximum(n, 1) + self.bias
-
     def score(self, text: str | None) -> float:
-        grams, at = passage_grams(text, len(self.weight), self.passage_words)
-        logit = float(self.passage_logits(grams, at).max()) if len(grams) else self.bias
+        grams, n = passage_grams(text, len(self.weight), self.passage_words)
+        logit = float((np.add.reduceat(self.weight[grams], np.cumsum(n) - n) / n).max()) + self.bias if len(grams) else self.bias
         return float(1 / (1 + np.exp(-np.clip(logit, -30, 30))))
 
     @classmethod
@@ -84,19 +82,21 @@ class SubwordBag:
         table += start * np.outer(odds[1] - odds[0], lean / (lean @ lean))
         table *= known
         y = y[kept]
-        # All passages in one run of numbers; a passage's n-grams are a slice after sorting.
-        first = np.cumsum([0, *(int(bags[i][1].max()) + 1 for i in kept)])
-        passage = np.concatenate([bags[i][1] + f for i, f in zip(kept, first)]).astype(np.int32)
-        order = np.argsort(passage, kind="stable")
-        passage, grams = passage[order], np.concatenate([bags[i][0] for i in kept]).astype(np.int32)[order]
-        del bags, order
-        cut = np.searchsorted(passage, np.arange(first[-1] + 1))
-        size = np.maximum(np.diff(cut), 1)
-        doc = np.repeat(np.arange(len(kept)), np.diff(first))
+        # All passages of all texts in one run; a passage's n-grams are a slice.
+        grams = np.concatenate([np.zeros(0, np.uint32), *(bags[i][0] for i in kept)])
+        size = np.concatenate([np.zeros(0, np.int64), *(bags[i][1] for i in kept)])
+        doc = np.repeat(np.arange(len(kept)), [len(bags[i][1]) for i in kept])
+        first = np.cumsum([0, *(len(bags[i][1]) for i in kept)])
+        del bags
+        cut = np.cumsum(size) - size
+        if not len(size):
+            return cls(np.zeros(buckets), 0.0, passage_words)
         moments = [[np.zeros_like(p), np.zeros_like(p)] for p in (table, out, bias)]
         step = 0
         for _ in range(epochs):
-            logit = np.add.reduceat(np.append((table @ (out[:, 1] - out[:, 0]))[grams], 0), cut[:-1]) / size + bias[1] - bias[0]
+            folded = (table @ (out[:, 1] - out[:, 0])).astype(np.float32)
+            parts = np.array_split(np.arange(len(size)), len(grams) // 2_000_000 + 1)  # a few MB at a time
+            logit = np.concatenate([np.add.reduceat(folded[grams[cut[p[0]] : cut[p[-1]] + size[p[-1]]]], cut[p] - cut[p[0]]) / size[p] for p in parts])
             ranked = np.lexsort((-logit, doc))
             chosen = ranked[np.arange(len(ranked)) == first[doc[ranked]]]
             for part in np.array_split(rng.permutation(chosen), max(1, len(chosen) // 256)):
