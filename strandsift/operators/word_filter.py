@@ -131,4 +131,4 @@ def filter_batch(codes: DataFrame, meta: Meta, queries: DataFrame, widest: int =
             differs = own if differs is None else differs.bitwiseOR(own)
         total = total + F.bit_count(differs)
     counted = rows.select(*KEYS, "w", "o", "query_id", "seg_no", "m", "k", F.explode(F.array(total)).alias("code_mismatches"))
-    return own_windows(counted.where(F.col("code_mismatches") <= F.col("k")), F.col("m"), "query_id", "seg_no", "code_mismatches")
+    return own_windows(counted.where(F.col("code_mismatches") <= F.col("k")), F.col("m"), "query_id", "seg_no", "m", "k", "code_mismatches")

@@ -266,7 +266,7 @@ def _batch(s, sf):
 
 add(
     "search_batch_k1", _batch,
-    f"WITH {seq_sql('qty')}, p AS (SELECT i, (37 * i + 11) % ((SELECT count(*) FROM seq) - 15) AS at FROM range(10) r(i)), q AS (SELECT i, pos - at AS j, d FROM p JOIN seq ON pos BETWEEN at + 1 AND at + 16) "
+    f"WITH {seq_sql('qty')}, p AS (SELECT i, (37 * i + 11) % ((SELECT count(*) FROM seq) - 15) AS place FROM range(10) r(i)), q AS (SELECT i, pos - place AS j, d FROM p JOIN seq ON pos BETWEEN place + 1 AND place + 16) "
     "SELECT i::INTEGER AS query_id, 1::BIGINT AS seq_id, (s.pos - q.j + 1)::BIGINT AS start_pos, (s.pos - q.j + 16)::BIGINT AS end_pos, (16 - count(*))::INTEGER AS mismatches FROM seq s JOIN q ON s.d = q.d GROUP BY i, s.pos - q.j HAVING count(*) >= 15 AND s.pos - q.j >= 0 AND s.pos - q.j + 16 <= (SELECT count(*) FROM seq)",
 )
 
@@ -384,17 +384,22 @@ add(
 GRAMS_SQL = "g AS (SELECT seq_id, pos AS start_pos, d || lead(d, 1) OVER w || lead(d, 2) OVER w || lead(d, 3) OVER w AS gram FROM {0} WINDOW w AS (PARTITION BY seq_id ORDER BY pos))"
 _event_grams = f"WITH {EVENTS_SQL}, {GRAMS_SQL.format('ev')}"
 _nuc_grams = f"WITH seq AS (SELECT 1::BIGINT AS seq_id, row_number() OVER (ORDER BY {ORDER}) AS pos, substr('ACGT', (l_partkey % 4 + 1)::INTEGER, 1) AS d FROM lineitem), {GRAMS_SQL.format('seq')}"
-_spell = F.decode("gram", "ISO-8859-1").alias("gram")
+
+
+def _spell():
+    return F.decode("gram", "ISO-8859-1").alias("gram")
+
+
 add(
-    "conserved_events", lambda s, sf: apps.conserved_motifs(events_index(s, sf).chunks, 4, 0.2).select(_spell, "sequences", "share"),
+    "conserved_events", lambda s, sf: apps.conserved_motifs(events_index(s, sf).chunks, 4, 0.2).select(_spell(), "sequences", "share"),
     f"{_event_grams} SELECT gram, count(DISTINCT seq_id)::BIGINT AS sequences, count(DISTINCT seq_id) / (SELECT count(DISTINCT seq_id) FROM ev) AS share FROM g WHERE gram IS NOT NULL GROUP BY gram HAVING share >= 0.2::DOUBLE",
 )
 add(
-    "repeats_events", lambda s, sf: apps.find_repeats(events_index(s, sf).chunks, 4).select("seq_id", _spell, "times", "first_pos", "last_pos"),
+    "repeats_events", lambda s, sf: apps.find_repeats(events_index(s, sf).chunks, 4).select("seq_id", _spell(), "times", "first_pos", "last_pos"),
     f"{_event_grams} SELECT seq_id, gram, count(*)::BIGINT AS times, min(start_pos)::BIGINT AS first_pos, max(start_pos)::BIGINT AS last_pos FROM g WHERE gram IS NOT NULL GROUP BY ALL HAVING count(*) > 1",
 )
 add(
-    "tandem_nuc", lambda s, sf: apps.tandem_repeats(workloads.line_index(s, sf, "nuc").chunks, 4).select("seq_id", "start_pos", _spell),
+    "tandem_nuc", lambda s, sf: apps.tandem_repeats(workloads.line_index(s, sf, "nuc").chunks, 4).select("seq_id", "start_pos", _spell()),
     f"{_nuc_grams} SELECT a.seq_id, a.start_pos::BIGINT AS start_pos, a.gram FROM g a JOIN g b ON b.start_pos = a.start_pos + 4 AND a.gram = b.gram",
 )
 add(
