@@ -93,37 +93,69 @@ def unit(seed: int, *parts: Column) -> Column:
     return F.shiftrightunsigned(F.xxhash64(F.lit(seed), *parts), 11) / F.lit(float(1 << 53))
 
 
+def bind(value: Column, body) -> Column:
+    """``body`` of a value that is worked out once, however often the body names it."""
+    return F.get(F.transform(F.array(value), body), F.lit(0))
+
+
 def hypergeometric(pool: Column, marked: Column, drawn: Column, chance: Column) -> Column:
     """How many of ``drawn`` taken from ``pool`` are among its ``marked`` ones, by inversion.
 
-    Relative probabilities are built up from the mode to both sides by the ratio of neighbours,
-    so no factorial is needed; ``chance`` picks from their sum.
+    Relative probabilities are built from the mode to both sides by the ratio of neighbours, so
+    no factorial is needed. ``chance`` picks from their sum in the order mode, above, below.
     """
-    mean = drawn * marked / F.greatest(pool, F.lit(1))
-    spread = F.sqrt(F.greatest(mean * (1 - marked / F.greatest(pool, F.lit(1))), F.lit(0.0))) * SPREAD + SPREAD
-    low = F.greatest(F.lit(0), drawn + marked - pool, F.floor(mean - spread)).cast("long")
-    high = F.least(drawn, marked, F.ceil(mean + spread)).cast("long")
-    mode = F.least(F.greatest(F.floor((drawn + 1.0) * (marked + 1.0) / (pool + 2.0)).cast("long"), low), high)
 
-    def ratio(k: Column) -> Column:  # chance of k + 1 over chance of k
-        return (marked - k) * (drawn - k).cast("double") / ((k + 1.0) * (pool - marked - drawn + k + 1))
+    def ratio(x: Column, k: Column) -> Column:  # chance of k + 1 over chance of k
+        return (x["marked"] - k) * (x["drawn"] - k).cast("double") / ((k + 1.0) * (x["pool"] - x["marked"] - x["drawn"] + k + 1))
+
+    def above(x: Column, k: Column) -> Column:
+        return ratio(x, k)
+
+    def below(x: Column, k: Column) -> Column:
+        return 1 / ratio(x, k)
+
+    def mass(x: Column, steps: Column, factor) -> Column:
+        start = F.struct(F.lit(1.0).alias("p"), F.lit(0.0).alias("sum"))
+        return F.aggregate(steps, start, lambda s, k: bind(s["p"] * factor(x, k), lambda p: F.struct(p.alias("p"), (s["sum"] + p).alias("sum"))))["sum"]
 
-    def walk(steps: Column, factor) -> Column:
-        start = F.struct(F.lit(1.0).alias("p"), F.expr("cast(array() as array<double>)").alias("all"))
+    def passed(x: Column, steps: Column, factor, aim: Column) -> Column:
+        """Steps whose cumulated mass is at most ``aim``."""
+        start = F.struct(F.lit(1.0).alias("p"), F.lit(0.0).alias("sum"), F.lit(0).cast("long").alias("n"))
         return F.aggregate(
             steps, start,
-            lambda s, k: F.struct((s["p"] * factor(k)).alias("p"), F.concat(s["all"], F.array(s["p"] * factor(k))).alias("all")),
-        )["all"]
+            lambda s, k: bind(
+                s["p"] * factor(x, k), lambda p: F.struct(p.alias("p"), (s["sum"] + p).alias("sum"), (s["n"] + F.when(s["sum"] + p <= aim, 1).otherwise(0)).alias("n"))
+            ),
+        )["n"]
+
+    def ranged(x: Column) -> Column:
+        mean = x["drawn"] * x["marked"] / F.greatest(x["pool"], F.lit(1))
+        spread = F.sqrt(F.greatest(mean * (1 - x["marked"] / F.greatest(x["pool"], F.lit(1))), F.lit(0.0))) * SPREAD + SPREAD
+        low = F.greatest(F.lit(0), x["drawn"] + x["marked"] - x["pool"], F.floor(mean - spread)).cast("long")
+        high = F.least(x["drawn"], x["marked"], F.ceil(mean + spread)).cast("long")
+        top = F.floor((x["drawn"] + 1.0) * (x["marked"] + 1.0) / (x["pool"] + 2.0)).cast("long")
+        return F.struct(*own(x), low.alias("low"), high.alias("high"), F.least(F.greatest(top, low), high).alias("mode"))
+
+    def own(x: Column) -> list[Column]:
+        return [x[c].alias(c) for c in ("pool", "marked", "drawn", "chance")]
+
+    def stepped(x: Column) -> Column:
+        none = F.expr("cast(array() as array<bigint>)")
+        up = F.when(x["high"] > x["mode"], F.sequence(x["mode"], x["high"] - 1)).otherwise(none)
+        down = F.when(x["low"] < x["mode"], F.sequence(x["mode"] - 1, x["low"], F.lit(-1).cast("long"))).otherwise(none)
+        return F.struct(*own(x), x["mode"].alias("mode"), x["low"].alias("low"), x["high"].alias("high"), up.alias("up"), down.alias("down"))
+
+    def weighed(x: Column) -> Column:
+        return F.struct(x.alias("x"), mass(x, x["up"], above).alias("up"), mass(x, x["down"], below).alias("down"))
+
+    def picked(y: Column) -> Column:
+        x, aim = y["x"], y["x"]["chance"] * (1 + y["up"] + y["down"])
+        higher = F.least(x["mode"] + 1 + passed(x, x["up"], above, aim - 1), x["high"])
+        lower = F.greatest(x["mode"] - 1 - passed(x, x["down"], below, aim - 1 - y["up"]), x["low"])
+        return F.when(aim < 1, x["mode"]).when(aim < 1 + y["up"], higher).otherwise(lower)
 
-    up = F.when(high > mode, walk(F.sequence(mode, high - 1), ratio)).otherwise(F.expr("cast(array() as array<double>)"))
-    down = F.when(low < mode, walk(F.sequence(mode - 1, low, F.lit(-1).cast("long")), lambda k: 1 / ratio(k))).otherwise(F.expr("cast(array() as array<double>)"))
-    weights = F.concat(F.reverse(down), F.array(F.lit(1.0)), up)
-    aim = F.aggregate(weights, F.lit(0.0), lambda a, w: a + w) * chance
-    passed = F.aggregate(
-        weights, F.struct(F.lit(0.0).alias("sum"), F.lit(0).cast("long").alias("n")),
-        lambda s, w: F.struct((s["sum"] + w).alias("sum"), (s["n"] + F.when(s["sum"] + w <= aim, 1).otherwise(0)).alias("n")),
-    )["n"]
-    return F.least(low + passed, high)
+    given = F.struct(pool.alias("pool"), marked.alias("marked"), drawn.alias("drawn"), chance.alias("chance"))
+    return bind(given, lambda x: bind(ranged(x), lambda r: bind(stepped(r), lambda q: bind(weighed(q), picked))))
 
 
 def split_quotas(quotas: DataFrame, levels: int, seed: int) -> DataFrame:
@@ -141,8 +173,10 @@ def split_quotas(quotas: DataFrame, levels: int, seed: int) -> DataFrame:
 
         def draw(state: Column, marked: Column) -> Column:
             chance = unit(seed, F.col("node"), F.size(state["left"]))
-            got = hypergeometric(state["pool"], marked, state["need"], chance)
-            return F.struct((state["pool"] - marked).alias("pool"), (state["need"] - got).alias("need"), F.concat(state["left"], F.array(got)).alias("left"))
+            return bind(
+                hypergeometric(state["pool"], marked, state["need"], chance),
+                lambda got: F.struct((state["pool"] - marked).alias("pool"), (state["need"] - got).alias("need"), F.concat(state["left"], F.array(got)).alias("left")),
+            )
 
         left = nodes.withColumn("left", F.aggregate("parts", start, draw)["left"])
         both = F.array(
