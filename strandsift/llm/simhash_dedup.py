@@ -12,7 +12,9 @@ as bit planes: a machine word holds one bit of 64 rows, differing bits are count
 them at once by carry-save adders, and a block of rows is given up as soon as every counter has
 passed the radius. A bucket of more than ``tile_rows`` rows is cut in tiles that meet pairwise
 in different tasks. Each comparison returns a spanning forest of what it links, not all pairs,
-which keeps every component whole. Components come from star contractions.
+which keeps every component whole. Components come from star contractions. The pipeline's stage
+then compares the shingle sets of each component exactly and keeps the links of the similarity
+asked for.
 
 Cases: a null text has no word; a text without words has fingerprint zero and links like any
 other; a text of fewer words than a shingle is one shingle; repeated rows and ids are one
@@ -219,13 +221,97 @@ def near_links(nodes: DataFrame, radius: int, keys: list[np.ndarray], tile_rows:
     return dealt.mapInArrow(compare, "a long, b long").distinct()
 
 
+def grouped(known: DataFrame, nodes: DataFrame, links: DataFrame) -> DataFrame:
+    """doc_id, fp, component_id: fingerprint rows with the component of their node."""
+    named = nodes.join(components(links), "node", "left").select("fp", F.coalesce("component", "node").alias("component_id"))
+    return known.join(named, "fp").select("doc_id", "fp", "component_id")
+
+
+def nodes_of(known: DataFrame) -> DataFrame:
+    """node (smallest id), fp of each fingerprint."""
+    return durable(known.groupBy("fp").agg(F.min("doc_id").alias("node")).select("node", "fp"))
+
+
 def near_components(fps: DataFrame, radius: int, keys: list[np.ndarray], tile_rows: int = 8192) -> DataFrame:
     """doc_id, fp, component_id for a table of fingerprints (doc_id, fp)."""
     known = durable(fps)
-    nodes = durable(known.groupBy("fp").agg(F.min("doc_id").alias("node")).select("node", "fp"))
-    found = components(near_links(nodes, radius, keys, tile_rows))
-    named = nodes.join(found, "node", "left").select("fp", F.coalesce("component", "node").alias("component_id"))
-    return known.join(named, "fp").select("doc_id", "fp", "component_id")
+    nodes = nodes_of(known)
+    return grouped(known, nodes, near_links(nodes, radius, keys, tile_rows))
+
+
+def similar_pairs(sets: list[np.ndarray], wanted: np.ndarray, least: float, columns: int = 1 << 16) -> np.ndarray:
+    """Which pairs of sets (sorted unique hashes) have Jaccard similarity ``least`` or more, among those wanted.
+
+    Hashes that two sets hold are the columns of a bit matrix, taken some at a time; common
+    ones are counted by and and popcount, a row against all.
+    """
+    n, sizes = len(sets), np.array([len(x) for x in sets])
+    row = np.repeat(np.arange(n), sizes)
+    values, column, times = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
+    shared = np.flatnonzero(times > 1)
+    place = np.full(len(values), -1)
+    place[shared] = np.arange(len(shared))
+    column = place[column]
+    row, column = row[column >= 0], column[column >= 0]
+    common = np.zeros((n, n), np.int64)
+    for lo in range(0, len(shared), columns):
+        part = (column >= lo) & (column < lo + columns)
+        bits = np.zeros((n, min(columns, len(shared) - lo)), bool)
+        bits[row[part], column[part] - lo] = True
+        packed = np.packbits(np.pad(bits, ((0, 0), (0, -bits.shape[1] % 64))), axis=1).view(U64)
+        for i in range(n):
+            common[i] += np.bitwise_count(packed[i] & packed).sum(1, dtype=np.int64)
+    union = sizes[:, None] + sizes[None] - common
+    return wanted & (common >= least * np.maximum(union, 1))
+
+
+def verified_links(docs: DataFrame, found: DataFrame, words: int, least: float, tile_rows: int = 512) -> DataFrame:
+    """a, b: links between nodes of a group of ``found`` whose shingle sets have Jaccard similarity ``least`` or more.
+
+    Every pair of a group is compared, in tiles that spread a large group over tasks; a tile returns a spanning forest.
+    """
+    nodes = found.groupBy("component_id", "fp").agg(F.min("doc_id").alias("node"))
+    several = nodes.groupBy("component_id").count().where("count > 1")
+    parts = F.ceil(F.col("count") / tile_rows).cast("int")
+    cut = durable(nodes.join(several, "component_id").withColumn("parts", parts).withColumn("part", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int")))
+    tiles = cut.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).select(
+        F.col("component_id").alias("key"), F.least("part", "other").alias("i"), F.greatest("part", "other").alias("j"),
+        F.when(F.col("part") == F.col("other"), 2).when(F.col("part") < F.col("other"), 0).otherwise(1).alias("side"), "node",
+    )
+
+    def shingles(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            sets = [np.unique(shingle_hashes(t.as_py(), words)).tobytes() for t in b["text"]]
+            yield pa.RecordBatch.from_arrays([b["node"], pa.array(sets, pa.binary())], ["node", "shingles"])
+
+    texts = docs.select(F.col("doc_id").cast("long").alias("node"), "text").join(cut.select("node"), "node", "left_semi")
+    sets = texts.mapInArrow(shingles, "node long, shingles binary")
+
+    def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def solve(rows: list[tuple]) -> tuple[list[int], list[int]]:
+            nodes, side = np.array([r[1] for r in rows]), np.array([r[2] for r in rows])
+            wanted = (side[:, None] != side[None]) | (side == 2)[:, None]
+            near = similar_pairs([np.frombuffer(r[3], U64) for r in rows], wanted & ~np.eye(len(rows), dtype=bool), least)
+            u, v = forest(near)
+            return nodes[u].tolist(), nodes[v].tolist()
+
+        held: list[tuple] = []
+        a: list[int] = []
+        b: list[int] = []
+        for batch in batches:
+            for row in zip(zip(*(batch[c].to_pylist() for c in ("key", "i", "j"))), batch["node"].to_pylist(), batch["side"].to_pylist(), batch["shingles"].to_pylist()):
+                if held and held[0][0] != row[0]:
+                    more = solve(held)
+                    a, b, held = a + more[0], b + more[1], []
+                held.append(row)
+            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+            a, b = [], []
+        if held:
+            a, b = solve(held)
+            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+
+    dealt = tiles.join(sets, "node").repartition("key", "i", "j").sortWithinPartitions("key", "i", "j", "side", "node")
+    return dealt.mapInArrow(verify, "a long, b long").where("a <> b")
 
 
 def op5_simhash_dedup(spark, sf_dir: str) -> DataFrame:
@@ -236,16 +322,23 @@ def op5_simhash_dedup(spark, sf_dir: str) -> DataFrame:
 
 #: Near-duplicate stage of the pipeline. 256 bits; two texts whose shingle sets have Jaccard
 #: similarity 0.8 have cosine 2 * 0.8 / 1.8, so 256 * acos(0.889) / pi = 38.8 expected differing
-#: bits; 3.2 more (half a standard deviation) lean to finding copies. 30 sampled keys of 14 bits
-#: meet in 96 % at similarity 0.8, in 99.9 % at 0.9.
-STAGE = {"words": 5, "n_words": 4, "radius": 42, "width": 14, "n_keys": 30}
+#: bits, 5.7 the standard deviation; the radius is 1.8 of them beyond. 30 sampled keys of 14 bits
+#: meet in 96 % at similarity 0.8, in 99.9 % at 0.9. What is linked is verified exactly.
+STAGE = {"words": 5, "n_words": 4, "radius": 49, "width": 14, "n_keys": 30, "least": 0.8}
+
+
+def near_duplicates(docs: DataFrame, words: int, n_words: int, radius: int, width: int, n_keys: int, least: float, tile_rows: int = 512) -> DataFrame:
+    """doc_id, fp, component_id: groups linked by fingerprints, then split by the exact similarity of shingle sets."""
+    known = durable(fingerprints(docs, words, n_words))
+    nodes = nodes_of(known)
+    found = durable(grouped(known, nodes, near_links(nodes, radius, sampled_keys(64 * n_words, width, n_keys))))
+    return grouped(known, nodes, verified_links(docs, found, words, least, tile_rows))
 
 
-def drop_near_duplicates(docs: DataFrame, words: int, n_words: int, radius: int, width: int, n_keys: int) -> DataFrame:
+def drop_near_duplicates(docs: DataFrame, **how) -> DataFrame:
     """``docs`` with one document of each near-duplicate group, the one of smallest id.
 
     Rows that share an id stay or go together; rows without an id stay.
     """
-    found = near_components(fingerprints(docs, words, n_words), radius, sampled_keys(64 * n_words, width, n_keys))
-    gone = found.where("doc_id <> component_id").select(F.col("doc_id").alias("gone_id")).distinct()
+    gone = near_duplicates(docs, **how).where("doc_id <> component_id").select(F.col("doc_id").alias("gone_id")).distinct()
     return docs.join(gone, F.col("doc_id") == F.col("gone_id"), "left_anti")

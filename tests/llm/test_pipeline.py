@@ -36,10 +36,9 @@ def test_stages_in_order(spark):
 def test_near_duplicate_stage_finds_what_all_pairs_find(spark):
     docs = spark.read.parquet(f"{SF}/documents.parquet")
     rows = docs.toPandas().sort_values("doc_id")
-    p = simhash_dedup.STAGE
-    fps = np.array([np.frombuffer(simhash_dedup.simhash(simhash_dedup.shingle_hashes(t, p["words"]), p["n_words"]), ">u8").astype(np.uint64) for t in rows.text])
-    near = np.bitwise_count(fps[:, None] ^ fps[None]).sum(2) <= p["radius"]
-    a, b = simhash_dedup.forest(near & ~np.eye(len(near), dtype=bool))
+    sets = [set(simhash_dedup.shingle_hashes(t, 5).tolist()) for t in rows.text]
+    near = np.array([[a is not b and len(a & b) >= 0.8 * len(a | b) for b in sets] for a in sets])
+    a, _ = simhash_dedup.forest(near)
     want = set(rows.doc_id) - set(rows.doc_id.to_numpy()[a])
     got = set(corpus_pipeline.drop_near_duplicates(spark, docs, SF).toPandas().doc_id)
     assert got >= want and len(got - want) <= 0.05 * len(a)

@@ -70,6 +70,36 @@ def test_long_chains_are_one_component(spark):
     assert out == {**{i: 0 for i in range(101)}, 500: 500, 501: 500}
 
 
+def test_similar_pairs_equal_set_arithmetic():
+    rng = np.random.default_rng(2)
+    sets = [np.unique(rng.integers(0, 60, rng.integers(0, 40))).astype(np.uint64) for _ in range(40)]
+    sets += [s.copy() for s in sets[:5]]
+    plain = [set(x.tolist()) for x in sets]
+    want = [[i != j and len(a & b) >= 0.5 * max(len(a | b), 1) for j, b in enumerate(plain)] for i, a in enumerate(plain)]
+    for columns in (1 << 16, 64):
+        assert (s.similar_pairs(sets, ~np.eye(len(sets), dtype=bool), 0.5, columns) == np.array(want)).all()
+
+
+def test_verified_groups_do_not_depend_on_tiles(spark):
+    rng = random.Random(4)
+    base = [f"w{rng.randint(0, 9999)}" for _ in range(120)]
+    rows = []
+    for i in range(30):
+        words = list(base)
+        for at in rng.sample(range(120), i // 6):
+            words[at] = f"x{rng.randint(0, 9999)}"
+        rows.append((i, " ".join(words), "z"))
+    docs = spark.createDataFrame(rows, SCHEMA)
+    sets = [set(s.shingle_hashes(t, 5).tolist()) for _, t, _ in rows]
+    near = np.array([[i != j and len(a & b) >= 0.8 * len(a | b) for j, b in enumerate(sets)] for i, a in enumerate(sets)])
+    label = np.arange(30)
+    u, v = s.forest(near)
+    label[u] = v
+    for tile in (512, 4):
+        got = {r["doc_id"]: r["component_id"] for r in s.near_duplicates(docs, **s.STAGE, tile_rows=tile).collect()}
+        assert [got[i] for i in range(30)] == label.tolist()
+
+
 def test_stage_keeps_one_of_each_group(spark):
     rng = random.Random(1)
     texts = [" ".join(f"w{rng.randint(0, 5000)}" for _ in range(200)) for _ in range(30)]
