@@ -17,8 +17,8 @@ from strandsift.llm.common import table
 def select_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that are good with the probability asked for."""
     model = quality_ordinal.fit_quality(docs, table(spark, sf_dir, "labels"))
-    rated = quality_ordinal.rate(docs, model, quality_ordinal.GRADE)
-    return rated.where(F.col("quality_tail") >= quality_ordinal.LEAST).select(*docs.columns)
+    rated = quality_ordinal.rate(docs, model, quality_ordinal.GRADE, "_stage_")
+    return rated.where(F.col("_stage_tail") >= quality_ordinal.LEAST).select(*docs.columns)
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -28,10 +28,10 @@ def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 
 def cut_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Texts without windows of words that start earlier elsewhere; a text of which nothing is left goes."""
-    out = phrase_automata.remove_repeats(docs)
-    cut = F.col("repeat_removed") > 0
-    text = F.when(cut, F.col("repeat_kept")).otherwise(F.col("text"))
-    kept = out.where((F.col("repeat_words") == 0) | (F.col("repeat_removed") < F.col("repeat_words")))
+    out = phrase_automata.remove_repeats(docs, prefix="_stage_")
+    cut = F.col("_stage_removed") > 0
+    text = F.when(cut, F.col("_stage_kept")).otherwise(F.col("text"))
+    kept = out.where((F.col("_stage_words") == 0) | (F.col("_stage_removed") < F.col("_stage_words")))
     length = {"n_chars": F.when(cut, F.length(text).cast("long")).otherwise(F.col("n_chars"))} if "n_chars" in docs.columns else {}
     return kept.withColumns({"text": text, **length}).select(*docs.columns)
 

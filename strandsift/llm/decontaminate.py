@@ -157,7 +157,7 @@ def find_overlaps(docs: DataFrame, benchmark: DataFrame, block_words: int = BLOC
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """``docs`` without those that overlap with an item; rows with a null id cannot be told and stay."""
     hit = find_overlaps(docs, benchmark).select(F.col("doc_id").alias("hit_id")).distinct()
-    return docs.join(hit, F.col("doc_id") == F.col("hit_id"), "left_anti")
+    return docs.join(hit, docs["doc_id"] == hit["hit_id"], "left_anti")
 
 
 def op6_decontaminate(spark, sf_dir: str) -> DataFrame:

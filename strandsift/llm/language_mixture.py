@@ -14,8 +14,8 @@ languages, else an error. Scoring reads each text once.
 
 Cases: a null text, an empty one or one without letters is `und` with score 0; equal shares go
 to the smaller language; repeated rows are counted and scored each; with no training rows
-everything is `und`; null ids are in no fold's training set but are scored; extra columns are
-not looked at.
+everything is `und`; rows with a null id are scored, but neither learnt from
+nor held out; extra columns are not looked at.
 """
 
 from collections.abc import Iterator
@@ -143,4 +143,4 @@ def op7_language_mixture(spark, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     model = MixtureModel.fit(docs.where(fold(F.col("doc_id"), 4) != 2).select("text", "lang"))
     out = predict(docs.select("doc_id", "text"), model)
-    return out.select("doc_id", (fold(F.col("doc_id"), 4) == 2).alias("held_out"), "lang_pred", "score", "languages", "shares")
+    return out.select("doc_id", F.coalesce(fold(F.col("doc_id"), 4) == 2, F.lit(False)).alias("held_out"), "lang_pred", "score", "languages", "shares")

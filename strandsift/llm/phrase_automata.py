@@ -74,14 +74,14 @@ def _summaries(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def anchor_rows(docs: DataFrame, size: int, gram: int) -> DataFrame:
-    """ANCHOR rows of ``docs`` (repeat_id, repeat_rh, text). Repeats inside a batch carry the place of the batch's first one and a key of their own."""
+    """ANCHOR rows of ``docs`` (_repeat_id, _repeat_rh, text). Repeats inside a batch carry the place of the batch's first one and a key of their own."""
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             cols: list[list] = [[] for _ in range(6)]
             marks: list[int | None] = []
             wins: list[bytes] = []
-            for i, rh, text in zip(b["repeat_id"].to_pylist(), b["repeat_rh"].to_pylist(), b["text"]):
+            for i, rh, text in zip(b["_repeat_id"].to_pylist(), b["_repeat_rh"].to_pylist(), b["text"]):
                 words = text_word_hashes(text.as_py())
                 if len(words) < size:
                     continue
@@ -175,30 +175,31 @@ def locate(words: list[list[bytes]], ids: list[int], passages: list[list[tuple]]
     return [np.cumsum(m)[:-1] > 0 for m in gone]
 
 
-def remove_repeats(docs: DataFrame, size: int = SIZE, gram: int = GRAM, block_words: int = 200_000) -> DataFrame:
+def remove_repeats(docs: DataFrame, size: int = SIZE, gram: int = GRAM, block_words: int = 200_000, prefix: str = "repeat_") -> DataFrame:
     """All columns of ``docs`` with ``repeat_words`` (words), ``repeat_removed`` (words gone) and ``repeat_kept`` (kept words, joined by one space).
 
-    A text that loses nothing keeps its own white space only in ``text``, which stays as it was.
+    ``text`` stays as it was. Columns that begin with ``prefix`` are left out; another prefix names the three columns anew.
     """
-    names = [f for f in docs.columns if not f.startswith("repeat_")]
-    keyed = docs.select(*names, F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST_ID)).alias("repeat_id"))
-    lean = keyed.select(F.col("repeat_id").alias("id"), F.xxhash64("text").alias("rh"), "text")
+    names = [f for f in docs.columns if not f.startswith(prefix)]
+    keyed = docs.select(*names, F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST_ID)).alias("_repeat_id"))
+    lean = keyed.select(F.col("_repeat_id").alias("id"), F.xxhash64("text").alias("rh"), "text")
     sums = durable(lean.mapInArrow(_summaries, "id long, rh long, n long, h1 long, h2 long").where(F.col("n") >= size))
     least = sums.groupBy("h1", "h2").agg(F.min("id").alias("least"))
-    each_id = sums.join(least, ["h1", "h2"]).groupBy(F.col("id").alias("repeat_id")).agg(
-        F.collect_set(F.when(F.col("id") > F.col("least"), F.col("rh"))).alias("repeat_copies"), (F.min("rh") != F.max("rh")).alias("repeat_shared")
-    )
+    # Written before it is summed by id, so that Spark may split a large group of copies in the join.
+    copies = durable(sums.join(least, ["h1", "h2"]).where("id > least").select(F.col("id").alias("_repeat_id"), "rh"))
+    shared = sums.groupBy(F.col("id").alias("_repeat_id")).agg((F.min("rh") != F.max("rh")).alias("shared")).where("shared")
+    marks = copies.withColumn("shared", F.lit(False)).unionByName(shared.withColumn("rh", F.lit(None).cast("long")))
     # Only ids with a copy of an earlier text, or with several texts of their own.
-    known = durable(each_id.where((F.size("repeat_copies") > 0) | F.col("repeat_shared")))
-    told = keyed.repartition("repeat_id").join(known, "repeat_id", "left")
+    known = durable(marks.groupBy("_repeat_id").agg(F.collect_set("rh").alias("_repeat_copies"), F.max("shared").alias("_repeat_shared")))
+    told = keyed.repartition("_repeat_id").join(known, "_repeat_id", "left")
     rh = F.xxhash64("text")
     told = told.select(
-        *names, "repeat_id", F.coalesce(F.array_contains("repeat_copies", rh), F.lit(False)).alias("repeat_copy"), F.when(F.col("repeat_shared"), rh).alias("repeat_rh")
+        *names, "_repeat_id", F.coalesce(F.array_contains("_repeat_copies", rh), F.lit(False)).alias("_repeat_copy"), F.when(F.col("_repeat_shared"), rh).alias("_repeat_rh")
     )
-    found = confirmed(anchor_rows(told.where(~F.col("repeat_copy")), size, gram), size)
-    passages = found.groupBy("id").agg(F.collect_list(F.struct("rh", "start", "n", "first_id", "first_start")).alias("repeat_passages"))
-    both = told.join(passages.withColumnRenamed("id", "repeat_id"), "repeat_id", "left")
-    schema = docs.select(*names, F.lit(0).cast("long").alias("repeat_words"), F.lit(0).cast("long").alias("repeat_removed"), F.lit("").alias("repeat_kept")).schema
+    found = confirmed(anchor_rows(told.where(~F.col("_repeat_copy")), size, gram), size)
+    passages = found.groupBy("id").agg(F.collect_list(F.struct("rh", "start", "n", "first_id", "first_start")).alias("_repeat_passages"))
+    both = told.join(passages.withColumnRenamed("id", "_repeat_id"), "_repeat_id", "left")
+    schema = docs.select(*names, F.lit(0).cast("long").alias(f"{prefix}words"), F.lit(0).cast("long").alias(f"{prefix}removed"), F.lit("").alias(f"{prefix}kept")).schema
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -218,7 +219,7 @@ def remove_repeats(docs: DataFrame, size: int = SIZE, gram: int = GRAM, block_wo
                 block.clear()
 
             n = 0
-            for text, i, rh, found, copy in zip(b["text"], b["repeat_id"].to_pylist(), b["repeat_rh"].to_pylist(), b["repeat_passages"], b["repeat_copy"].to_pylist()):
+            for text, i, rh, found, copy in zip(b["text"], b["_repeat_id"].to_pylist(), b["_repeat_rh"].to_pylist(), b["_repeat_passages"], b["_repeat_copy"].to_pylist()):
                 words = (text.as_py() or "").encode("utf-8", "surrogatepass").split()
                 own = [] if copy or not found.is_valid else [(p["start"], p["n"], p["first_id"], p["first_start"]) for p in found.as_py() if p["rh"] == rh]
                 block.append((words, i, own, copy))
@@ -230,10 +231,10 @@ def remove_repeats(docs: DataFrame, size: int = SIZE, gram: int = GRAM, block_wo
                 solve()
             yield pa.RecordBatch.from_arrays(
                 [*(b[c] for c in names), pa.array([k[0] for k in kept], pa.int64()), pa.array([k[1] for k in kept], pa.int64()), pa.array([k[2].decode("utf-8", "surrogatepass") for k in kept], pa.string())],
-                [*names, "repeat_words", "repeat_removed", "repeat_kept"],
+                [*names, *(f"{prefix}{c}" for c in ("words", "removed", "kept"))],
             )
 
-    return both.select(*names, "repeat_id", "repeat_rh", "repeat_copy", "repeat_passages").mapInArrow(each, schema)
+    return both.select(*names, "_repeat_id", "_repeat_rh", "_repeat_copy", "_repeat_passages").mapInArrow(each, schema)
 
 
 def op8_phrase_automata(spark, sf_dir: str) -> DataFrame:

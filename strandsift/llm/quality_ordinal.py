@@ -96,17 +96,18 @@ class OrdinalModel:
         return cls(grades, weight, first + np.concatenate(([0], np.cumsum(np.exp(gaps)))))
 
 
-def rate(docs: DataFrame, model: OrdinalModel, grade: int) -> DataFrame:
+def rate(docs: DataFrame, model: OrdinalModel, grade: int, prefix: str = "quality_") -> DataFrame:
     """All columns of ``docs`` with quality_grade (expected) and quality_tail, P(grade >= ``grade``), in place of columns so named."""
-    docs = docs.drop("quality_grade", "quality_tail")
+    named = [f"{prefix}grade", f"{prefix}tail"]
+    docs = docs.drop(*named)
     place = int(np.searchsorted(model.grades[1:], grade))
-    schema = docs.select("*", F.lit(0.0).alias("quality_grade"), F.lit(0.0).alias("quality_tail")).schema
+    schema = docs.select("*", *[F.lit(0.0).alias(c) for c in named]).schema
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             tails = [model.tails(t.as_py()) for t in b["text"]]
             of = [float(t[place]) if place < len(t) else float(model.grades[-1] >= grade or not len(t)) for t in tails]
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array([model.expected(t) for t in tails], pa.float64()), pa.array(of, pa.float64())], [*b.schema.names, "quality_grade", "quality_tail"])
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array([model.expected(t) for t in tails], pa.float64()), pa.array(of, pa.float64())], [*b.schema.names, *named])
 
     return docs.mapInArrow(each, schema)
 

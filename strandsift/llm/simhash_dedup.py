@@ -341,4 +341,4 @@ def drop_near_duplicates(docs: DataFrame, **how) -> DataFrame:
     Rows that share an id stay or go together; rows without an id stay.
     """
     gone = near_duplicates(docs, **how).where("doc_id <> component_id").select(F.col("doc_id").alias("gone_id")).distinct()
-    return docs.join(gone, F.col("doc_id") == F.col("gone_id"), "left_anti")
+    return docs.join(gone, docs["doc_id"] == gone["gone_id"], "left_anti")

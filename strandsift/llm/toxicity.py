@@ -15,8 +15,8 @@ model is folded to one number a bucket; every whole text is scored by array look
 
 Cases: a null or empty text, or one without letters and digits, gets the score of the softmax
 bias alone; repeated rows are scored each; a document with several labels is toxic if one says
-so; null labels are unlabelled; with no labelled rows all scores are 0.5; extra columns are not
-looked at.
+so; null labels are unlabelled; with no labelled rows all scores are 0.5; a null id is never
+held out; extra columns are not looked at.
 """
 
 import re
@@ -152,4 +152,4 @@ def op3_subword_toxicity(spark, sf_dir: str) -> DataFrame:
     sample = labelled_sample(docs, labels, "toxic", per_label=1500)
     model = SubwordBag.fit([r["text"] for r in sample], [r["y"] for r in sample])
     out = score_toxicity(docs, model)
-    return out.select("doc_id", (fold(F.col("doc_id"), 3) == 1).alias("held_out"), "score", (F.col("score") >= 0.7).cast("int").alias("predicted"))
+    return out.select("doc_id", F.coalesce(fold(F.col("doc_id"), 3) == 1, F.lit(False)).alias("held_out"), "score", (F.col("score") >= 0.7).cast("int").alias("predicted"))
