@@ -482,6 +482,127 @@ add(
     f"WITH {DOC_HITS_SQL} SELECT * FROM (SELECT source, sum(hits)::BIGINT AS hits, dense_rank() OVER (ORDER BY sum(hits) DESC)::INTEGER AS rank FROM hits JOIN documents USING (doc_id) GROUP BY source) WHERE rank <= 3",
 )
 
+def _customers(s, sf):
+    """Hits of two quantities in a row, by the nation of the order's customer: hits meet rows, orders and customers."""
+    first, second = 44, 30
+    rows = views.positioned(views.table(s, sf, "lineitem").select(*views.LINE_ORDER), views.LINE_ORDER).select("pos", "l_orderkey")
+    found = search.search(workloads.line_index(s, sf, "qty"), literal([first, second]), method="filter_refine")
+    orders = views.table(s, sf, "orders").select("o_orderkey", "o_custkey")
+    people = views.table(s, sf, "customer").select("c_custkey", "c_nationkey")
+    met = found.join(rows, found["start_pos"] == rows["pos"]).join(orders, F.col("l_orderkey") == F.col("o_orderkey")).join(people, F.col("o_custkey") == F.col("c_custkey"))
+    return met.groupBy("c_nationkey").agg(F.count(F.lit(1)).alias("hits"), F.count_distinct("o_custkey").alias("customers"))
+
+
+add(
+    "hits_by_nation", _customers,
+    f"WITH seq AS (SELECT row_number() OVER (ORDER BY {ORDER}) AS pos, l_quantity::INTEGER AS d, l_orderkey FROM lineitem) SELECT c_nationkey, count(*)::BIGINT AS hits, count(DISTINCT o_custkey)::BIGINT AS customers FROM seq a JOIN seq b ON b.pos = a.pos + 1 JOIN orders ON a.l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey WHERE a.d = 44 AND b.d = 30 GROUP BY c_nationkey",
+)
+
+
+def _best(s, sf):
+    """The ten windows of documents with fewest differing letters from a pattern, ties by place."""
+    ix = workloads.sequence_index(s, sf, "doc_chars", views.doc_chars)
+    found = search.search(ix, text_pattern("the inhea thatst", 6), method="filter_refine")
+    return found.orderBy("mismatches", "seq_id", "start_pos").limit(10).select("seq_id", "start_pos", "mismatches")
+
+
+add("best_windows", _best)
+
+
+def _pivot(s, sf):
+    """Matches by query length (rows) and replacements (columns)."""
+    ix = workloads.line_index(s, sf, "qty")
+    frames = [search.search(ix, literal(reference(ix, m), k), method="filter_refine").select(F.lit(m).alias("m"), F.lit(f"k{k}").alias("k")) for m in (2, 4) for k in (0, 1)]
+    return gaps.union_of(frames).groupBy("m").pivot("k", ["k0", "k1"]).agg(F.count(F.lit(1)))
+
+
+add("matches_pivot", _pivot, " UNION ALL ".join(f"(SELECT {m}::INTEGER AS m, (SELECT count(*) FROM ({search_sql('qty', m, 0)}))::BIGINT AS k0, (SELECT count(*) FROM ({search_sql('qty', m, 1)}))::BIGINT AS k1)" for m in (2, 4)))
+
+
+def _agreement(s, sf):
+    """Survivors of the word and the state kernel: in both, in one only."""
+    ix = workloads.line_index(s, sf, "qty")
+    pattern = literal(reference(ix, 8), 1)
+    words, state = (baselines.filter_only(ix, pattern, kernel) for kernel in ("popcount", "bytes"))
+    return words.intersect(state).agg(F.count(F.lit(1)).alias("both")).crossJoin(words.exceptAll(state).union(state.exceptAll(words)).agg(F.count(F.lit(1)).alias("one_only")))
+
+
+add("kernels_agree", _agreement, f"SELECT count(*)::BIGINT AS both, 0::BIGINT AS one_only FROM ({filter_sql('qty', 8, 1, 1)})")
+
+
+def _text_gap(view: str, notation: str) -> Query:
+    def run(s, sf):
+        ix = workloads.sequence_index(s, sf, view, getattr(views, view))
+        return search.search(ix, motif(notation), "count", method="filter_refine").withColumn("tuples", F.col("tuples").cast("long"))
+
+    return run
+
+
+def _text_gap_sql(table: str, key: str, text: str, first: str, second: str) -> str:
+    at = "SELECT {0} AS seq_id, p FROM (SELECT {0}, {1}, unnest(range(1, length({1}) - {2} + 2)) AS p FROM {3}) WHERE substr({1}, p, {2}) = '{4}'"
+    return (
+        f"WITH a AS ({at.format(key, text, len(first), table, first)}), b AS ({at.format(key, text, len(second), table, second)}) "
+        f"SELECT seq_id, count(*)::BIGINT AS tuples FROM a JOIN b USING (seq_id) WHERE b.p >= a.p + {len(first)} GROUP BY seq_id"
+    )
+
+
+add("gap_pages", _text_gap("page_chars", "<b>*</article>"), _text_gap_sql("pages", "page_id", "html", "<b>", "</article>"))
+add(
+    "search_nuc_docs", lambda s, sf: search.search(workloads.sequence_index(s, sf, "nuc_docs", views.nuc_docs), text_pattern("ACGATC"), method="filter_refine").groupBy("seq_id").agg(F.count(F.lit(1)).alias("matches")),
+    "WITH n AS (SELECT doc_id, array_to_string(list_transform(string_split(text, ''), lambda c: substr('ACGT', (unicode(c) % 4 + 1)::INTEGER, 1)), '') AS t FROM documents WHERE length(text) > 0) "
+    "SELECT doc_id AS seq_id, count(*)::BIGINT AS matches FROM (SELECT doc_id, t, unnest(range(1, length(t) - 4)) AS p FROM n WHERE contains(t, 'ACGATC')) WHERE substr(t, p, 6) = 'ACGATC' GROUP BY doc_id",
+)
+add("search_conversations", lambda s, sf: search.search(workloads.sequence_index(s, sf, "conv_chars", views.conv_chars), text_pattern("the in", 1), method="filter_refine").groupBy("mismatches").agg(F.count(F.lit(1)).alias("matches")),
+    "WITH c AS (SELECT conv_id, string_agg(text, chr(10) ORDER BY turn, text) AS t FROM conversations WHERE conv_id IS NOT NULL AND text IS NOT NULL GROUP BY conv_id), w AS (SELECT substr(t, p, 6) AS x FROM (SELECT t, unnest(range(1, length(t) - 4)) AS p FROM c)), "
+    "e AS (SELECT (x[1] <> 't')::INTEGER + (x[2] <> 'h')::INTEGER + (x[3] <> 'e')::INTEGER + (x[4] <> ' ')::INTEGER + (x[5] <> 'i')::INTEGER + (x[6] <> 'n')::INTEGER AS mismatches FROM w) SELECT mismatches, count(*)::BIGINT AS matches FROM e WHERE mismatches <= 1 GROUP BY mismatches",
+)
+add(
+    "search_event_numbers", lambda s, sf: search.search(workloads.sequence_index(s, sf, "event_numbers", views.event_numbers, 1, 32), Pattern(((frozenset(range(0, 30)), None, frozenset(range(70, 100))),)), method="filter_refine"),
+    "WITH e AS (SELECT user_id, row_number() OVER (PARTITION BY user_id ORDER BY ts, event_id) AS pos, (props->>'$.k')::INTEGER AS v FROM events WHERE user_id IS NOT NULL AND (props->>'$.k') IS NOT NULL) "
+    "SELECT a.user_id AS seq_id, a.pos::BIGINT AS start_pos, c.pos::BIGINT AS end_pos, 0::INTEGER AS mismatches FROM e a JOIN e c ON a.user_id = c.user_id AND c.pos = a.pos + 2 WHERE a.v BETWEEN 0 AND 29 AND c.v BETWEEN 70 AND 99",
+)
+
+
+def _skew_grid(s, sf):
+    rows = [(x, float(cost.skew_share(x / 100, 16)), float(cost.direct_cycles(16, 1) / cost.skewed_total_cycles(16, x / 100, 1))) for x in (5, 10, 20, 50, 80, 90, 95, 99)]
+    return s.createDataFrame(rows, "percent int, share double, speedup double").select("percent", F.round("share", 9).alias("share"), F.round("speedup", 6).alias("speedup"))
+
+
+add(
+    "cost_skew_grid", _skew_grid,
+    "WITH g AS (SELECT x, pow((x / 100.0::DOUBLE) * (x / 100.0::DOUBLE) + (1 - x / 100.0::DOUBLE) * (1 - x / 100.0::DOUBLE), 16) AS share FROM (VALUES (5), (10), (20), (50), (80), (90), (95), (99)) t(x)) "
+    "SELECT x::INTEGER AS percent, round(share, 9) AS share, round(173 / (43.125 + share * (75 + 80 + 11)), 6) AS speedup FROM g",
+)
+
+
+def _gap_grid(s, sf):
+    rows = []
+    for g in range(5):
+        direct, indexed = cost.gap_cycles([16 // (g + 1)] * (g + 1), 1, 1)
+        rows.append((g, float(direct), float(indexed)))
+    return s.createDataFrame(rows, "gaps int, direct double, indexed double").withColumn("indexed", F.round("indexed", 6))
+
+
+add(
+    "cost_gap_grid", _gap_grid,
+    "WITH g AS (SELECT g, 16 // (g + 1) AS m FROM range(5) r(g)) SELECT g::INTEGER AS gaps, ((g + 1) * (75 + 5 * m + 18))::DOUBLE AS direct, round((g + 1) * ((75 + 5 * (m + 7) + 18 * 8 + 11) / 8.0::DOUBLE + (75 + 5 * m + 11) / pow(2.0::DOUBLE, m)), 6) AS indexed FROM g",
+)
+
+
+def _sql_surface(s, sf):
+    """The table function in SQL, on the benchmark passages."""
+    from strandsift.functions import udfs
+
+    udfs.register(s)
+    views.table(s, sf, "benchmark").createOrReplaceTempView("strandsift_benchmark")
+    return s.sql("SELECT b.item_id, f.start_pos, f.mismatches, hamming_at(b.text, 'the', f.start_pos) AS again FROM strandsift_benchmark b, LATERAL subseq_search(b.text, 'the', 1) f")
+
+
+add(
+    "sql_table_function", _sql_surface,
+    "WITH w AS (SELECT item_id, p, (substr(text, p, 1) <> 't')::INTEGER + (substr(text, p + 1, 1) <> 'h')::INTEGER + (substr(text, p + 2, 1) <> 'e')::INTEGER AS e FROM (SELECT item_id, text, unnest(range(1, length(text) - 1)) AS p FROM benchmark)) SELECT item_id, p::BIGINT AS start_pos, e AS mismatches, e AS again FROM w WHERE e <= 1",
+)
+
 # ---- streams
 
 

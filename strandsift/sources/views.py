@@ -111,3 +111,24 @@ def header_lines(spark: SparkSession, path: str) -> DataFrame:
     body = F.regexp_replace(F.regexp_replace(F.col("record"), r"^[^\n]*\n?", ""), r"\s+", "")
     payload = F.encode(body, "ISO-8859-1")
     return records.select(name.alias("name"), F.length(payload).cast("long").alias("seq_len"), payload.alias("payload"))
+
+
+def conv_chars(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Conversations as sequences: texts of a conversation joined by line ends, in order of turns."""
+    rows = table(spark, sf_dir, "conversations").where("conv_id IS NOT NULL AND text IS NOT NULL")
+    ordered = F.array_sort(F.collect_list(F.struct("turn", "text")))
+    joined = rows.groupBy("conv_id").agg(F.array_join(F.transform(ordered, lambda x: x["text"]), "\n").alias("text"))
+    return text_sequences(joined, "conv_id", "text")
+
+
+def binary_files(spark: SparkSession, path: str) -> DataFrame:
+    """Each file below ``path`` as one sequence of bytes: path, seq_len, payload."""
+    files = spark.read.format("binaryFile").option("recursiveFileLookup", "true").load(path)
+    return files.select("path", F.col("length").alias("seq_len"), F.col("content").alias("payload"))
+
+
+def event_numbers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """seq_id (user), pos, value: the number under key ``k`` of each event's JSON, by time; events without it are left out."""
+    rows = table(spark, sf_dir, "events").where("user_id IS NOT NULL").withColumn("value", F.from_json("props", "k int")["k"]).where("value IS NOT NULL")
+    order = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    return rows.select(F.col("user_id").cast("long").alias("seq_id"), F.row_number().over(order).cast("long").alias("pos"), "value")
