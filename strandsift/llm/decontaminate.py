@@ -140,10 +140,11 @@ def find_overlaps(docs: DataFrame, benchmark: DataFrame, block_words: int = BLOC
     schema = "doc_id long, item_id long, first_word long, end_word long, agreeing long"
     spark, parts = docs.sparkSession, []
     for block in benchmark_blocks(benchmark, block_words):
-        index = spark.sparkContext.broadcast(SeedIndex(block))
+        index = spark.sparkContext.broadcast(vars(SeedIndex(block)))  # plain arrays: a broadcast is pickled by reference
 
         def each(batches: Iterator[pa.RecordBatch], index=index) -> Iterator[pa.RecordBatch]:
-            seeds = index.value
+            seeds = SeedIndex.__new__(SeedIndex)
+            vars(seeds).update(index.value)
             for b in batches:
                 rows = []
                 for doc, text in zip(b["doc_id"].to_pylist(), b["text"]):
