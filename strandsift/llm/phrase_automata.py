@@ -184,8 +184,8 @@ def remove_repeats(docs: DataFrame, size: int = SIZE, gram: int = GRAM, block_wo
     keyed = docs.select(*names, F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST_ID)).alias("_repeat_id"))
     lean = keyed.select(F.col("_repeat_id").alias("id"), F.xxhash64("text").alias("rh"), "text")
     sums = durable(lean.mapInArrow(_summaries, "id long, rh long, n long, h1 long, h2 long").where(F.col("n") >= size))
-    least = sums.groupBy("h1", "h2").agg(F.min("id").alias("least"))
-    # Written before it is summed by id, so that Spark may split a large group of copies in the join.
+    # Both sides of the join are plain shuffles of written tables, so Spark may split a large group of copies.
+    least = durable(sums.groupBy("h1", "h2").agg(F.min("id").alias("least"), F.count(F.lit(1)).alias("copies")).where("copies > 1").drop("copies"))
     copies = durable(sums.join(least, ["h1", "h2"]).where("id > least").select(F.col("id").alias("_repeat_id"), "rh"))
     shared = sums.groupBy(F.col("id").alias("_repeat_id")).agg((F.min("rh") != F.max("rh")).alias("shared")).where("shared")
     marks = copies.withColumn("shared", F.lit(False)).unionByName(shared.withColumn("rh", F.lit(None).cast("long")))

@@ -270,8 +270,9 @@ def verified_links(docs: DataFrame, found: DataFrame, words: int, least: float,
 
     Every pair of a group is compared, in tiles that spread a large group over tasks; a tile returns a spanning forest.
     """
-    nodes = found.groupBy("component_id", "fp").agg(F.min("doc_id").alias("node"))
-    several = nodes.groupBy("component_id").count().where("count > 1")
+    # Both sides of the join below are plain shuffles of written tables, so Spark may split a large group.
+    nodes = durable(found.groupBy("component_id", "fp").agg(F.min("doc_id").alias("node")))
+    several = durable(nodes.groupBy("component_id").count().where("count > 1"))
     parts = F.ceil(F.col("count") / tile_rows).cast("int")
     cut = durable(nodes.join(several, "component_id").withColumn("parts", parts).withColumn("part", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int")))
     tiles = cut.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).select(
