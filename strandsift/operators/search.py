@@ -54,9 +54,11 @@ def candidates(ix: Index, positions: Sequence[Position], k: int = 0, kernel: str
 def search_segment(ix: Index, positions: Sequence[Position], k: int = 0, kernel: str | None = None, method: str | None = None) -> DataFrame:
     """seq_id, start_pos, end_pos, mismatches. ``method``: filter_refine, fused or direct; else the advisor's."""
     plan = advisor.choose(positions, k, ix.meta, ix.elements)
-    method = method or plan.method
+    method = method or ("fused" if plan.method == "filter_refine" and plan.refine == "fused" else plan.method)
     if method == "direct":
         return state_filter.direct_scan(ix.chunks, positions, k)
+    if method == "fused":
+        return search_fused(ix, Pattern((tuple(positions),), k=k))
     found = candidates(ix, positions, k, kernel)
     return refine.refine(found, ix.chunks, positions, k, plan.survivors if plan.refine == "broadcast" else None)
 

@@ -11,7 +11,7 @@ from strandsift import workloads
 from strandsift.functions import encode
 from strandsift.functions.patterns import Gap, Pattern, literal, motif
 from strandsift.functions.patterns import text as text_pattern
-from strandsift.operators import apps, baselines, gaps, index, search, state_filter
+from strandsift.operators import apps, baselines, gaps, index, search
 from strandsift.plans import chunks, cost, metrics
 from strandsift.sources import views
 from strandsift.streaming import matcher

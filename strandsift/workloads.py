@@ -161,4 +161,26 @@ def text_search(spark: SparkSession, sf_dir: str, queries: int = 20, ks: Iterabl
     return found.groupBy((F.col("query_id") % len(heads)).alias("item"), F.floor(F.col("query_id") / len(heads)).alias("k")).agg(F.count(F.lit(1)).alias("matches"))
 
 
+def throughput(spark: SparkSession, sf_dir: str, times: int = 64, queries: int = 3, lengths: Iterable[int] = (4, 16, 64, 128), ks: Iterable[int] = (2, 4)) -> DataFrame:
+    """m, k, method, seconds (least of ``queries`` runs), elements: like against like on ``times`` the data.
+
+    Column plans: filter and refine by words against all windows compared. Arrow kernels: the sub-byte
+    filter and refine against the direct scan of the data.
+    """
+    ix = line_index(spark, sf_dir, "qty")
+    large = search.Index(durable(chunks.replicate(ix.codes, times)), durable(chunks.replicate(ix.chunks, times)), ix.meta, ix.elements * times)
+    rows = []
+    for m, k in [(m, 0) for m in lengths] + [(16, k) for k in ks]:
+        cases = cut_queries(ix, m, queries)
+        makers = {
+            "columns_filter_refine": lambda p: search.search(large, p, method="filter_refine"),
+            "columns_direct": lambda p: baselines.brute_force(large.chunks, p.only, p.k),
+            "arrow_filter_refine": lambda p: search.search(large, p, kernel="bytes", method="filter_refine"),
+            "arrow_direct": lambda p: state_filter.direct_scan(large.chunks, p.only, p.k),
+        }
+        for method, make in makers.items():
+            rows.append((m, k, method, min(metrics.timed(make(literal(v, k))) for v in cases), large.elements))
+    return spark.createDataFrame(rows, "m int, k int, method string, seconds double, elements long")
+
+
 WORKLOADS = {f.__name__: f for f in (code_width, query_length, data_size, code_skew, wild_positions, gap_count, replacements, element_width)}
