@@ -16,8 +16,9 @@ from strandsift.functions.patterns import Position
 from strandsift.operators.index import Meta
 from strandsift.plans.chunks import KEYS
 
-#: Positions that the exact kernel tests; beyond, refinement decides, so generated code stays small.
-MOST_TERMS = 64
+#: Terms of the exact kernel's AND tree: more make a method too long for the JIT compiler. What passes
+#: so many is then compared word by word, which is short code at any query length.
+MOST_TERMS = 20
 
 
 def check_halo(m: int, meta: Meta) -> None:
@@ -70,8 +71,11 @@ def filter_exact(codes: DataFrame, meta: Meta, positions: Sequence[Position], *m
         term = shifted(plane, j) if bit else F.bitwise_not(shifted(plane, j))
         alive = term if n == 0 else alive.bitwiseAND(term)
     # A filter on what explode gives is not pushed below it, so the tree is worked out once.
-    words = _words(codes, meta, *more).select(*KEYS, *more, "w", F.explode(F.array(alive)).alias("alive")).where("alive <> 0")
+    kept = meta.planes if len(terms) > MOST_TERMS else []
+    words = _words(codes, meta, *more).select(*KEYS, *kept, *more, "w", F.explode(F.array(alive)).alias("alive")).where("alive <> 0")
     hits = words.withColumn("o", F.explode(F.sequence(F.lit(0), F.lit(63)))).where(shift_left(F.col("alive"), F.col("o")) < 0)
+    if len(terms) > MOST_TERMS:
+        hits = hits.where(differing(meta, positions) == 0)
     return own_windows(hits, m, *more)
 
 
@@ -86,9 +90,16 @@ def filter_mismatch(codes: DataFrame, meta: Meta, positions: Sequence[Position],
     """Candidates with at most ``k`` differing codes, with ``code_mismatches``: popcounts of masked differences."""
     m = len(positions)
     check_halo(m, meta)
+    rows = _words(codes, meta, *more).withColumn("o", F.explode(F.sequence(F.lit(0), F.lit(63))))
+    counted = rows.select(*KEYS, *more, "w", "o", F.explode(F.array(differing(meta, positions))).alias("code_mismatches")).where(F.col("code_mismatches") <= k)
+    return own_windows(counted, m, "code_mismatches", *more)
+
+
+def differing(meta: Meta, positions: Sequence[Position]) -> Column:
+    """How many codes of the window at bit ``o`` of word ``w`` differ from the pattern's."""
     wanted = [encode.packed(bits) for bits in encode.encode_positions(positions, meta.cuts, meta.code_bits)]
     total: Column = F.lit(0)
-    for q in range(-(-m // 64)):
+    for q in range(-(-len(positions) // 64)):
         differs: Column | None = None
         for plane, (bits, mask) in zip(meta.planes, wanted):
             if mask[q]:
@@ -96,9 +107,7 @@ def filter_mismatch(codes: DataFrame, meta: Meta, positions: Sequence[Position],
                 differs = own if differs is None else differs.bitwiseOR(own)
         if differs is not None:
             total = total + F.bit_count(differs)
-    rows = _words(codes, meta, *more).withColumn("o", F.explode(F.sequence(F.lit(0), F.lit(63))))
-    counted = rows.select(*KEYS, *more, "w", "o", F.explode(F.array(total)).alias("code_mismatches")).where(F.col("code_mismatches") <= k)
-    return own_windows(counted, m, "code_mismatches", *more)
+    return total
 
 
 def query_table(spark, patterns: Sequence[tuple[int, int, Sequence[Position], int]], meta: Meta) -> DataFrame:
