@@ -8,7 +8,7 @@ in the same document before it. What stays depends on the input alone.
    windows' words. Only (id, count, 128-bit hash) of each row moves.
 2. Candidates: the least of the hashes of a window's inner ``gram``-word runs is its anchor; equal
    windows have equal anchors in the same place, and neighbouring windows share them, so there is
-   about one anchor for seven words. An anchor row holds the hash of the stretch that its windows
+   about one anchor for eight words. An anchor row holds the hash of the stretch that its windows
    cover and a hash of each window. Repeats within one batch of a task are settled there.
 3. Confirmation: anchor rows meet by the anchor's hash. A stretch that has an earlier equal
    recurs as a whole; stretches that share an anchor but differ around it are told apart by their
@@ -36,8 +36,9 @@ from pyspark.sql import functions as F
 from strandsift.functions.durable import durable
 from strandsift.llm.common import RADIX, RADIX_INVERSE, U64, mix64, powers, run_hashes, span_hashes, table, word_spans
 
-SIZE, GRAM, LAST_ID = 20, 8, (1 << 63) - 1
-ANCHOR = "g long, ctx long, id long, rh long, a int, lo int, n int, wins binary, first_id long, first_start int"
+SIZE, GRAM, LAST_ID = 20, 6, (1 << 63) - 1
+#: ``span`` packs a stretch: its first word, the anchor's place in it (6 bits) and how many windows it has but one (6 bits).
+ANCHOR = "g long, ctx long, id long, rh long, span long, wins binary, first_id long, first_start int"
 
 
 def text_word_hashes(text: str | None) -> np.ndarray:
@@ -76,6 +77,9 @@ def _summaries(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def anchor_rows(docs: DataFrame, size: int, gram: int) -> DataFrame:
     """ANCHOR rows of ``docs`` (_repeat_id, _repeat_rh, text). Repeats inside a batch carry the place of the batch's first one and a key of their own."""
 
+    if size - gram >= 64:
+        raise ValueError("a stretch holds at most 64 windows; take a longer gram")
+
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             cols: list[list] = [[] for _ in range(6)]
@@ -108,7 +112,7 @@ def anchor_rows(docs: DataFrame, size: int, gram: int) -> DataFrame:
                 yield pa.RecordBatch.from_arrays(
                     [
                         pa.array(np.where(rep, own[part], g[part])), pa.array(np.where(rep, own[part], ctx[part])), pa.array(ids[part]), pa.array(marks[part], pa.int64()),
-                        *(pa.array(x[part], pa.int32()) for x in (a, lo, n)),
+                        pa.array(lo[part].astype(np.int64) << 12 | (a - lo)[part] << 6 | (n - size)[part]),
                         pa.array([None if r else w for r, w in zip(rep.tolist(), wins[part])], pa.binary()),
                         pa.array(ids[first[part]], mask=~rep), pa.array(lo[first[part]].astype(np.int32), mask=~rep),
                     ],
@@ -120,21 +124,23 @@ def anchor_rows(docs: DataFrame, size: int, gram: int) -> DataFrame:
 
 def confirmed(rows: DataFrame, size: int) -> DataFrame:
     """id, rh, start, n, first_id, first_start: passages with an earlier equal. One shuffle, by anchor."""
-    of_class = Window.partitionBy("g", "ctx").orderBy("id", "a")
+    of_class = Window.partitionBy("g", "ctx").orderBy("id", "span")
     spread = Window.partitionBy("g")
     told = rows.repartition("g").select(
-        "*", F.first("id").over(of_class).alias("f_id"), F.first("lo").over(of_class).alias("f_lo"), F.first("a").over(of_class).alias("f_a"),
+        "*", F.first("id").over(of_class).alias("f_id"), F.first("span").over(of_class).alias("f_span"),
         (F.min("ctx").over(spread) != F.max("ctx").over(spread)).alias("mixed"),
     )
-    whole = F.col("first_id").isNotNull() | (F.col("id") != F.col("f_id")) | (F.col("a") != F.col("f_a"))
+    lo, off, n = F.shiftright("span", 12), F.shiftright("span", 6).bitwiseAND(63), F.col("span").bitwiseAND(63) + size
+    told = told.withColumns({"lo": lo, "off": off, "n": n, "f_lo": F.shiftright("f_span", 12)})
+    whole = F.col("first_id").isNotNull() | (F.col("id") != F.col("f_id")) | (F.col("span") != F.col("f_span"))
     # A stretch that recurs is one passage. The first of its kind is looked at window by window if its anchor has other stretches.
     hexed = F.hex("wins")
-    windows = F.transform(F.sequence(F.lit(0), F.col("n") - size), lambda i: F.struct(i.alias("i"), F.substring(hexed, i * 8 + 1, 8).alias("w")))
+    windows = F.transform(F.sequence(F.lit(0), (F.col("n") - size).cast("int")), lambda i: F.struct(i.alias("i"), F.substring(hexed, i * 8 + 1, F.lit(8)).alias("w")))
     one = F.array(F.struct(F.lit(0).alias("i"), F.lit("").alias("w")))
     each = told.withColumn("whole", whole).where("whole OR mixed").withColumn("x", F.explode(F.when(F.col("whole"), one).otherwise(windows)))
     parts = each.select(
         "g", "id", "rh", "whole", "x.w", (F.col("lo") + F.col("x.i")).alias("start"), F.when(F.col("whole"), F.col("n")).otherwise(size).alias("n"),
-        F.when(F.col("whole"), -1).otherwise(F.col("a") - F.col("lo") - F.col("x.i")).alias("o"),
+        F.when(F.col("whole"), -1).otherwise(F.col("off") - F.col("x.i")).alias("o"),
         F.coalesce("first_id", "f_id").alias("c_id"), F.coalesce("first_start", "f_lo").alias("c_start"),
     )
     of_window = Window.partitionBy("g", "o", "w").orderBy("id", "start")
