@@ -161,7 +161,7 @@ def text_search(spark: SparkSession, sf_dir: str, queries: int = 20, ks: Iterabl
     return found.groupBy((F.col("query_id") % len(heads)).alias("item"), F.floor(F.col("query_id") / len(heads)).alias("k")).agg(F.count(F.lit(1)).alias("matches"))
 
 
-def throughput(spark: SparkSession, sf_dir: str, times: int = 64, queries: int = 3, lengths: Iterable[int] = (4, 16, 64, 128), ks: Iterable[int] = (2, 4)) -> DataFrame:
+def throughput(spark: SparkSession, sf_dir: str, times: int = 64, queries: int = 2, lengths: Iterable[int] = (16, 64, 128), ks: Iterable[int] = (2, 4)) -> DataFrame:
     """m, k, method, seconds (least of ``queries`` runs), elements: like against like on ``times`` the data.
 
     Column plans: filter and refine by words against all windows compared. Arrow kernels: the sub-byte
