@@ -11,8 +11,9 @@ in the same document before it. What stays depends on the input alone.
    about one anchor for eight words. An anchor row holds the hash of the stretch that its windows
    cover and a hash of each window. Repeats within one batch of a task are settled there.
 3. Confirmation: anchor rows meet by the anchor's hash. A stretch that has an earlier equal
-   recurs as a whole; stretches that share an anchor but differ around it are told apart by their
-   window hashes. Each recurring passage comes with the place of an earlier one.
+   recurs as a whole; stretches that share an anchor but differ around it are looked at window by
+   window: equal 32-bit hashes only name candidates, whose words are then read again and told apart
+   by a 128-bit hash. Each recurring passage comes with the place of an earlier one.
 4. Location: documents meet their confirmed passages, block by block (``block_words``); each block's passages
    are compiled to one automaton - the shard of all passages that can occur there - and
    the block's texts are streamed through it. Every occurrence that starts later than the known
@@ -30,6 +31,7 @@ from collections.abc import Iterator
 import ahocorasick
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -123,7 +125,7 @@ def anchor_rows(docs: DataFrame, size: int, gram: int) -> DataFrame:
 
 
 def confirmed(rows: DataFrame, size: int) -> DataFrame:
-    """id, rh, start, n, first_id, first_start: passages with an earlier equal. One shuffle, by anchor."""
+    """id, rh, start, n, whole, first_id, first_start: stretches with an earlier equal (``whole``), and all windows that share a 32-bit hash. One shuffle, by anchor."""
     of_class = Window.partitionBy("g", "ctx").orderBy("id", "span")
     spread = Window.partitionBy("g")
     told = rows.repartition("g").select(
@@ -132,7 +134,7 @@ def confirmed(rows: DataFrame, size: int) -> DataFrame:
     )
     lo, off, n = F.shiftright("span", 12), F.shiftright("span", 6).bitwiseAND(63), F.col("span").bitwiseAND(63) + size
     told = told.withColumns({"lo": lo, "off": off, "n": n, "f_lo": F.shiftright("f_span", 12)})
-    whole = F.col("first_id").isNotNull() | (F.col("id") != F.col("f_id")) | (F.col("span") != F.col("f_span"))
+    whole = F.col("first_id").isNotNull() | F.col("first_start").isNotNull() | (F.col("id") != F.col("f_id")) | (F.col("span") != F.col("f_span"))
     # A stretch that recurs is one passage. The first of its kind is looked at window by window if its anchor has other stretches.
     hexed = F.hex("wins")
     windows = F.transform(F.sequence(F.lit(0), (F.col("n") - size).cast("int")), lambda i: F.struct(i.alias("i"), F.substring(hexed, i * 8 + 1, F.lit(8)).alias("w")))
@@ -143,13 +145,29 @@ def confirmed(rows: DataFrame, size: int) -> DataFrame:
         F.when(F.col("whole"), -1).otherwise(F.col("off") - F.col("x.i")).alias("o"),
         F.coalesce("first_id", "f_id").alias("c_id"), F.coalesce("first_start", "f_lo").alias("c_start"),
     )
-    of_window = Window.partitionBy("g", "o", "w").orderBy("id", "start")
-    found = parts.select(
-        "id", "rh", "start", "n", "whole",
-        F.when(F.col("whole"), F.col("c_id")).otherwise(F.first("id").over(of_window)).alias("first_id"),
-        F.when(F.col("whole"), F.col("c_start")).otherwise(F.first("start").over(of_window)).alias("first_start"),
-    )
-    return found.where(F.col("whole") | (F.col("id") != F.col("first_id")) | (F.col("start") != F.col("first_start"))).drop("whole")
+    alike = F.count(F.lit(1)).over(Window.partitionBy("g", "o", "w")) > 1
+    found = parts.select("id", "rh", "start", "n", "whole", F.col("c_id").alias("first_id"), F.col("c_start").alias("first_start"), alike.alias("alike"))
+    return found.where("whole OR alike").drop("alike")
+
+
+def settled(windows: DataFrame, docs: DataFrame, size: int) -> DataFrame:
+    """id, rh, start, n, first_id, first_start: those of ``windows`` whose words, read from ``docs``, have an earlier equal among them."""
+    asked = windows.groupBy(F.col("id").alias("_repeat_id")).agg(F.collect_set(F.struct("rh", "start")).alias("_repeat_asked"))
+
+    def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            out: list[tuple] = []
+            for i, rh, text, places in zip(b["_repeat_id"].to_pylist(), b["_repeat_rh"].to_pylist(), b["text"], b["_repeat_asked"]):
+                words = (text.as_py() or "").encode("utf-8", "surrogatepass").split()
+                starts = [p["start"] for p in places.as_py() if p["rh"] == rh]
+                out += [(xxhash.xxh3_128_digest(b" ".join(words[s : s + size])), i, rh, s) for s in starts]
+            types = {"h": pa.binary(), "id": pa.int64(), "rh": pa.int64(), "start": pa.int32()}
+            yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in out], t) for k, t in enumerate(types.values())], list(types))
+
+    read = docs.join(asked, "_repeat_id").mapInArrow(each, "h binary, id long, rh long, start int")
+    equal = Window.partitionBy("h").orderBy("id", "start")
+    told = read.select("id", "rh", "start", F.lit(size).alias("n"), F.first("id").over(equal).alias("first_id"), F.first("start").over(equal).alias("first_start"))
+    return told.where("id <> first_id OR start <> first_start")
 
 
 def locate(words: list[list[bytes]], ids: list[int], passages: list[list[tuple]]) -> list[np.ndarray]:
@@ -202,8 +220,11 @@ def remove_repeats(docs: DataFrame, size: int = SIZE, gram: int = GRAM, block_wo
     told = told.select(
         *names, "_repeat_id", F.coalesce(F.array_contains("_repeat_copies", rh), F.lit(False)).alias("_repeat_copy"), F.when(F.col("_repeat_shared"), rh).alias("_repeat_rh")
     )
-    found = confirmed(anchor_rows(told.where(~F.col("_repeat_copy")), size, gram), size)
-    passages = found.groupBy("id").agg(F.collect_list(F.struct("rh", "start", "n", "first_id", "first_start")).alias("_repeat_passages"))
+    own = told.where(~F.col("_repeat_copy"))
+    # One plan: texts and anchor rows are shuffled once, and both shuffles are read again.
+    found = confirmed(anchor_rows(own, size, gram), size)
+    sure = found.where("whole").drop("whole").unionByName(settled(found.where("NOT whole"), own, size))
+    passages = sure.groupBy("id").agg(F.collect_list(F.struct("rh", "start", "n", "first_id", "first_start")).alias("_repeat_passages"))
     both = told.join(passages.withColumnRenamed("id", "_repeat_id"), "_repeat_id", "left")
     schema = docs.select(*names, F.lit(0).cast("long").alias(f"{prefix}words"), F.lit(0).cast("long").alias(f"{prefix}removed"), F.lit("").alias(f"{prefix}kept")).schema
 

@@ -60,5 +60,21 @@ def test_stretches_cover_every_window_once():
     assert ((a >= lo + n - 20) & (a <= lo + 12)).all()
 
 
+def test_windows_of_equal_short_hashes_keep_their_words(spark):
+    size, gram, passage = 6, 3, "five words that all share"
+    lead = p.text_word_hashes(" ".join(f"w{i}" for i in range(400_000)))
+    blocks = np.c_[lead, np.tile(p.text_word_hashes(passage), (len(lead), 1))]
+    short = p.run_hashes(blocks.reshape(-1), size)[::size].astype(np.uint32)
+    order = np.argsort(short, kind="stable")
+    for at in np.flatnonzero(short[order][1:] == short[order][:-1]):
+        i, j = order[at : at + 2]
+        (g, _, a, _, _, w), (h, _, b, _, _, v) = (p.anchors(blocks[k], size, gram) for k in (i, j))
+        if g[0] == h[0] and a[0] == b[0] and w[0] == v[0]:
+            break
+    else:
+        raise AssertionError("no pair of windows with equal short hashes")
+    check(spark, [(1, f"w{i} {passage}"), (2, f"w{j} {passage}"), (3, f"x w{j} {passage} y")], size, gram)
+
+
 def test_empty_table(spark):
     check(spark, [], 20, 8)
