@@ -6,15 +6,16 @@ XXH64 of each shingle (seed 42); further words use a scrambling of it.
 
 Rows with the same fingerprint are one node, named by the smallest id. Nodes meet in buckets of
 equal key bits, several keys per node. With ``radius + 1`` disjoint keys that cover all bits,
-no pair within the radius is missed (one key must agree); with keys sampled from a longer
-fingerprint, the chance to meet is set by their number. In a bucket, fingerprints are compared
+no pair within the radius is missed (one key must agree). The pipeline's stage has shingles as
+keys: in one order of all shingles, rare ones first, two sets of the similarity asked for share
+one of the first ``n - ceil(least * n) + 1`` of each, so all such pairs meet. In a bucket, fingerprints are compared
 as bit planes: a machine word holds one bit of 64 rows, differing bits are counted for all of
 them at once by carry-save adders, and a block of rows is given up as soon as every counter has
 passed the radius. A bucket of more than ``tile_rows`` rows is cut in tiles that meet pairwise
 in different tasks. Each comparison returns a spanning forest of what it links, not all pairs,
 which keeps every component whole. Components come from star contractions. The pipeline's stage
-then compares the shingle sets of each component exactly and keeps the links of the similarity
-asked for.
+takes fingerprints of shingle sets, without repeats. It then compares the shingle sets of each component exactly and keeps the links of
+the similarity asked for.
 
 Cases: a null text has no word; a text without words has fingerprint zero and links like any
 other; a text of fewer words than a shingle is one shingle; repeated rows and ids are one
@@ -22,6 +23,7 @@ fingerprint's members; null ids are left out of ``fingerprints``; an empty table
 extra columns are not looked at.
 """
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -165,13 +167,65 @@ def disjoint_keys(bits: int, radius: int) -> list[np.ndarray]:
     return np.array_split(np.arange(bits), radius + 1)
 
 
-def sampled_keys(bits: int, width: int, n: int, seed: int = 5) -> list[np.ndarray]:
-    rng = np.random.default_rng(seed)
-    return [np.sort(rng.choice(bits, width, replace=False)) for _ in range(n)]
+def common_shingles(docs: DataFrame, words: int, sample: int = 20_000, most: int = 100_000) -> tuple[np.ndarray, np.ndarray]:
+    """Shingles (sorted hashes) held by several of about ``sample`` documents, and by how many.
 
+    They order the shingles of all documents. Any order finds the same pairs; a good one keeps buckets small.
+    """
+    every = max(1, docs.count() // sample)
+
+    def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for text in b["text"]:
+                yield pa.RecordBatch.from_arrays([pa.array(np.unique(shingle_hashes(text.as_py(), words)).view(np.int64))], ["h"])
+
+    some = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(every)) == 0).select("text").mapInArrow(each, "h long")
+    found = some.groupBy("h").count().where("count > 1").orderBy(F.desc("count"), "h").limit(most).toArrow()
+    h, n = found["h"].to_numpy().astype(np.int64).view(U64), found["count"].to_numpy().astype(np.int64)
+    order = np.argsort(h)
+    return h[order], n[order]
 
-def near_links(nodes: DataFrame, radius: int, keys: list[np.ndarray], tile_rows: int = 8192) -> DataFrame:
-    """a, b: links between ``nodes`` (node, fp) that meet under a key and differ in at most ``radius`` bits."""
+
+def first_shingles(shingles: np.ndarray, least: float, common: tuple[np.ndarray, np.ndarray]) -> np.ndarray:
+    """As many shingles of a set, rare ones first, as any set of similarity ``least`` must share one of."""
+    n = len(shingles)
+    if not n:
+        return shingles
+    known, times = common
+    often = np.zeros(n, np.int64)
+    if len(known):
+        at = np.minimum(np.searchsorted(known, shingles), len(known) - 1)
+        often = np.where(known[at] == shingles, times[at], 0)
+    need = math.ceil(least * n - 1e-9)  # common shingles of a pair, at least
+    return shingles[np.lexsort((mix64(shingles), often))[: n - need + 1]]
+
+
+def set_prints(docs: DataFrame, words: int, n_words: int, least: float, common: tuple[np.ndarray, np.ndarray]) -> DataFrame:
+    """doc_id, fp (fingerprint of the shingle set), keys (its first shingles) of every row with an id."""
+
+    def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            sets = [np.unique(shingle_hashes(t.as_py(), words)) for t in b["text"]]
+            fps = [simhash(x, n_words) for x in sets]
+            keys = [first_shingles(x, least, common).tobytes() for x in sets]
+            yield pa.RecordBatch.from_arrays([b["doc_id"], pa.array(fps, pa.binary()), pa.array(keys, pa.binary())], ["doc_id", "fp", "keys"])
+
+    return docs.where("doc_id IS NOT NULL").select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(each, "doc_id long, fp binary, keys binary")
+
+
+def near_links(nodes: DataFrame, radius: int, keys: list[np.ndarray] | None, tile_rows: int = 8192) -> DataFrame:
+    """a, b: links between ``nodes`` (node, fp) that meet under a key and differ in at most ``radius`` bits.
+
+    Without ``keys`` (bits of the fingerprint), each node brings its own: a column ``keys``, 64-bit words.
+    """
+
+    def own_keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for lo in range(0, len(b), 1000):
+                part = b.slice(lo, 1000)
+                words = [np.frombuffer(k, np.int64) for k in part["keys"].to_pylist()]
+                at = pa.array(np.repeat(np.arange(len(part)), [len(w) for w in words]))
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(words)), part["node"].take(at)], ["key", "node"])
 
     def keyed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -183,11 +237,17 @@ def near_links(nodes: DataFrame, radius: int, keys: list[np.ndarray], tile_rows:
                 key = bits[:, own].astype(np.int64) @ (1 << np.arange(len(own), dtype=np.int64))
                 yield pa.RecordBatch.from_arrays([pa.array(key + (i << 40), pa.int64()), b["node"], b["fp"]], ["key", "node", "fp"])
 
-    rows = nodes.mapInArrow(keyed, "key long, node long, fp binary")
+    if keys:
+        rows = nodes.mapInArrow(keyed, "key long, node long, fp binary")
+        size = nodes.mapInArrow(keyed, "key long, node long, fp binary").groupBy("key").count().where(F.col("count") > tile_rows)
+        rows = rows.join(size, "key", "left")
+    else:
+        # Most keys are of one node alone: fingerprints come to the others only.
+        met = nodes.select("node", "keys").mapInArrow(own_keys, "key long, node long").repartition("key")
+        rows = met.join(met.groupBy("key").agg(F.count("node").alias("count")).where("count > 1"), "key").join(nodes.select("node", "fp"), "node")
     # Large buckets are cut in parts; tile (i, j) gets parts i and j. Keys of one row link nothing.
-    size = nodes.mapInArrow(keyed, "key long, node long, fp binary").groupBy("key").count().where(F.col("count") > tile_rows)
     parts = F.coalesce(F.ceil(F.col("count") / tile_rows), F.lit(1)).cast("int")
-    cut = rows.join(size, "key", "left").withColumn("parts", parts).withColumn("part", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int"))
+    cut = rows.withColumn("parts", parts).withColumn("part", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int"))
     other = F.explode(F.sequence(F.lit(0), F.col("parts") - 1))
     tiles = cut.withColumn("other", other).select(
         "key", F.least("part", "other").alias("i"), F.greatest("part", "other").alias("j"),
@@ -321,19 +381,20 @@ def op5_simhash_dedup(spark, sf_dir: str) -> DataFrame:
     return out.select("doc_id", F.lower(F.hex("fp")).alias("fingerprint"), "component_id")
 
 
-#: Near-duplicate stage of the pipeline. 256 bits; two texts whose shingle sets have Jaccard
-#: similarity 0.8 have cosine 2 * 0.8 / 1.8, so 256 * acos(0.889) / pi = 38.8 expected differing
-#: bits, 5.7 the standard deviation; the radius is 1.8 of them beyond. 30 sampled keys of 14 bits
-#: meet in 96 % at similarity 0.8, in 99.9 % at 0.9. What is linked is verified exactly.
-STAGE = {"words": 5, "n_words": 4, "radius": 49, "width": 14, "n_keys": 30, "least": 0.8}
+#: Near-duplicate stage of the pipeline. Keys find every pair of shingle sets of similarity 0.8. At 256 bits and radius 80,
+#: of independent bits, at most one such pair in 1.8 million is beyond the radius: the worst are sets of 4 and 5
+#: shingles (48 expected differing bits); of 38.8 bits, for large sets, the radius is 7 standard deviations beyond.
+STAGE = {"words": 5, "n_words": 4, "radius": 80, "least": 0.8}
 
 
-def near_duplicates(docs: DataFrame, words: int, n_words: int, radius: int, width: int, n_keys: int, least: float, tile_rows: int = 512) -> DataFrame:
+def near_duplicates(docs: DataFrame, words: int, n_words: int, radius: int, least: float, tile_rows: int = 512) -> DataFrame:
     """doc_id, fp, component_id: groups linked by fingerprints, then split by the exact similarity of shingle sets."""
-    known = durable(fingerprints(docs, words, n_words))
-    nodes = nodes_of(known)
-    found = durable(grouped(known, nodes, near_links(nodes, radius, sampled_keys(64 * n_words, width, n_keys))))
-    return grouped(known, nodes, verified_links(docs, found, words, least, tile_rows))
+    known = durable(set_prints(docs, words, n_words, least, common_shingles(docs, words)))
+    nodes = durable(known.groupBy("fp").agg(F.min("doc_id").alias("node"), F.first("keys").alias("keys")))
+    known, named = known.select("doc_id", "fp"), nodes.select("node", "fp")
+    links = near_links(nodes.select("node", F.substring("fp", 1, 8 * n_words).alias("fp"), "keys"), radius, None)
+    found = durable(grouped(known, named, links))
+    return grouped(known, named, verified_links(docs, found, words, least, tile_rows))
 
 
 def drop_near_duplicates(docs: DataFrame, **how) -> DataFrame:

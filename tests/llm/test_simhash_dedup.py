@@ -1,3 +1,4 @@
+import math
 import random
 
 import numpy as np
@@ -109,6 +110,53 @@ def test_stage_keeps_one_of_each_group(spark):
     assert sorted(r["doc_id"] for r in kept) == [*range(30), 45]
 
 
+def test_stage_meets_pairs_of_just_the_similarity(spark):
+    rng = random.Random(7)
+    word = lambda: f"w{rng.randint(0, 99999)}"
+    rows = []
+    for i in range(400):
+        common, own = [word() for _ in range(84)], 10
+        rows.append((2 * i, " ".join(common + [word() for _ in range(own)]), "z"))
+        rows.append((2 * i + 1, " ".join(common + [word() for _ in range(own)]), "z"))
+    # Repeats weigh down no set: one copy says a line often.
+    line = " ".join(f"l{k}" for k in range(9))
+    body = " ".join(word() for _ in range(60))
+    rows += [(800, f"{body} {line}", "z"), (801, f"{body} {line}" + f" {line}" * 60, "z")]
+    sets = [set(s.shingle_hashes(t, 5).tolist()) for _, t, _ in rows]
+    assert all(len(a & b) == 0.8 * len(a | b) for a, b in zip(sets[:800:2], sets[1:800:2]))
+    got = {r["doc_id"]: r["component_id"] for r in s.near_duplicates(spark.createDataFrame(rows, SCHEMA), **s.STAGE).collect()}
+    assert all(got[i] == i - i % 2 for i in range(802))
+
+
+def test_radius_loses_next_to_no_pair():
+    def choose(n):
+        return np.array([math.comb(n, k) / 2**n for k in range(n + 1)])
+
+    worst = 0
+    for common in range(1, 100):
+        for a in range(common // 4 + 1):
+            for b in range(a, common // 4 + 1 - a):
+                if common >= s.STAGE["least"] * (common + a + b):
+                    c, x, y = (choose(n) for n in (common, a, b))
+                    up = lambda extra, n: np.array([extra[np.flatnonzero(2 * (k + np.arange(len(extra))) > common + n)].sum() for k in range(common + 1)])
+                    p, q = up(x, a), up(y, b)
+                    worst = max(worst, float((c * (p * (1 - q) + q * (1 - p))).sum()))
+    bits, radius = 64 * s.STAGE["n_words"], s.STAGE["radius"]
+    lost = sum(math.comb(bits, k) * worst**k * (1 - worst) ** (bits - k) for k in range(radius + 1, bits + 1))
+    assert abs(bits * worst - 48) < 0.01 and lost < 1 / 1.8e6
+
+
+def test_first_shingles_of_similar_sets_meet():
+    rng = np.random.default_rng(6)
+    values = np.unique(rng.integers(0, 2**63, 80).astype(np.uint64))
+    common = values[::3], rng.integers(1, 9, len(values[::3]))
+    for _ in range(3000):
+        a, b = (np.sort(values[:20][rng.random(20) < 0.85]) for _ in range(2))
+        both = len(np.intersect1d(a, b))
+        if both and both >= 0.8 * len(np.union1d(a, b)):
+            assert len(np.intersect1d(s.first_shingles(a, 0.8, common), s.first_shingles(b, 0.8, common)))
+
+
 def test_empty_table(spark):
     empty = spark.createDataFrame([], SCHEMA)
     assert s.near_components(s.fingerprints(empty, 3), 2, s.disjoint_keys(64, 2)).count() == 0
