@@ -14,7 +14,8 @@ them at once by carry-save adders, and a block of rows is given up as soon as ev
 passed the radius. A bucket of more than ``tile_rows`` rows is cut in tiles that meet pairwise
 in different tasks. Each comparison returns a spanning forest of what it links, not all pairs,
 which keeps every component whole. Components come from star contractions. The pipeline's stage
-takes fingerprints of shingle sets, without repeats. It then compares the shingle sets of each component exactly and keeps the links of
+takes fingerprints of shingle sets, without repeats; rows are one node only if their sets are
+equal too. It then compares the shingle sets of each component exactly and keeps the links of
 the similarity asked for.
 
 Cases: a null text has no word; a text without words has fingerprint zero and links like any
@@ -201,12 +202,12 @@ def first_shingles(shingles: np.ndarray, least: float, common: tuple[np.ndarray,
 
 
 def set_prints(docs: DataFrame, words: int, n_words: int, least: float, common: tuple[np.ndarray, np.ndarray]) -> DataFrame:
-    """doc_id, fp (fingerprint of the shingle set), keys (its first shingles) of every row with an id."""
+    """doc_id, fp (fingerprint of the shingle set, then 128 bits that name the set), keys (its first shingles) of every row with an id."""
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             sets = [np.unique(shingle_hashes(t.as_py(), words)) for t in b["text"]]
-            fps = [simhash(x, n_words) for x in sets]
+            fps = [simhash(x, n_words) + xxhash.xxh3_128_digest(x.tobytes()) for x in sets]
             keys = [first_shingles(x, least, common).tobytes() for x in sets]
             yield pa.RecordBatch.from_arrays([b["doc_id"], pa.array(fps, pa.binary()), pa.array(keys, pa.binary())], ["doc_id", "fp", "keys"])
 

@@ -110,6 +110,23 @@ def test_stage_keeps_one_of_each_group(spark):
     assert sorted(r["doc_id"] for r in kept) == [*range(30), 45]
 
 
+def test_texts_of_one_fingerprint_are_compared(spark):
+    rng = random.Random(8)
+    line = " ".join(f"l{k}" for k in range(7))
+    own = [" ".join(f"w{rng.randint(0, 99999)}" for _ in range(60)) for _ in range(4)]
+    rows = [(i, " ".join([line] * 100) + " " + t, "z") for i, t in enumerate(own)] + [(4, "one " + " ".join([line] * 100) + " " + own[1], "z")]
+    got = {r["doc_id"]: r["component_id"] for r in s.near_duplicates(spark.createDataFrame(rows, SCHEMA), **s.STAGE).collect()}
+    assert got == {0: 0, 1: 1, 2: 2, 3: 3, 4: 1}
+
+
+def test_equal_fingerprints_of_other_sets_are_two_nodes(spark, monkeypatch):
+    monkeypatch.setattr(s, "simhash", lambda hashes, n_words: bytes(8 * n_words))
+    docs = spark.createDataFrame([(i, " ".join(f"w{i % 3}x{k}" for k in range(40)), "z") for i in range(4)], SCHEMA)
+    out = s.near_duplicates(docs, **s.STAGE).collect()
+    assert {r["fp"][:32] for r in out} == {bytes(32)}
+    assert {r["doc_id"]: r["component_id"] for r in out} == {0: 0, 1: 1, 2: 2, 3: 0}
+
+
 def test_stage_meets_pairs_of_just_the_similarity(spark):
     rng = random.Random(7)
     word = lambda: f"w{rng.randint(0, 99999)}"
