@@ -43,6 +43,11 @@ SIGNS = frozenset(
     " disqus footer gdpr header masthead menu menubar modal nav navbar navigation newsletter notice notices notification pagination pager popup promo promoted promotion"
     " related replies reply respond search share sharing sidebar social sponsor sponsored subscribe tagcloud toolbar topbar widget".split()
 )
+#: Elements that hold a page or its story: their classes say how it is laid out.
+HOLDERS = frozenset("html body main article".split())
+ASIDE = re.compile(r"(?:comment|reply|related|promo|promoted|advert|advertisement|sponsored|teaser)(?:[-_]\d+)?")
+#: Before a sign, these say that something has it, or lacks it: "has-sidebar", "no-sidebar".
+LAYOUT = frozenset("has have with without no not hide hidden".split())
 ROLES = frozenset("navigation banner contentinfo complementary search form dialog alert menu menubar".split())
 
 TOKEN = re.compile(r"""<!--.*?(?:-->|\Z)|<[a-zA-Z](?:[^<>"']|"[^"]*"|'[^']*')*>|</?[a-zA-Z][^>]*>|<[!?/][^>]*(?:>|\Z)|<[a-zA-Z][^>]*\Z|[^<]+|<""", re.S)
@@ -50,16 +55,21 @@ ATTRIBUTE = re.compile(r"""([a-zA-Z-]+)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+)
 NAME = re.compile(r"</?([a-zA-Z][^\s/>]*)")
 
 
-def _signs(tag: str) -> tuple[bool, bool]:
-    """Whether role, class or id mark a piece of furniture, or the main part."""
+def _sign(word: str) -> bool:
+    """Whether a class or id, or a piece of it that is not about the layout, is one of SIGNS."""
+    pieces = re.split(r"[-_]+", word)
+    return word in SIGNS or any(w in SIGNS and LAYOUT.isdisjoint(pieces[:i]) for i, w in enumerate(pieces))
+
+
+def _signs(tag: str, holder: bool = False) -> tuple[bool, bool]:
+    """Whether role, class or id mark a piece of furniture, or the main part. Class and id of a holder only if they name a comment or a teaser."""
     furniture = main = False
     for name, *values in ATTRIBUTE.findall(tag):
         name, value = name.lower(), "".join(values).lower()
         if name == "role":
             furniture, main = furniture or value in ROLES, main or value == "main"
         elif name in ("class", "id"):
-            words = value.split()
-            furniture = furniture or any(w in SIGNS or not SIGNS.isdisjoint(re.split(r"[-_]+", w)) for w in words)
+            furniture = furniture or any(map(ASIDE.fullmatch if holder else _sign, value.split()))
     return furniture, main
 
 
@@ -109,7 +119,7 @@ def lines_of(page: str | None) -> list[tuple[str, bool, bool]]:
         if name in VOID or piece.endswith("/>") and name not in BLOCKS:
             continue
         _, furniture, main, silent = open_[-1]
-        sign, sign_main = _signs(piece) if "=" in piece else (False, False)
+        sign, sign_main = _signs(piece, name in HOLDERS) if "=" in piece else (False, False)
         furniture = furniture or sign or name in FURNITURE and not (name == "header" and main)
         open_.append((name, furniture, main or sign_main or name in MAIN, silent or name in SILENT))
     flush()
@@ -173,7 +183,7 @@ def shared_lines(a: list, b: list, most: int = 1 << 28) -> set[int]:
 
 def main_text(lines: list[tuple[str, bool, bool]], partner: list[tuple[str, bool, bool]] | None) -> str:
     shared = shared_lines([t for t, *_ in lines], [t for t, *_ in partner]) if partner else set()
-    declared = any(main for _, _, main in lines)
+    declared = any(main and not furniture for _, furniture, main in lines)
     kept = [t for i, (t, furniture, main) in enumerate(lines) if not furniture and (main if declared else i not in shared)]
     return "\n".join(kept)
 

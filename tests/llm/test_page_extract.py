@@ -47,6 +47,13 @@ def test_shared_lines_go_where_no_article_is_declared(spark):
     assert extract(spark.createDataFrame([], SCHEMA)).count() == 0
 
 
+def test_layout_classes_and_comment_articles_do_not_hide_the_story():
+    for open_, close in (("<body class='single has-sidebar'>", ""), ("<main class='content no-sidebar'>", "</main>"), ("<article class='post social'>", "</article>"), ("<div class='with-comments'>", "</div>")):
+        assert main_text(lines_of(f"{open_}<p>Story</p><div class='sidebar'>Side</div>{close}"), None) == "Story"
+    assert main_text(lines_of("<div><p>Story</p></div><article class='comment' id='comment-7'><p>First!</p></article>"), None) == "Story"
+    assert main_text(lines_of("<p>Story</p><aside><article><p>Teaser</p></article></aside>"), None) == "Story"
+
+
 def test_broken_markup():
     for page in ("<", "<p", "<!--", "<a href='x>y", "<script>", "</div></div>x", "<p>a<p>b</i>", "<![CDATA[x]]>y", "&#xFFFFFFFF; &bogus;", "<div class=ad>z"):
         lines_of(page)
