@@ -43,7 +43,7 @@ def test_small_alphabets_copies_and_shared_passages(spark):
         rows += [(100 + i, f"{rows[i][1]} {passage} {rows[i + 1][1]}") for i in range(12)]
         rows += [(200 + i, rows[100 % 40 + i][1]) for i in range(5)] + [(3, rows[3][1]), (5, passage), (None, passage), (None, passage), (300, None), (301, ""), (302, " \t" + passage.replace(" ", "\n\n"))]
         rng.shuffle(rows)
-        check(spark, rows, size, gram, block_words=50)
+        check(spark, rows, size, gram, shard_words=150, automaton_words=60)
 
 
 def test_periodic_and_long_texts(spark):
@@ -54,26 +54,45 @@ def test_periodic_and_long_texts(spark):
 def test_stretches_cover_every_window_once():
     rng = np.random.default_rng(0)
     words = rng.integers(0, 4, 500).astype(np.uint64)
-    _, _, a, lo, n, wins = p.anchors(words, 20, 8)
+    _, _, a, lo, n = p.anchors(words, 20, 8)
     covered = np.concatenate([np.arange(s, s + m - 19) for s, m in zip(lo, n)])
-    assert covered.tolist() == list(range(481)) and len(wins) == 481
+    assert covered.tolist() == list(range(481))
     assert ((a >= lo + n - 20) & (a <= lo + 12)).all()
 
 
-def test_windows_of_equal_short_hashes_keep_their_words(spark):
-    size, gram, passage = 6, 3, "five words that all share"
-    lead = p.text_word_hashes(" ".join(f"w{i}" for i in range(400_000)))
-    blocks = np.c_[lead, np.tile(p.text_word_hashes(passage), (len(lead), 1))]
-    short = p.run_hashes(blocks.reshape(-1), size)[::size].astype(np.uint32)
-    order = np.argsort(short, kind="stable")
-    for at in np.flatnonzero(short[order][1:] == short[order][:-1]):
-        i, j = order[at : at + 2]
-        (g, _, a, _, _, w), (h, _, b, _, _, v) = (p.anchors(blocks[k], size, gram) for k in (i, j))
-        if g[0] == h[0] and a[0] == b[0] and w[0] == v[0]:
-            break
-    else:
-        raise AssertionError("no pair of windows with equal short hashes")
-    check(spark, [(1, f"w{i} {passage}"), (2, f"w{j} {passage}"), (3, f"x w{j} {passage} y")], size, gram)
+def test_equal_hashes_remove_nothing(spark, monkeypatch):
+    """Windows told apart by no hash at all: what goes is still what the texts say."""
+    passage = " ".join(f"p{k}" for k in range(25))
+    rows = [(i, " ".join(f"w{i}x{k}" for k in range(40)) + (f" {passage}" if i % 2 else "")) for i in range(6)]
+    one = np.zeros(1, np.uint64)
+    monkeypatch.setattr(p, "run_hashes", lambda items, length: np.resize(one, max(0, len(items) - length + 1)))
+    frame = spark.createDataFrame([(r[0], r[1], "x", 0) for r in rows], SCHEMA)
+    want = {i: n for i, _, n, _ in brute(rows, 20)}
+    assert all(r["repeat_removed"] <= want[r["doc_id"]] for r in p.remove_repeats(frame).collect())
+
+
+def test_the_automata_do_the_locating(spark, monkeypatch):
+    passage = " ".join(f"p{k}" for k in range(30))
+    rows = [(i, f"a{i} b{i} {passage} c{i}") for i in range(4)] + [(9, f"a1 b1 {passage} c1")]
+    frame = spark.createDataFrame([(r[0], r[1], "x", 0) for r in rows], SCHEMA)
+    assert {r["doc_id"]: r["repeat_removed"] for r in p.remove_repeats(frame).collect()} == {0: 0, 1: 30, 2: 30, 3: 30, 9: 33}
+    assert p.locate([passage.encode().split()], [5], [(0, 2, passage.encode(), [0], [30])], 100)[0].all()
+    monkeypatch.setattr(p, "locate", lambda words, ids, runs, most: [np.zeros(len(w), bool) for w in words])
+    assert not any(r["repeat_removed"] for r in p.remove_repeats(frame).collect())
+
+
+def test_a_hot_anchor_is_dealt_out(spark):
+    """One phrase of six words in many contexts: its anchor rows are spread, and nothing else changes."""
+    phrase = min((f"phrase{j} that all the texts share" for j in range(200)), key=lambda t: p.run_hashes(p.text_word_hashes(t), 6)[0])  # an anchor wherever it is
+    rows = [(i, " ".join(f"l{i}x{k}" for k in range(16)) + f" {phrase} " + " ".join(f"r{i}x{k}" for k in range(16))) for i in range(3000)]
+    rows += [(5000 + i, rows[i][1] + " end") for i in range(40)]
+    frame = spark.createDataFrame([(r[0], r[1], "x", 0) for r in rows], SCHEMA)
+    g = np.unique(p.run_hashes(p.text_word_hashes(phrase), 6)).view(np.int64)
+    dealt = frame.selectExpr("doc_id AS _repeat_id", "xxhash64(text) AS _repeat_hash", "text", "0 AS _repeat_shard")
+    marks = spark.createDataFrame([], "shard int, id long, rh long, shared boolean")
+    counts = [r["count"] for r in p.anchor_rows(dealt, marks, 20, 6, g).where("(span & 1) = 1").groupBy("g").count().collect()]
+    assert sum(counts) > 2000 and max(counts) < sum(counts) / 16
+    check(spark, rows, 20, 6, hot_rows=1)
 
 
 def test_empty_table(spark):
