@@ -8,9 +8,10 @@ forms, adverts, notices and comments (by element, role, class or id) go in any c
 page declares its article (``article``, ``main`` or role main), lines outside it go, and lines in
 it stay even if the neighbour has them too, because copied articles and quoted lines are content.
 
-The sort is one shuffle by range of (host, path, page_id), so one large host is spread over
-tasks; a page at the edge of a task's range is paired inside it. Alignment is bit-parallel, and
-halves long pages recursively, so its memory is bounded.
+Pages are cut in ranges of (host, path, page_id, hash of the html), so one large host is spread over tasks. A first pass
+sorts the addresses alone and notes the first and last page of each range; those pages are sent to the
+range beside theirs as well, so every page meets its true neighbours, however the work is cut. The html is shuffled
+once. Alignment is bit-parallel, and halves long pages recursively, so its memory is bounded.
 
 Cases: null html is empty; null urls are the host and path of empty strings; a page alone on its
 host has no partner and keeps unflagged lines; equal urls are ordered by page_id; repeated rows
@@ -18,10 +19,12 @@ are extracted each; an empty table gives no rows; extra columns are not looked a
 references are decoded once; a tag cut off by the end of the page is dropped.
 """
 
+import bisect
 import html as entities
 import re
 from collections.abc import Iterator
 
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -197,41 +200,89 @@ def _common(a: str, b: str) -> int:
     return n
 
 
-def extract(pages: DataFrame) -> DataFrame:
-    """page_id, url, text of every page."""
+def nearest(now: tuple, before: tuple | None, after: tuple | None) -> tuple | None:
+    """Of the neighbours (host, path, ...) on the same host, the one whose path shares the longest beginning; the one before, if both do."""
+    near = [x for x in (before, after) if x and x[0] == now[0]]
+    return max(near, key=lambda x: _common(x[1], now[1])) if near else None
+
+
+ADDRESS = ["host", "path", "page_id", "mark"]
+
+
+def addressed(pages: DataFrame) -> DataFrame:
+    """page_id, url, html with host, path and mark, which order the pages."""
     url = F.coalesce("url", F.lit(""))
     host = F.lower(F.regexp_extract(url, r"^(?:[a-zA-Z][a-zA-Z0-9+.-]*:)?//([^/?#]*)", 1))
     path = F.regexp_extract(url, r"^(?:(?:[a-zA-Z][a-zA-Z0-9+.-]*:)?//[^/?#]*)?([^?#]*)", 1)
-    keyed = pages.select(F.col("page_id").cast("long").alias("page_id"), "url", "html", host.alias("host"), path.alias("path"))
-    order = ["host", "path", "page_id"]
+    return pages.select(F.col("page_id").cast("long").alias("page_id"), "url", "html", host.alias("host"), path.alias("path"), F.xxhash64("html").alias("mark"))
+
+
+def _key(host: str, path: str, page_id: int | None, mark: int) -> tuple:
+    """An address in the order that Spark sorts it in: nulls first, strings by their bytes."""
+    return host.encode("utf-8", "surrogatepass"), path.encode("utf-8", "surrogatepass"), page_id is not None, page_id or 0, mark
+
+
+def range_edges(keyed: DataFrame) -> list[tuple[tuple, tuple]]:
+    """First and last address of each range of the sorted pages, in order: two rows a task."""
+
+    def ends(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        first = last = None
+        for b in batches:
+            if len(b):
+                first, last = first or b.slice(0, 1), b.slice(len(b) - 1)
+        for b in (first, last):
+            if b is not None:
+                yield pa.RecordBatch.from_arrays(b.columns, b.schema.names)
+
+    light = keyed.select(*ADDRESS).repartitionByRange(*ADDRESS).sortWithinPartitions(*ADDRESS)
+    rows = sorted(_key(*r) for r in light.mapInArrow(ends, light.schema).collect())
+    return list(zip(rows[::2], rows[1::2]))
+
+
+def extract(pages: DataFrame) -> DataFrame:
+    """page_id, url, text of every page."""
+    keyed = addressed(pages)
+    edges = range_edges(keyed)
+    starts, first, last = [a for a, _ in edges], {a for a, _ in edges}, {b for _, b in edges}
+
+    @F.pandas_udf("array<int>")
+    def ranges(host: pd.Series, path: pd.Series, known: pd.Series, page_id: pd.Series, mark: pd.Series) -> pd.Series:
+        """The page's own range, then those that it only is a neighbour for."""
+        out = []
+        for h, p, k, i, m in zip(host, path, known, page_id, mark):
+            key = _key(h, p, int(i) if k else None, int(m))
+            own = max(0, bisect.bisect_right(starts, key) - 1)
+            out.append([own, *([own - 1] if own and key in first else []), *([own + 1] if own < len(starts) - 1 and key in last else [])])
+        return pd.Series(out)
+
+    own = ranges("host", "path", F.col("page_id").isNotNull(), F.coalesce("page_id", F.lit(0)), "mark")
+    sent = keyed.withColumn("to", own).select("*", F.posexplode("to").alias("guest", "range"))
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def rows() -> Iterator[tuple]:
             for b in batches:
-                for page_id, address, page, host, path in zip(*(b[c] for c in ("page_id", "url", "html", "host", "path"))):
-                    yield page_id.as_py(), address.as_py(), lines_of(page.as_py()), host.as_py(), path.as_py()
+                for row in zip(*(b[c] for c in ("host", "path", "range", "guest", "page_id", "url", "html"))):
+                    host, path, part, guest, page_id, address = (x.as_py() for x in row[:6])
+                    yield (part, host), path, guest, page_id, address, lines_of(row[6].as_py())
             yield None
 
-        def done(before: tuple | None, now: tuple, after: tuple | None) -> tuple:
-            near = [(_common(x[4], now[4]), x) for x in (before, after) if x and x[3] == now[3]]
-            partner = max(near, key=lambda p: p[0])[1][2] if near else None
-            return now[0], now[1], main_text(now[2], partner)
-
         def send(out: list[tuple]) -> pa.RecordBatch:
             return pa.RecordBatch.from_arrays([pa.array([r[0] for r in out], pa.int64()), pa.array([r[1] for r in out], pa.string()), pa.array([r[2] for r in out], pa.string())], ["page_id", "url", "text"])
 
         before = now = None
         out: list[tuple] = []
         for after in rows():
-            if now:
-                out.append(done(before, now, after))
+            if now and not now[2]:
+                partner = nearest(now, before, after)
+                out.append((now[3], now[4], main_text(now[5], partner and partner[5])))
                 if len(out) >= 500:
                     yield send(out)
                     out = []
             before, now = now, after
         yield send(out)
 
-    return keyed.repartitionByRange(*order).sortWithinPartitions(*order).mapInArrow(each, "page_id long, url string, text string")
+    dealt = sent.select("range", *ADDRESS, "guest", "url", "html").repartition("range").sortWithinPartitions("range", *ADDRESS)
+    return dealt.mapInArrow(each, "page_id long, url string, text string")
 
 
 def op10_page_extract(spark, sf_dir: str) -> DataFrame:

@@ -47,6 +47,39 @@ def test_shared_lines_go_where_no_article_is_declared(spark):
     assert extract(spark.createDataFrame([], SCHEMA)).count() == 0
 
 
+def brute(rows):
+    """Every page with its true neighbours, in one sorted list."""
+    told = sorted(rows, key=lambda r: (r[1].split("/")[2], "/" + r[1].split("/", 3)[3], r[0]))
+    keys = [(r[1].split("/")[2], "/" + r[1].split("/", 3)[3]) for r in told]
+    lines = [lines_of(r[2]) for r in told]
+    out = {}
+    for i, r in enumerate(told):
+        near = [(len(os.path.commonprefix([keys[j][1], keys[i][1]])), i - j, j) for j in (i - 1, i + 1) if 0 <= j < len(told) and keys[j][0] == keys[i][0]]
+        out[r[0]] = main_text(lines[i], lines[max(near)[2]] if near else None)
+    return out
+
+
+def test_pairs_and_texts_do_not_depend_on_the_partitions(spark):
+    rng = random.Random(5)
+    rows = []
+    for i in range(120):
+        host, own = rng.choice(["a.x", "b.x", "hot.x", "hot.x", "hot.x"]), [f"line {rng.randint(0, 9)}" for _ in range(rng.randint(0, 6))]
+        body = "".join(f"<p>{t}</p>" for t in ["Template", *own, f"story {i}", "Notice"])
+        rows.append((i, f"http://{host}/{rng.choice(['n', 's'])}/{rng.randint(0, 40)}", f"<article>{body}</article>" if i % 10 == 0 else f"<div>{body}</div>", ""))
+    want = brute(rows)
+    assert sum(want[r[0]] != main_text(lines_of(r[2]), None) for r in rows) > 80
+    names = ("spark.sql.shuffle.partitions", "spark.sql.adaptive.coalescePartitions.enabled")
+    before = [spark.conf.get(n) for n in names]
+    try:
+        for parts in ("1", "40"):
+            spark.conf.set(names[0], parts), spark.conf.set(names[1], "false")
+            got = extract(spark.createDataFrame(rows, SCHEMA)).collect()
+            assert len(got) == len(rows) and {r["page_id"]: r["text"] for r in got} == want
+    finally:
+        for n, v in zip(names, before):
+            spark.conf.set(n, v)
+
+
 def test_layout_classes_and_comment_articles_do_not_hide_the_story():
     for open_, close in (("<body class='single has-sidebar'>", ""), ("<main class='content no-sidebar'>", "</main>"), ("<article class='post social'>", "</article>"), ("<div class='with-comments'>", "</div>")):
         assert main_text(lines_of(f"{open_}<p>Story</p><div class='sidebar'>Side</div>{close}"), None) == "Story"
