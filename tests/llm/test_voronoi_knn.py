@@ -1,4 +1,5 @@
 import numpy as np
+import pytest
 from pyspark.sql import functions as F
 
 from strandsift.llm.voronoi_knn import integer_vectors, knn_join
@@ -29,3 +30,27 @@ def test_matches_brute_force_with_ties_copies_and_bad_vectors(spark):
 def test_few_or_no_candidates(spark):
     for rows, n in (([], 0), ([(0, [1.0] * 8, 0)], 0), ([(0, [1.0] * 8, 0), (7, [2.0] * 8, 0)], 1)):
         assert knn_join(integer_vectors(spark.createDataFrame(rows, SCHEMA), 256), F.col("vec_id") % 5 == 0).count() == n
+
+
+def test_large_components_are_summed_exactly(spark):
+    rows = [(0, [3.0, 0.0], 0), (1, [1e12, 1.0], 0), (2, [1e12, 2.0], 0), (3, [-1e30, 0.5], 0), (4, [0.0, 7e14], 0), (5, [2.0, 2.0], 0), (6, [1e-3, 3e30], 0)]
+    vectors = integer_vectors(spark.createDataFrame(rows, SCHEMA), 256)
+    whole = {i: [int(np.floor(np.float64(np.float32(x)) * 256)) for x in v] for i, v, _ in rows}
+    for q, k in ((0, 5), (5, 3)):
+        scored = sorted((-sum(a * b for a, b in zip(whole[q], whole[i])), i) for i in whole if i != q)[:k]
+        if all(abs(s) < 2**63 for s, _ in scored):
+            out = knn_join(vectors, F.col("vec_id") == q, k).collect()
+            assert sorted(map(tuple, out)) == [(q, r + 1, i, -s) for r, (s, i) in enumerate(scored)]
+        else:
+            with pytest.raises(Exception, match="beyond 64 bits"):
+                knn_join(vectors, F.col("vec_id") == q, k).collect()
+    vectors = integer_vectors(spark.createDataFrame([r for r in rows if r[0] != 6], SCHEMA), 256)
+    assert [r["vec_id"] for r in knn_join(vectors, F.col("vec_id") == 0, 4).orderBy("rank").collect()] == [1, 2, 5, 4]
+
+
+def test_a_query_goes_once_to_a_group(spark):
+    """Rows moved grow with the groups that a query needs, not with the blocks of all rows."""
+    rng = np.random.default_rng(3)
+    rows = [(i, rng.normal(size=8).tolist(), 0) for i in range(3000)]
+    got = knn_join(integer_vectors(spark.createDataFrame(rows, SCHEMA), 256), F.col("vec_id") % 50 == 0, 5, 4).collect()
+    assert len(got) == 300 and sorted(map(tuple, got))[:5] == sorted(r for r in brute(rows, 5) if r[0] == 0)
