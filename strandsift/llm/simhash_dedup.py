@@ -20,7 +20,7 @@ the similarity asked for.
 
 Cases: a null text has no word; a text without words has fingerprint zero and links like any
 other; a text of fewer words than a shingle is one shingle; repeated rows and ids are one
-fingerprint's members; null ids are left out of ``fingerprints``; an empty table gives no rows;
+fingerprint's members; a row without an id has a fingerprint and no component (null), and links nothing; an empty table gives no rows;
 extra columns are not looked at.
 """
 
@@ -69,14 +69,14 @@ def simhash(hashes: np.ndarray, n_words: int) -> bytes:
 
 
 def fingerprints(docs: DataFrame, words: int, n_words: int = 1) -> DataFrame:
-    """doc_id, fp (binary) of every row with an id."""
+    """doc_id, fp (binary) of every row."""
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             fps = [simhash(shingle_hashes(t.as_py(), words), n_words) for t in b["text"]]
             yield pa.RecordBatch.from_arrays([b["doc_id"], pa.array(fps, pa.binary())], ["doc_id", "fp"])
 
-    return docs.where("doc_id IS NOT NULL").select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(each, "doc_id long, fp binary")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(each, "doc_id long, fp binary")
 
 
 def planes(fps: np.ndarray) -> np.ndarray:
@@ -295,9 +295,10 @@ def nodes_of(known: DataFrame) -> DataFrame:
 
 def near_components(fps: DataFrame, radius: int, keys: list[np.ndarray], tile_rows: int = 8192) -> DataFrame:
     """doc_id, fp, component_id for a table of fingerprints (doc_id, fp)."""
-    known = durable(fps)
+    told = durable(fps)
+    known, nameless = told.where("doc_id IS NOT NULL"), told.where("doc_id IS NULL")
     nodes = nodes_of(known)
-    return grouped(known, nodes, near_links(nodes, radius, keys, tile_rows))
+    return grouped(known, nodes, near_links(nodes, radius, keys, tile_rows)).unionByName(nameless.withColumn("component_id", F.lit(None).cast("long")))
 
 
 def similar_pairs(sets: list[np.ndarray], wanted: np.ndarray, least: float, columns: int = 1 << 16) -> np.ndarray:

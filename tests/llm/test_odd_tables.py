@@ -45,7 +45,7 @@ def test_odd_rows(spark, odd, name):
     out = registry.queries()[name](spark, odd)
     rows = out.collect()
     if name.split("_")[0] in ("op1", "op3", "op4", "op5", "op7", "op8"):
-        assert len(rows) == 17 - 2 * (name == "op5_simhash_dedup")
+        assert len(rows) == 17
 
 
 @pytest.mark.parametrize("name", sorted(registry.queries()))
