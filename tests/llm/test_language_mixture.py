@@ -42,3 +42,12 @@ def test_held_out_accuracy(spark):
     sf = "/root/testdata/sf0.01"
     both = op7_language_mixture(spark, sf).join(spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "lang"), "doc_id").where("held_out")
     assert both.where("lang = lang_pred").count() >= 0.97 * both.count()
+
+
+def test_numbers_and_signs_are_no_letters_and_marks_are_parts_of_words(spark):
+    from strandsift.llm.grams import LETTER, lower_words
+
+    assert not any(LETTER.search(t) for t in ("²³", "①②", "½ ⅷ", "€ 12_3", "\u0301")) and LETTER.search("ª") and LETTER.search("ß")
+    assert bytes(lower_words("हिन्दी कि")).decode() == " हिन्दी कि "
+    out = predict(spark.createDataFrame([(1, "① ²", None, 0)], SCHEMA), model(spark)).collect()
+    assert [r["lang_pred"] for r in out] == ["und"]
