@@ -28,10 +28,6 @@ def unescape(text: Column) -> Column:
     return F.regexp_replace(text, r"([<\[|])~", "$1")
 
 
-def plain_role(role: Column) -> Column:
-    return ~role.rlike(r"[<\[|:>]") & (role != "")
-
-
 def _turn(role: Column, text: Column, level: Column) -> Column:
     """One rendered turn; a role with signs of the grammar is always escaped."""
     name = F.regexp_replace(role, r"([<\[|:>])", "$1~")

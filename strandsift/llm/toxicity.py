@@ -10,7 +10,8 @@ passage of every text (multiple-instance learning). Embeddings start leaning as
 their n-gram over the labels do, so the first worst passages are sensible ones.
 
 The model is fitted on the driver from at most ``per_label`` texts of each label, taken in the
-order of a hash of their id: a bound of the training set, not of what is scored. For scoring the
+order of a hash of their id: a bound of the training set, not of what is scored. More than MAX_LABELS
+different labels are an error. For scoring the
 model is folded to one number a bucket; every whole text is scored by array lookups.
 
 Cases: a null or empty text, or one without letters and digits, gets the score of the softmax
@@ -21,16 +22,18 @@ held out; extra columns are not looked at.
 
 import re
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from strandsift.functions.durable import durable
 from strandsift.llm.common import fold, table
 from strandsift.llm.grams import gram_hashes
 
-SIZES = (3, 4, 5)
+SIZES, MAX_LABELS = (3, 4, 5), 100
 
 
 def passage_grams(text: str | None, buckets: int, passage_words: int) -> tuple[np.ndarray, np.ndarray]:
@@ -127,12 +130,16 @@ class SubwordBag:
 def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, per_label: int) -> list:
     """Up to ``per_label`` rows (text, y) for each value of ``label``, by a hash of the id."""
     known = labels.where(F.col(label).isNotNull()).groupBy("doc_id").agg(F.max(label).cast("int").alias("y"))
-    rows = []
-    for value in sorted(r["y"] for r in known.select("y").distinct().limit(100).collect()):
-        # Which ids is settled on the labels alone; only their texts are then looked up.
-        ids = known.where(F.col("y") == value).join(docs.select("doc_id").distinct(), "doc_id", "left_semi").orderBy(F.xxhash64("doc_id"), "doc_id").limit(per_label)
-        rows += docs.select("doc_id", "text").join(F.broadcast(ids), "doc_id").orderBy(F.xxhash64("doc_id"), "doc_id", "text").select("text", "y").collect()
-    return rows
+    met = durable(known.join(docs.select("doc_id"), "doc_id", "left_semi"))
+    values = sorted(r["y"] for r in met.select("y").distinct().limit(MAX_LABELS + 1).collect())
+    if len(values) > MAX_LABELS:
+        raise ValueError(f"more than {MAX_LABELS} different labels")
+    if not values:
+        return []
+    # Which ids is settled on the labels alone; their texts are then looked up in one scan.
+    order = [F.xxhash64("doc_id"), "doc_id"]
+    ids = reduce(DataFrame.unionByName, [met.where(F.col("y") == v).orderBy(*order).limit(per_label) for v in values])
+    return docs.select("doc_id", "text").join(F.broadcast(ids), "doc_id").orderBy("y", *order, "text").select("text", "y").collect()
 
 
 def score_toxicity(docs: DataFrame, model: SubwordBag) -> DataFrame:
