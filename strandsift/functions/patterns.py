@@ -47,7 +47,13 @@ def literal(values: Iterable, k: int = 0, wild: Iterable[int] = ()) -> Pattern:
 
 
 def text(string: str, k: int = 0, wild: Iterable[int] = ()) -> Pattern:
-    return literal(string.encode("latin-1"), k, wild)
+    """Latin-1 text; a character beyond it stands for any such one, as in ``views.text_sequences``."""
+    return literal((ord(c) if ord(c) < 256 else 26 for c in string), k, wild)
+
+
+def points(string: str, k: int = 0, wild: Iterable[int] = ()) -> Pattern:
+    """Text of any script, for sequences of code points."""
+    return literal(map(ord, string), k, wild)
 
 
 _PART = re.compile(r"(\[[^\]]+\]|\.|\*(?:\((\d*),(\d*)\))?|[^\[\].*{}])(?:\{(\d+)\})?")

@@ -37,8 +37,12 @@ def every_window(chunks: DataFrame, m: int) -> DataFrame:
 
 def brute_force(chunks: DataFrame, positions: Sequence[Position], k: int = 0) -> DataFrame:
     """All windows compared with the pattern: the ground truth, and refinement without a filter."""
-    binary = dict(chunks.dtypes)["payload"] == "binary"
-    return refine.matched(every_window(chunks, len(positions)), binary, positions, k)
+    binary, rows = dict(chunks.dtypes)["payload"] == "binary", every_window(chunks, len(positions))
+    if not k:
+        return refine.matched(rows, binary, positions)
+    wrong = refine.mismatch_count(binary, positions, F.col("start") - F.col("start_pos"))
+    found = rows.withColumn("mismatches", F.explode(F.array(wrong))).where(F.col("mismatches") <= k)
+    return found.select("seq_id", F.col("start").alias("start_pos"), (F.col("start") + len(positions) - 1).alias("end_pos"), "mismatches")
 
 
 def filter_only(ix: Index, pattern: Pattern, kernel: str | None = None) -> DataFrame:

@@ -112,9 +112,30 @@ def combine_nearest(first: DataFrame, second: DataFrame, gap: Gap) -> DataFrame:
     return found.select("seq_id", "start_pos", "end_pos", F.col("next.start_pos").alias("next_start"), F.col("next.end_pos").alias("next_end"))
 
 
+def combine_chain(segments: Sequence[DataFrame], gaps: Sequence[Gap], k: int = 0) -> DataFrame:
+    """Each first match with the closest match of the second segment behind it, the closest of the third behind that, and so on:
+    seq_id, start_pos, end_pos, next_start, next_end, and next2_start, next2_end, ... for further segments.
+
+    Without replacements only: with a budget the closest match need not be one that leaves enough of it. With bounded gaps
+    the chain ends where the closest match has no successor, even if a later match had one.
+    """
+    if k:
+        raise ValueError("the nearest successor is defined for exact segments; use count, exists or all with replacements")
+    plain = [s.where("mismatches = 0").select("seq_id", "start_pos", "end_pos") for s in segments]
+    out, last = plain[0], ("start_pos", "end_pos")
+    for i, (following, gap) in enumerate(zip(plain[1:], gaps), 1):
+        heads = out.select("seq_id", F.col(last[0]).alias("start_pos"), F.col(last[1]).alias("end_pos")).distinct()
+        mark = "next" if i == 1 else f"next{i}"
+        found = combine_nearest(heads, following, gap).select(F.col("seq_id"), F.col("start_pos").alias(last[0]), F.col("end_pos").alias(last[1]), F.col("next_start").alias(f"{mark}_start"), F.col("next_end").alias(f"{mark}_end"))
+        out = found if i == 1 else out.join(found, ["seq_id", *last])
+        last = (f"{mark}_start", f"{mark}_end")
+    names = ["seq_id", "start_pos", "end_pos", *[f"next{'' if i == 1 else i}_{e}" for i in range(1, len(segments)) for e in ("start", "end")]]
+    return out.select(*names)
+
+
 def combine(segments: Sequence[DataFrame], gaps: Sequence[Gap], mode: str = "count", k: int = 0) -> DataFrame:
     if mode == "nearest":
-        return combine_nearest(segments[0], segments[1], gaps[0])
+        return combine_chain(segments, gaps, k)
     return {"all": combine_all, "count": combine_count, "exists": combine_exists}[mode](segments, gaps, k)
 
 

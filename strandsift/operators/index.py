@@ -112,10 +112,11 @@ def _ordered(plane: str) -> Column:
     return F.transform(F.array_sort(F.collect_list(F.struct("w", plane))), lambda x: x[plane]).alias(plane)
 
 
-def write_index(codes: DataFrame, chunks: DataFrame, meta_row: DataFrame, path: str) -> None:
-    """codes, chunks and meta under ``path``; the first two in partitions by part_id, sorted alike."""
+def write_index(codes: DataFrame, chunks: DataFrame, meta_row: DataFrame, path: str, row_group_bytes: int = 1 << 20) -> None:
+    """codes, chunks and meta under ``path``; the first two in partitions by part_id, sorted alike, in small row groups
+    so that a scan for a few chunks passes over the others."""
     for name, frame in (("codes", codes), ("chunks", chunks)):
-        frame.repartition("part_id").sortWithinPartitions("part_id", "seq_id", "chunk_no").write.partitionBy("part_id").mode("overwrite").parquet(f"{path}/{name}")
+        frame.repartition("part_id").sortWithinPartitions("part_id", "seq_id", "chunk_no").write.partitionBy("part_id").option("parquet.block.size", row_group_bytes).mode("overwrite").parquet(f"{path}/{name}")
     meta_row.write.mode("overwrite").parquet(f"{path}/meta")
 
 
@@ -149,6 +150,25 @@ def code_balance(codes: DataFrame, meta: Meta) -> DataFrame:
     return own.groupBy("plane").agg(F.sum("ones").alias("ones"), F.sum("n").alias("total")).withColumn("share", F.col("ones") / F.col("total"))
 
 
+def code_shares(codes: DataFrame, meta: Meta) -> tuple[float, ...]:
+    """Share of each code among own elements, by one pass over the codes."""
+    planes, kinds = meta.planes, 1 << meta.code_bits
+
+    def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = np.zeros(kinds, np.int64)
+        for b in batches:
+            for i, n in enumerate(b["own_len"].to_pylist()):
+                code = np.zeros(n, np.int64)
+                for p in planes:
+                    code = code * 2 + unpack(b[p][i].values.to_numpy(), n)
+                total += np.bincount(code, minlength=kinds)
+        yield pa.RecordBatch.from_arrays([pa.array(np.arange(kinds, dtype=np.int32)), pa.array(total)], ["code", "n"])
+
+    rows = codes.select("own_len", *planes).mapInArrow(each, "code int, n long").groupBy("code").agg(F.sum("n").alias("n")).collect()
+    whole, found = max(sum(r["n"] for r in rows), 1), {r["code"]: r["n"] for r in rows}
+    return tuple(found.get(c, 0) / whole for c in range(kinds))
+
+
 def needs_rebuild(balance: DataFrame, low: float = 0.2, high: float = 0.8) -> bool:
     """Whether some plane is so skewed that the filter has lost its power."""
     return balance.where(~F.col("share").between(low, high)).count() > 0

@@ -8,10 +8,11 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from strandsift.functions.patterns import Position
+from strandsift.operators import sliced
 
 KEY = ["part_id", "seq_id", "chunk_no"]
-#: Candidates that may be broadcast, in rows; the caller passes an estimate of its own.
-BROADCAST_ROWS = 1_000_000
+#: Candidates that may come to the driver, in rows, and values that a pushed filter lists.
+LOCAL_ROWS, MOST_VALUES = 100_000, 1_000
 
 
 def element(binary: bool, at: Column) -> Column:
@@ -59,6 +60,7 @@ def exact_condition(binary: bool, positions: Sequence[Position], at: Column) ->
 
 
 def mismatch_count(binary: bool, positions: Sequence[Position], at: Column) -> Column:
+    """Wrong elements of a window, position by position: for the ground truth; ``sliced.verified`` is the fast way."""
     total: Column = F.lit(0)
     for j, own in enumerate(positions):
         if own is not None:
@@ -66,20 +68,35 @@ def mismatch_count(binary: bool, positions: Sequence[Position], at: Column) -> C
     return total
 
 
-def matched(joined: DataFrame, binary: bool, positions: Sequence[Position], k: int) -> DataFrame:
-    """seq_id, start_pos, end_pos, mismatches of rows that hold a candidate ``start`` and the chunk's payload."""
-    at = F.col("start") - F.col("start_pos")
-    if k == 0:
-        found = joined.where(exact_condition(binary, positions, at)).withColumn("mismatches", F.lit(0))
-    else:
-        found = joined.withColumn("mismatches", F.explode(F.array(mismatch_count(binary, positions, at)))).where(F.col("mismatches") <= k)
-    return found.select("seq_id", F.col("start").alias("start_pos"), (F.col("start") + len(positions) - 1).alias("end_pos"), "mismatches")
+def matched(joined: DataFrame, binary: bool, positions: Sequence[Position]) -> DataFrame:
+    """seq_id, start_pos, end_pos, mismatches of rows that hold a candidate ``start`` and the chunk's payload, for exact matches."""
+    found = joined.where(exact_condition(binary, positions, F.col("start") - F.col("start_pos")))
+    return found.select("seq_id", F.col("start").alias("start_pos"), (F.col("start") + len(positions) - 1).alias("end_pos"), F.lit(0).alias("mismatches"))
 
 
-def refine(candidates: DataFrame, chunks: DataFrame, positions: Sequence[Position], k: int = 0, expected: float | None = None) -> DataFrame:
-    """Matches among the candidates. ``expected`` candidates at or below BROADCAST_ROWS make a broadcast join, else Spark decides."""
+def refine(candidates: DataFrame, chunks: DataFrame, positions: Sequence[Position], k: int = 0) -> DataFrame:
+    """Matches among the candidates; how they meet the chunks is left to Spark, which knows their number when it joins."""
+    if k:
+        return sliced.refine_queries(candidates.withColumn("query_id", F.lit(0)), chunks, [(0, positions, k)]).drop("query_id")
     binary = dict(chunks.dtypes)["payload"] == "binary"
-    side = candidates.select(*KEY, "start")
-    if expected is not None and expected <= BROADCAST_ROWS:
-        side = F.broadcast(side)
-    return matched(chunks.select(*KEY, "start_pos", "payload").join(side, KEY), binary, positions, k)
+    return matched(chunks.select(*KEY, "start_pos", "payload").join(candidates.select(*KEY, "start"), KEY), binary, positions)
+
+
+def bounded(candidates: DataFrame, most: int = LOCAL_ROWS) -> DataFrame | None:
+    """The candidates as a local table if there are at most ``most``, else None. One run of the filter, a few MB on the driver."""
+    found = candidates.limit(most + 1).toArrow()
+    return None if found.num_rows > most else candidates.sparkSession.createDataFrame(found, candidates.schema)
+
+
+def touched(chunks: DataFrame, candidates: DataFrame) -> DataFrame:
+    """The chunks that hold one of the ``candidates``, a local table: parts, sequences and chunk numbers go down to the scan,
+    which passes over files and row groups without them."""
+    seen = candidates.select(*KEY).distinct().toArrow()
+    out = chunks
+    for name in KEY:
+        values = sorted(set(seen[name].to_pylist()))
+        if len(values) <= MOST_VALUES:
+            out = out.where(F.col(name).isin(values))
+        elif values:
+            out = out.where(F.col(name).between(values[0], values[-1]))
+    return out if seen.num_rows else chunks.limit(0)

@@ -4,25 +4,31 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from strandsift.functions import encode
 from strandsift.functions.patterns import Pattern, Position
-from strandsift.operators import gaps, index, refine, state_filter, word_filter
+from strandsift.operators import gaps, index, refine, sliced, state_filter, word_filter
 from strandsift.operators.index import Meta
-from strandsift.plans import advisor, chunks as layout
+from strandsift.plans import advisor, chunks as layout, cost
 
 
 @dataclass(frozen=True)
 class Index:
-    """codes and chunks of one database, with what they share and how many elements they hold."""
+    """codes and chunks of one database, with what they share and how many elements they hold; ``shares`` of its codes, if known, and the engine's costs."""
 
     codes: DataFrame
     chunks: DataFrame
     meta: Meta
     elements: int
+    shares: tuple[float, ...] | None = None
+    costs: cost.Costs = cost.ENGINE
+
+    def plan(self, positions: Sequence[Position], k: int = 0) -> advisor.Choice:
+        return advisor.choose(positions, k, self.meta, self.elements, self.shares, None, self.costs)
 
 
 def build(chunks: DataFrame, elem_bits: int, code_bits: int = 1, cuts: Sequence | None = None, chunk_len: int = layout.CHUNK, halo_len: int = layout.HALO) -> Index:
@@ -39,28 +45,39 @@ def build(chunks: DataFrame, elem_bits: int, code_bits: int = 1, cuts: Sequence
 
 
 def candidates(ix: Index, positions: Sequence[Position], k: int = 0, kernel: str | None = None) -> DataFrame:
-    """Windows that pass the filter, by the kernel named: words, popcount, bytes or elements."""
-    kernel = kernel or ("words" if k == 0 else "popcount")
+    """Windows that pass the filter, by the kernel named: sliced, words (Columns, exact only), bytes or elements."""
+    word_filter.check_halo(len(positions), ix.meta)
+    kernel = kernel or "sliced"
+    if kernel == "sliced":
+        return sliced.filter_sliced(ix.codes, ix.meta, positions, k)
     if kernel == "words":
         if k:
             raise ValueError("the word kernel finds exact codes only")
         return word_filter.filter_exact(ix.codes, ix.meta, positions)
-    if kernel == "popcount":
-        return word_filter.filter_mismatch(ix.codes, ix.meta, positions, k)
     own = {"bytes": state_filter.filter_state_bytewise, "elements": state_filter.filter_state_elementwise}[kernel]
     return own(ix.codes, ix.meta, positions, k)
 
 
 def search_segment(ix: Index, positions: Sequence[Position], k: int = 0, kernel: str | None = None, method: str | None = None) -> DataFrame:
-    """seq_id, start_pos, end_pos, mismatches. ``method``: filter_refine, fused or direct; else the advisor's."""
-    plan = advisor.choose(positions, k, ix.meta, ix.elements)
+    """seq_id, start_pos, end_pos, mismatches. ``method``: filter_refine, join, fused, direct or direct_states; else the advisor's.
+
+    filter_refine runs the filter at once; if few windows pass (``refine.LOCAL_ROWS``), only the chunks that hold them are read,
+    else, as with join, both sides are shuffled or broadcast as Spark finds them.
+    """
+    plan = ix.plan(positions, k)
     method = method or ("fused" if plan.method == "filter_refine" and plan.refine == "fused" else plan.method)
     if method == "direct":
+        return state_filter.direct_scan_early(ix.chunks, positions, k)
+    if method == "direct_states":
         return state_filter.direct_scan(ix.chunks, positions, k)
     if method == "fused":
         return search_fused(ix, Pattern((tuple(positions),), k=k))
-    found = candidates(ix, positions, k, kernel)
-    return refine.refine(found, ix.chunks, positions, k, plan.survivors if plan.refine == "broadcast" else None)
+    found, data = candidates(ix, positions, k, kernel).select("part_id", "seq_id", "chunk_no", "start"), ix.chunks
+    if method == "filter_refine" and plan.refine == "touched":
+        few = refine.bounded(found)
+        if few is not None:
+            found, data = few, refine.touched(data, few)
+    return refine.refine(found, data, positions, k)
 
 
 def search(ix: Index, pattern: Pattern, mode: str = "count", kernel: str | None = None, method: str | None = None) -> DataFrame:
@@ -71,36 +88,26 @@ def search(ix: Index, pattern: Pattern, mode: str = "count", kernel: str | None
 
 def search_fused(ix: Index, pattern: Pattern) -> DataFrame:
     """Filter and refinement in one stage over codes and payloads side by side: for queries that touch most of the data."""
-    positions, k = pattern.only, pattern.k
+    word_filter.check_halo(len(pattern.only), ix.meta)
     joined = ix.codes.join(ix.chunks.select("part_id", "seq_id", "chunk_no", "payload"), ["part_id", "seq_id", "chunk_no"])
-    binary = dict(ix.chunks.dtypes)["payload"] == "binary"
-    found = word_filter.filter_exact(joined, ix.meta, positions, "payload") if k == 0 else word_filter.filter_mismatch(joined, ix.meta, positions, k, "payload")
-    return refine.matched(found, binary, positions, k)
+    return sliced.search_fused(joined, ix.meta, [(0, pattern.only, pattern.k)]).drop("query_id")
 
 
-def search_batch(ix: Index, patterns: Sequence[Pattern]) -> DataFrame:
-    """query_id (place in ``patterns``), seq_id, start_pos, end_pos, mismatches of gapless patterns, in one scan and one join."""
-    spark = ix.codes.sparkSession
-    listed = [(i, 0, p.only, p.k) for i, p in enumerate(patterns)]
-    widest = max(-(-len(p) // 64) for _, _, p, _ in listed)
-    found = word_filter.filter_batch(ix.codes, ix.meta, word_filter.query_table(spark, listed, ix.meta), widest)
-    kind = "bigint" if ix.meta.elem_bits < 64 else "double"
-    wanted = spark.createDataFrame([(i, [sorted(v or ()) for v in p]) for i, _, p, _ in listed], f"query_id int, accept array<array<{kind}>>")
-    binary = dict(ix.chunks.dtypes)["payload"] == "binary"
-    side = found.select("part_id", "seq_id", "chunk_no", "start", "query_id", "m", "k").join(F.broadcast(wanted), "query_id")
-    joined = ix.chunks.select("part_id", "seq_id", "chunk_no", "start_pos", "payload").join(side, ["part_id", "seq_id", "chunk_no"])
+def search_batch(ix: Index, patterns: Sequence[Pattern], most_queries: int = 10_000) -> DataFrame:
+    """query_id (place in ``patterns``), seq_id, start_pos, end_pos, mismatches of gapless patterns: one scan of the codes for each
+    ``most_queries`` patterns, and one join with the chunks that hold what passes."""
+    listed = [(i, p.only, p.k) for i, p in enumerate(patterns)]
+    for _, positions, _ in listed:
+        word_filter.check_halo(len(positions), ix.meta)
+    blocks = [listed[i : i + most_queries] for i in range(0, len(listed), most_queries)] or [[]]
+    return reduce(DataFrame.unionByName, [sliced.refine_queries(sliced.filter_queries(ix.codes, ix.meta, b), ix.chunks, b) for b in blocks])
 
-    def value(j):
-        at = F.col("start") - F.col("start_pos") + j
-        own = refine.element(binary, at)
-        return F.conv(F.hex(own), 16, 10).cast(kind) if binary else own.cast(kind)
 
-    def wrong(n, j):
-        accept = F.get("accept", j)
-        return n + F.when((F.size(accept) == 0) | F.array_contains(accept, value(j)), 0).otherwise(1)
-
-    counted = joined.withColumn("mismatches", F.aggregate(F.sequence(F.lit(0), F.col("m") - 1), F.lit(0), wrong))
-    return counted.where("mismatches <= k").select("query_id", "seq_id", F.col("start").alias("start_pos"), (F.col("start") + F.col("m") - 1).alias("end_pos"), "mismatches")
+def count_batch(ix: Index, patterns: Sequence[Pattern]) -> DataFrame:
+    """query_id, survivors, matches of gapless patterns, in one pass over codes and payloads side by side."""
+    listed = [(i, p.only, p.k) for i, p in enumerate(patterns)]
+    joined = ix.codes.join(ix.chunks.select("part_id", "seq_id", "chunk_no", "payload"), ["part_id", "seq_id", "chunk_no"])
+    return sliced.count_fused(joined, ix.meta, listed)
 
 
 def observed_search(ix: Index, pattern: Pattern, kernel: str | None = None) -> tuple[DataFrame, Observation, Observation]:
@@ -108,6 +115,5 @@ def observed_search(ix: Index, pattern: Pattern, kernel: str | None = None) -> t
     survivors, matches = Observation("survivors"), Observation("matches")
     positions, k = pattern.only, pattern.k
     found = candidates(ix, positions, k, kernel).observe(survivors, F.count(F.lit(1)).alias("n"))
-    plan = advisor.choose(positions, k, ix.meta, ix.elements)
-    out = refine.refine(found, ix.chunks, positions, k, plan.survivors if plan.refine == "broadcast" else None)
+    out = refine.refine(found, ix.chunks, positions, k)
     return out.observe(matches, F.count(F.lit(1)).alias("n")), survivors, matches

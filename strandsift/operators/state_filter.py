@@ -18,6 +18,7 @@ from pyspark.sql import DataFrame
 
 from strandsift.functions import encode
 from strandsift.functions.patterns import Position
+from strandsift.operators import sliced
 from strandsift.operators.index import Meta, chunk_values, unpack
 from strandsift.operators.word_filter import check_halo
 
@@ -129,6 +130,36 @@ def filter_state_bytewise(codes: DataFrame, meta: Meta, positions: Sequence[Posi
     return codes.mapInArrow(each, OUT)
 
 
+def direct_scan_early(chunks: DataFrame, positions: Sequence[Position], k: int = 0) -> DataFrame:
+    """The direct scan that looks at a position only where the states before it left a chance: what follows the first few costs next to nothing."""
+    m = len(positions)
+    literals = [j for j, own in enumerate(positions) if own is not None]
+
+    def scan(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        n = len(values) - m + 1
+        if n <= 0 or not literals:
+            return np.arange(max(n, 0)), np.zeros(max(n, 0), np.int64)
+        wrong = np.zeros(n, np.int32)
+        done = 0
+        for done, j in enumerate(literals, 1):  # on all places while most are alive
+            wrong += ~sliced.accepted(values[j : j + n], positions[j])
+            if done > k and np.count_nonzero(wrong[:4096] <= k) * 4 < min(n, 4096):
+                break
+        at = np.flatnonzero(wrong <= k)
+        wrong = wrong[at]
+        for j in literals[done:]:
+            wrong = wrong + ~sliced.accepted(values[at + j], positions[j])
+            keep = wrong <= k
+            at, wrong = at[keep], wrong[keep]
+        return at, wrong
+
+    def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            yield emit(b, [scan(chunk_values(b, i)) for i in range(len(b))], m)
+
+    return chunks.mapInArrow(each, OUT).selectExpr("seq_id", "start AS start_pos", f"start + {m - 1} AS end_pos", "mismatches")
+
+
 def direct_scan(chunks: DataFrame, positions: Sequence[Position], k: int = 0) -> DataFrame:
     """The state matcher on the raw data: exact matches, no index. Wild positions cost the same."""
     m = len(positions)

@@ -86,15 +86,6 @@ def window_word(plane: str, q: int) -> Column:
     return F.when(o == 0, word_at(plane, q)).otherwise(joined)
 
 
-def filter_mismatch(codes: DataFrame, meta: Meta, positions: Sequence[Position], k: int, *more: str) -> DataFrame:
-    """Candidates with at most ``k`` differing codes, with ``code_mismatches``: popcounts of masked differences."""
-    m = len(positions)
-    check_halo(m, meta)
-    rows = _words(codes, meta, *more).withColumn("o", F.explode(F.sequence(F.lit(0), F.lit(63))))
-    counted = rows.select(*KEYS, *more, "w", "o", F.explode(F.array(differing(meta, positions))).alias("code_mismatches")).where(F.col("code_mismatches") <= k)
-    return own_windows(counted, m, "code_mismatches", *more)
-
-
 def differing(meta: Meta, positions: Sequence[Position]) -> Column:
     """How many codes of the window at bit ``o`` of word ``w`` differ from the pattern's."""
     wanted = [encode.packed(bits) for bits in encode.encode_positions(positions, meta.cuts, meta.code_bits)]
@@ -108,36 +99,3 @@ def differing(meta: Meta, positions: Sequence[Position]) -> Column:
         if differs is not None:
             total = total + F.bit_count(differs)
     return total
-
-
-def query_table(spark, patterns: Sequence[tuple[int, int, Sequence[Position], int]], meta: Meta) -> DataFrame:
-    """query_id, seg_no, m, k and words wanted of each plane, for ``filter_batch``."""
-    rows, widest = [], max((-(-len(p) // 64) for _, _, p, _ in patterns), default=1)
-    for query_id, seg_no, positions, k in patterns:
-        check_halo(len(positions), meta)
-        row = [query_id, seg_no, len(positions), k]
-        for bits in encode.encode_positions(positions, meta.cuts, meta.code_bits):
-            b, mask = encode.packed(bits)
-            row += [b + [0] * (widest - len(b)), mask + [0] * (widest - len(mask))]
-        rows.append(tuple(row))
-    planes = ", ".join(f"bits{p} array<bigint>, mask{p} array<bigint>" for p in range(meta.code_bits))
-    return spark.createDataFrame(rows, f"query_id int, seg_no int, m int, k int, {planes}")
-
-
-def filter_batch(codes: DataFrame, meta: Meta, queries: DataFrame, widest: int = 1, most_queries: int = 10_000) -> DataFrame:
-    """Candidates of many queries in one scan: each word meets the query table, the given set.
-
-    The table is broadcast after its size is checked; more queries take more calls.
-    """
-    if queries.count() > most_queries:
-        raise ValueError(f"more than {most_queries} queries in one batch; split it")
-    rows = _words(codes, meta).join(F.broadcast(queries)).withColumn("o", F.explode(F.sequence(F.lit(0), F.lit(63))))
-    total: Column = F.lit(0)
-    for q in range(widest):
-        differs: Column | None = None
-        for p, plane in enumerate(meta.planes):
-            own = window_word(plane, q).bitwiseXOR(F.get(f"bits{p}", F.lit(q))).bitwiseAND(F.get(f"mask{p}", F.lit(q)))
-            differs = own if differs is None else differs.bitwiseOR(own)
-        total = total + F.bit_count(differs)
-    counted = rows.select(*KEYS, "w", "o", "query_id", "seg_no", "m", "k", F.explode(F.array(total)).alias("code_mismatches"))
-    return own_windows(counted.where(F.col("code_mismatches") <= F.col("k")), F.col("m"), "query_id", "seg_no", "m", "k", "code_mismatches")

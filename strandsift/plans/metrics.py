@@ -15,6 +15,13 @@ def timed(frame: DataFrame) -> float:
     return time.perf_counter() - began
 
 
+def timed_call(make) -> float:
+    """The same for what ``make`` returns, with what it runs itself before it returns."""
+    began = time.perf_counter()
+    make().write.format("noop").mode("overwrite").save()
+    return time.perf_counter() - began
+
+
 def recall_precision(found: DataFrame, truth: DataFrame) -> DataFrame:
     """One row: found, truth, both, recall, precision over (seq_id, start_pos, end_pos)."""
     key = ["seq_id", "start_pos", "end_pos"]
@@ -26,5 +33,8 @@ def recall_precision(found: DataFrame, truth: DataFrame) -> DataFrame:
 
 def report(rows: DataFrame) -> DataFrame:
     """Averages of workload rows by parameter, one column of seconds per method, and the speed-up."""
-    wide = rows.groupBy("workload", "param").pivot("method", ["filter_refine", "direct"]).agg(F.avg("seconds").alias("seconds"), F.avg("survivors").alias("survivors"), F.avg("model_survivors").alias("model_survivors"))
-    return wide.withColumn("speedup", F.col("direct_seconds") / F.col("filter_refine_seconds"))
+    wide = rows.groupBy("workload", "param").pivot("method", ["filter_refine", "direct", "direct_states"]).agg(F.avg("seconds").alias("seconds"), F.avg("survivors").alias("survivors"), F.avg("model_survivors").alias("model_survivors"))
+    kept = [F.round(c, 3).alias(c) for c in ("filter_refine_seconds", "direct_seconds", "direct_states_seconds")]
+    shown = wide.select("workload", "param", *kept, F.col("filter_refine_survivors").alias("survivors"), F.round("filter_refine_model_survivors", 1).alias("model_survivors"))
+    ratio = lambda method: F.round(F.col(f"{method}_seconds") / F.col("filter_refine_seconds"), 2).alias(f"speedup_{method}")
+    return shown.select("*", ratio("direct"), ratio("direct_states"))

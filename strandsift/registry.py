@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from strandsift import workloads
 from strandsift.functions import encode
 from strandsift.functions.patterns import Gap, Pattern, literal, motif
+from strandsift.functions.patterns import points as point_pattern
 from strandsift.functions.patterns import text as text_pattern
 from strandsift.operators import apps, baselines, gaps, index, search
 from strandsift.plans import chunks, cost, metrics
@@ -25,7 +26,7 @@ AT = 101
 
 ORDER = ", ".join(views.LINE_ORDER)
 VALUE = {
-    "qty": "l_quantity::INTEGER", "part": "l_partkey::INTEGER", "price_i32": "round(l_extendedprice * 100)::INTEGER", "price_f64": "l_extendedprice + 0.0::DOUBLE",
+    "qty": "l_quantity::INTEGER", "part": "(l_partkey % 65536)::INTEGER", "price_i32": "round(l_extendedprice * 100)::INTEGER", "price_f64": "l_extendedprice + 0.0::DOUBLE",
     "nuc": "ascii(substr('ACGT', (l_partkey % 4 + 1)::INTEGER, 1))", "prot": "ascii(substr('ACDEFGHIKLMNPQRSTVWY', (l_partkey % 20 + 1)::INTEGER, 1))",
 }
 
@@ -111,7 +112,7 @@ add(
 )
 add(
     "hist_doc_chars",
-    lambda s, sf: encode.element_histogram(encode.exploded(workloads.sequence_index(s, sf, "doc_chars", views.doc_chars).chunks), "value"),
+    lambda s, sf: encode.element_histogram(encode.exploded(workloads.sequence_index(s, sf, "documents", views.doc_chars).chunks), "value"),
     "SELECT unicode(c)::INTEGER AS value, count(*)::BIGINT AS n FROM (SELECT unnest(string_split(text, '')) AS c FROM documents WHERE length(text) > 0) GROUP BY 1",
 )
 for _view, _bits in (("qty", 1), ("qty", 2), ("qty", 4), ("part", 4)):
@@ -153,7 +154,13 @@ add(
     lambda s, sf: views.line_view(s, sf, "part").select("pos", encode.top_bits_expr(F.col("value"), 16, 4).alias("code")),
     f"WITH {seq_sql('part')} SELECT pos::BIGINT AS pos, (d >> 12)::INTEGER AS code FROM seq",
 )
-add("index_bytes", lambda s, sf: index.stored_ratio(workloads.line_index(s, sf, "qty").codes, workloads.line_index(s, sf, "qty").meta))
+add(
+    "index_bytes", lambda s, sf: index.stored_ratio(workloads.line_index(s, sf, "qty").codes, workloads.line_index(s, sf, "qty").meta),
+    "WITH n AS (SELECT count(*) AS n FROM lineitem), c AS (SELECT ceil(least(65536 + 256, n - 65536 * i) / 64.0)::BIGINT * 8 AS b FROM n, range(0, 100000) r(i) WHERE 65536 * i < n) "
+    "SELECT sum(b)::BIGINT AS index_bytes, n::BIGINT AS data_bytes, sum(b)::BIGINT / n::DOUBLE AS ratio FROM c, n GROUP BY n",
+)
+add("code_shares", lambda s, sf: s.createDataFrame([(i, round(x, 9)) for i, x in enumerate(workloads.line_index(s, sf, "part", 2).shares)], "code int, share double"),
+    f"WITH {seq_sql('part')}, {cuts_sql(2)} SELECT code::INTEGER AS code, round(count(*) / (SELECT count(*) FROM seq)::DOUBLE, 9) AS share FROM (SELECT {code_sql('d')} AS code FROM seq) GROUP BY code")
 
 
 def _upserted(s, sf):
@@ -183,7 +190,7 @@ for _k in (1, 2, 4):
     add(f"filter_k{_k}", line_filter("qty", 16, 1, _k), filter_sql("qty", 16, 1, _k))
     add(f"search_k{_k}", line_search("qty", 16, _k), search_sql("qty", 16, _k))
     add(f"direct_k{_k}", line_search("qty", 16, _k, method="direct"), search_sql("qty", 16, _k))
-for _kernel in ("bytes", "elements", "popcount"):
+for _kernel in ("bytes", "elements", "sliced"):
     add(f"filter_state_{_kernel}", line_filter("qty", 16, 1, 0, _kernel), filter_sql("qty", 16, 1))
     add(f"filter_state_{_kernel}_k2", line_filter("qty", 16, 1, 2, _kernel), filter_sql("qty", 16, 1, 2))
 add("filter_state_bytes_b2", line_filter("part", 16, 2, 1, "bytes"), filter_sql("part", 16, 2, 1))
@@ -191,6 +198,13 @@ for _view in ("part", "price_i32", "price_f64"):
     add(f"search_{_view}", line_search(_view, 16), search_sql(_view, 16))
 add("search_wild", line_search("qty", 16, 0, (0, 3, 7, 8, 12, 15)), search_sql("qty", 16, 0, (0, 3, 7, 8, 12, 15)))
 add("search_wild_k1", line_search("qty", 16, 1, (2, 5, 9)), search_sql("qty", 16, 1, (2, 5, 9)))
+add("filter_words_m16", line_filter("qty", 16, 1, 0, "words"), filter_sql("qty", 16, 1))
+add("filter_part_b16", line_filter("part", 16, 16), filter_sql("part", 16, 16))
+add("search_join_m16", line_search("qty", 16, method="join"), search_sql("qty", 16))
+add("search_advised_m16", line_search("qty", 16, method=None), search_sql("qty", 16))
+add("search_k12_m80", line_search("qty", 80, 12), search_sql("qty", 80, 12))
+for _k in (0, 2):
+    add(f"direct_states_k{_k}", line_search("qty", 16, _k, method="direct_states"), search_sql("qty", 16, _k))
 add("direct_exact", line_search("qty", 16, method="direct"), search_sql("qty", 16))
 add("direct_wild", line_search("qty", 16, 0, (0, 3, 7, 8, 12, 15), method="direct"), search_sql("qty", 16, 0, (0, 3, 7, 8, 12, 15)))
 
@@ -289,7 +303,7 @@ def _pair_sql(name: str, a: str, b: str) -> str:
 
 
 def events_index(s, sf) -> search.Index:
-    return workloads.sequence_index(s, sf, "user_events", views.user_events)
+    return workloads.sequence_index(s, sf, "events", views.user_events)
 
 
 def _gapped(mode: str, gap: Gap = Gap(), segments: int = 2) -> Query:
@@ -348,27 +362,32 @@ for _k in (0, 1, 2):
     add(f"motif_k{_k}", lambda s, sf, k=_k: apps.motif_scan(workloads.line_index(s, sf, "prot"), MOTIF, k), _motif_sql(_k))
 add("motif_known_site", lambda s, sf: workloads.motif_sites(s, sf).where("data = 'site'"), "SELECT 'site' AS data, k::INTEGER AS k, (k = 2)::BIGINT AS matches FROM range(3) r(k)")
 
-HEADS_SQL = "WITH b AS (SELECT item_id, substr(text, 1, 16) AS head FROM benchmark ORDER BY item_id LIMIT 10)"
+ITEMS_SQL = "b AS (SELECT item_id, text AS t, length(text) AS m FROM benchmark WHERE item_id IS NOT NULL AND length(text) > 0)"
 
 
-def _doc_heads(s, sf):
-    ix = workloads.sequence_index(s, sf, "doc_chars", views.doc_chars)
-    heads = [(r["item_id"], r["text"][:16]) for r in views.table(s, sf, "benchmark").orderBy("item_id").limit(10).collect()]
-    found = search.search_batch(ix, [text_pattern(h) for _, h in heads])
-    names = s.createDataFrame([(i, item) for i, (item, _) in enumerate(heads)], "query_id int, item_id long")
-    return found.join(F.broadcast(names), "query_id").select("item_id", "seq_id", "start_pos")
+def _items_sql(k: int) -> str:
+    """Places of whole items with at most k letters replaced: one of k + 1 parts must stand there unchanged."""
+    parts = " UNION ALL ".join(f"SELECT item_id, t, m, (m * {i}) // {k + 1} AS o, substr(t, (m * {i}) // {k + 1} + 1, (m * {i + 1}) // {k + 1} - (m * {i}) // {k + 1}) AS part FROM b" for i in range(k + 1))
+    differ = "len(list_filter(list_zip(string_split(substr(text, p - o, m), ''), string_split(t, '')), lambda x: x[1] <> x[2]))::INTEGER"
+    return (
+        f"SELECT DISTINCT item_id, {k}::INTEGER AS k, doc_id AS seq_id, (p - o)::BIGINT AS start_pos, {differ} AS mismatches FROM "
+        f"(SELECT item_id, t, m, o, part, doc_id, text, unnest(range(1, length(text) - length(part) + 2)) AS p FROM ({parts}) JOIN documents ON contains(text, part)) "
+        f"WHERE substr(text, p, length(part)) = part AND p - o >= 1 AND p - o + m - 1 <= length(text) AND {differ} <= {k}"
+    )
 
 
+add("search_docs_benchmark", lambda s, sf: workloads.text_search(s, sf, (0,)).select("item_id", "seq_id", "start_pos"), f"WITH {ITEMS_SQL} SELECT item_id, seq_id, start_pos FROM ({_items_sql(0)})")
+add("workload_text_search", workloads.text_search, f"WITH {ITEMS_SQL} " + " UNION ALL ".join(f"({_items_sql(k)})" for k in (0, 1, 2)))
 add(
-    "search_docs_benchmark", _doc_heads,
-    HEADS_SQL + " SELECT item_id, doc_id AS seq_id, p::BIGINT AS start_pos FROM (SELECT item_id, head, doc_id, text, unnest(range(1, length(text) - 14)) AS p FROM b JOIN documents ON contains(text, head)) WHERE substr(text, p, 16) = head",
+    "search_docs_points", lambda s, sf: search.search(workloads.sequence_index(s, sf, "documents", views.doc_points, 1, 32), point_pattern("é the"), method="filter_refine").groupBy("seq_id").agg(F.count(F.lit(1)).alias("matches")),
+    "SELECT doc_id AS seq_id, count(*)::BIGINT AS matches FROM (SELECT doc_id, text, unnest(range(1, length(text) - 3)) AS p FROM documents WHERE contains(text, 'é the')) WHERE substr(text, p, 5) = 'é the' GROUP BY doc_id",
 )
 add("like_docs", lambda s, sf: baselines.like_scan(views.table(s, sf, "documents"), "doc_id", "text", "the in"), "SELECT doc_id, position('the in' IN text)::BIGINT AS first_pos FROM documents WHERE contains(text, 'the in')")
 add("regex_docs", lambda s, sf: baselines.regex_scan(views.table(s, sf, "documents"), "doc_id", "text", "th[aeiou]n"), "SELECT doc_id, len(regexp_extract_all(text, 'th[aeiou]n'))::BIGINT AS hits FROM documents WHERE regexp_matches(text, 'th[aeiou]n')")
 
 
 def _vectors(s, sf):
-    ix = workloads.sequence_index(s, sf, "vec_floats", views.vec_floats, 1, 64)
+    ix = workloads.sequence_index(s, sf, "embeddings", views.vec_floats, 1, 64)
     values = list(ix.chunks.where("seq_id = 7").select(F.slice("payload", 11, 4)).first()[0])
     return search.search(ix, literal(values), method="filter_refine")
 
@@ -443,19 +462,82 @@ for _name, _args in {
     add(_name, _grid(*_args), _grid_sql(*_args))
 
 
+# ---- workloads: survivors and matches of 100 queries a case; bench.py times them
+
+
+def windows_sql(view: str, m: int, bits: int = 1, kept: list[int] | None = None, cut: str | None = None) -> str:
+    """w: code string and value string of each window (of its ``kept`` places); q: those of the queries."""
+    places = range(m) if kept is None else kept
+    # Few kinds are spelt in ASCII, for which hamming() counts; many beside the surrogates.
+    base = 33 if view == "qty" and bits == 1 else 256
+    code = f"chr(({base} + {code_sql('d') if cut is None else cut})::INTEGER)"
+    value = f"chr(({base} + nth + CASE WHEN nth > 50000 THEN 10000 ELSE 0 END)::INTEGER)"
+    lead = lambda c: " || ".join(f"lead({c}, {j}) OVER o" if j else c for j in places)
+    return (
+        f"coded AS (SELECT d, {value} AS v, {code} AS c FROM (SELECT d, row_number() OVER (ORDER BY d) AS nth FROM (SELECT DISTINCT d FROM seq))), "
+        f"n AS (SELECT count(*) AS n FROM seq), placed AS (SELECT pos, c, v FROM seq JOIN coded USING (d)), "
+        f"w AS (SELECT l.* FROM (SELECT pos, {lead('c')} AS cs, {lead('v')} AS vs FROM placed WINDOW o AS (ORDER BY pos)) l, n WHERE pos + {m - 1} <= n), "
+        f"q AS (SELECT i, cs, vs FROM range({workloads.QUERIES}) r(i), n, w WHERE pos = (37 * i + 11) % (n - {m} + 1) + 1)"
+    )
+
+
+def counted_sql(param: float, windows: str, k: int = 0, times: int = 1, first: str = "") -> str:
+    near = "w.cs = q.cs" if not k else f"hamming(w.cs, q.cs) <= {k}"
+    same = "w.vs = q.vs" if not k else f"hamming(w.vs, q.vs) <= {k}"
+    return f"(WITH {first}{windows} SELECT {float(param)}::DOUBLE AS param, i::INTEGER AS query_id, (count(*) * {times})::BIGINT AS survivors, (sum(({same})::INTEGER) * {times})::BIGINT AS matches FROM w JOIN q ON {near} GROUP BY i)"
+
+
+def _one_cut(view: str, bits: int = 1) -> str:
+    return f"{seq_sql(view)}, {cuts_sql(bits)}, "
+
+
+_skewed = "(d > (SELECT min(d) FROM (SELECT d, sum(count(*)) OVER (ORDER BY d) AS upto FROM seq GROUP BY d) WHERE upto * 100 >= {0} * (SELECT count(*) FROM seq)))::INTEGER"
+_workload_sql = {
+    "code_width": [counted_sql(b, windows_sql("part", 16, b), first=_one_cut("part", b)) for b in (1, 2, 4, 8)],
+    "query_length": [counted_sql(m, windows_sql("qty", m), first=_one_cut("qty")) for m in (1, 2, 4, 8, 16, 32, 64, 101, 128)],
+    "data_size": [counted_sql(1, windows_sql("qty", 16), first=_one_cut("qty"))],
+    "code_skew": [counted_sql(x, windows_sql("qty", 16, cut=_skewed.format(x)), first=f"{seq_sql('qty')}, ") for x in (5, 10, 20, 50, 80, 90, 95)],
+    "wild_positions": [counted_sql(n, windows_sql("qty", 16, kept=[j for j in range(16) if j not in workloads.WILD_ORDER[:n]]), first=_one_cut("qty")) for n in (0, 4, 8, 10, 11, 13, 15)],
+    "replacements": [counted_sql(k, windows_sql("qty", 16), k, first=_one_cut("qty")) for k in (0, 1, 2, 4, 6, 8, 10, 12, 14, 16)],
+    "replacements_m32": [counted_sql(k, windows_sql("qty", 32), k, first=_one_cut("qty")) for k in (12, 16, 20, 24, 30)],
+    "element_width": [counted_sql(bits, windows_sql(v, 16), first=_one_cut(v)) for v, bits in (("qty", 8), ("part", 16), ("price_i32", 32), ("price_f64", 64))],
+}
+for _name, _cases in workloads.WORKLOADS.items():
+    # The larger databases of data_size hold each sequence several times; their queries are cut at other places and are tested in tests/.
+    _wanted = (lambda s, sf: workloads.data_size(s, sf, (1,))) if _name == "data_size" else _cases
+    add(f"workload_{_name}", lambda s, sf, f=_wanted: workloads.counted(f(s, sf)), " UNION ALL ".join(_workload_sql[_name]))
+
+
+def _gaps_sql(g: int) -> str:
+    """Survivors of the segments and tuples of their matches, by joins from segment to segment."""
+    size = 16 // (g + 1)
+    whole = f"{_one_cut('qty')}{windows_sql('qty', 16)}"
+    short = windows_sql("qty", size).split(", w AS (")[1].split("), q AS (")[0]
+    parts = ", ".join(f"m{t} AS (SELECT i, s.pos AS a, s.pos + {size - 1} AS z FROM q JOIN s ON s.vs = substr(q.vs, {t * size + 1}, {size}))" for t in range(g + 1))
+    survivors = " UNION ALL ".join(f"SELECT i FROM q JOIN s ON s.cs = substr(q.cs, {t * size + 1}, {size})" for t in range(g + 1))
+    joined = "m0 " + " ".join(f"JOIN m{t} ON m{t}.i = m{t - 1}.i AND m{t}.a > m{t - 1}.z" for t in range(1, g + 1))
+    return (
+        f"(WITH {whole}, s AS ({short}), {parts}, found AS (SELECT i, count(*) AS survivors FROM ({survivors}) GROUP BY i), tuples AS (SELECT m0.i, count(*) AS matches FROM {joined} GROUP BY m0.i) "
+        f"SELECT {float(g)}::DOUBLE AS param, i::INTEGER AS query_id, survivors::BIGINT AS survivors, coalesce(matches, 0)::BIGINT AS matches FROM found LEFT JOIN tuples USING (i))"
+    )
+
+
+add("workload_gap_count", workloads.gaps_counted, " UNION ALL ".join(_gaps_sql(g) for g in workloads.GAPS))
+
+
 def _model_fit(s, sf):
-    """Survivors of 10 queries beside what the model expects, by length."""
+    """Mean survivors of 100 queries beside what the model expects, by length."""
     ix = workloads.line_index(s, sf, "qty")
-    rows = []
-    for m in (4, 8, 12, 16):
-        queries = workloads.cut_queries(ix, m, 10)
-        for q, values in enumerate(queries):
-            n = search.candidates(ix, literal(values).only).count()
-            rows.append((m, q, n, float(cost.expected_survivors(m, 1, ix.elements - m + 1))))
-    return s.createDataFrame(rows, "m int, query_id int, survivors long, model double")
+    told = workloads.counted([(m, ix, m, workloads.exact) for m in (4, 8, 12, 16)]).groupBy("param").agg(F.round(F.sum("survivors") / workloads.QUERIES, 6).alias("survivors"))
+    expected = F.lit(float(ix.elements + 1)) - F.col("param")
+    return told.select(F.col("param").cast("int").alias("m"), "survivors", F.round(expected / F.pow(F.lit(2.0), "param"), 6).alias("model"))
 
 
-add("model_survivors", _model_fit)
+add(
+    "model_survivors", _model_fit,
+    "SELECT param::INTEGER AS m, round(sum(survivors) / 100.0::DOUBLE, 6) AS survivors, round(((SELECT count(*) FROM lineitem) + 1 - param) / pow(2.0::DOUBLE, param), 6) AS model FROM ("
+    + " UNION ALL ".join(counted_sql(m, windows_sql("qty", m), first=_one_cut("qty")) for m in (4, 8, 12, 16)) + ") GROUP BY param",
+)
 
 # ---- joins and aggregates of hits with other tables
 
@@ -464,7 +546,7 @@ DOC_HITS_SQL = "hits AS (SELECT doc_id, len(regexp_extract_all(text, 'the in')):
 
 def doc_hits(s, sf) -> DataFrame:
     """Hits of a six-letter literal, which cannot overlap itself, per document."""
-    ix = workloads.sequence_index(s, sf, "doc_chars", views.doc_chars)
+    ix = workloads.sequence_index(s, sf, "documents", views.doc_chars)
     found = search.search(ix, text_pattern("the in"), method="filter_refine")
     return found.groupBy(F.col("seq_id").alias("doc_id")).agg(F.count(F.lit(1)).alias("hits"))
 
@@ -501,12 +583,17 @@ add(
 
 def _best(s, sf):
     """The ten windows of documents with fewest differing letters from a pattern, ties by place."""
-    ix = workloads.sequence_index(s, sf, "doc_chars", views.doc_chars)
+    ix = workloads.sequence_index(s, sf, "documents", views.doc_chars)
     found = search.search(ix, text_pattern("the inhea thatst", 6), method="filter_refine")
     return found.orderBy("mismatches", "seq_id", "start_pos").limit(10).select("seq_id", "start_pos", "mismatches")
 
 
-add("best_windows", _best)
+add(
+    "best_windows", _best,
+    "SELECT doc_id AS seq_id, p::BIGINT AS start_pos, e::INTEGER AS mismatches FROM (SELECT doc_id, p, " + " + ".join(f"(x[{j}] <> '{c}')::INTEGER" for j, c in enumerate("the inhea thatst", 1))
+    + " AS e FROM (SELECT doc_id, p, substr(text, p, 16) AS x FROM (SELECT doc_id, text, unnest(range(1, length(text) - 14)) AS p FROM documents WHERE length(text) >= 16))) "
+    "WHERE e <= 6 ORDER BY e, doc_id, p LIMIT 10",
+)
 
 
 def _pivot(s, sf):
@@ -523,16 +610,16 @@ def _agreement(s, sf):
     """Survivors of the word and the state kernel: in both, in one only."""
     ix = workloads.line_index(s, sf, "qty")
     pattern = literal(reference(ix, 8), 1)
-    words, state = (baselines.filter_only(ix, pattern, kernel) for kernel in ("popcount", "bytes"))
+    words, state = (baselines.filter_only(ix, pattern, kernel) for kernel in ("sliced", "bytes"))
     return words.intersect(state).agg(F.count(F.lit(1)).alias("both")).crossJoin(words.exceptAll(state).union(state.exceptAll(words)).agg(F.count(F.lit(1)).alias("one_only")))
 
 
 add("kernels_agree", _agreement, f"SELECT count(*)::BIGINT AS both, 0::BIGINT AS one_only FROM ({filter_sql('qty', 8, 1, 1)})")
 
 
-def _text_gap(view: str, notation: str) -> Query:
+def _text_gap(table: str, view: Callable, notation: str) -> Query:
     def run(s, sf):
-        ix = workloads.sequence_index(s, sf, view, getattr(views, view))
+        ix = workloads.sequence_index(s, sf, table, view)
         return search.search(ix, motif(notation), "count", method="filter_refine").withColumn("tuples", F.col("tuples").cast("long"))
 
     return run
@@ -546,18 +633,18 @@ def _text_gap_sql(table: str, key: str, text: str, first: str, second: str) -> s
     )
 
 
-add("gap_pages", _text_gap("page_chars", "<b>*</article>"), _text_gap_sql("pages", "page_id", "html", "<b>", "</article>"))
+add("gap_pages", _text_gap("pages", views.page_chars, "<b>*</article>"), _text_gap_sql("pages", "page_id", "html", "<b>", "</article>"))
 add(
-    "search_nuc_docs", lambda s, sf: search.search(workloads.sequence_index(s, sf, "nuc_docs", views.nuc_docs), text_pattern("ACGATC"), method="filter_refine").groupBy("seq_id").agg(F.count(F.lit(1)).alias("matches")),
+    "search_nuc_docs", lambda s, sf: search.search(workloads.sequence_index(s, sf, "documents", views.nuc_docs), text_pattern("ACGATC"), method="filter_refine").groupBy("seq_id").agg(F.count(F.lit(1)).alias("matches")),
     "WITH n AS (SELECT doc_id, array_to_string(list_transform(string_split(text, ''), lambda c: substr('ACGT', (unicode(c) % 4 + 1)::INTEGER, 1)), '') AS t FROM documents WHERE length(text) > 0) "
     "SELECT doc_id AS seq_id, count(*)::BIGINT AS matches FROM (SELECT doc_id, t, unnest(range(1, length(t) - 4)) AS p FROM n WHERE contains(t, 'ACGATC')) WHERE substr(t, p, 6) = 'ACGATC' GROUP BY doc_id",
 )
-add("search_conversations", lambda s, sf: search.search(workloads.sequence_index(s, sf, "conv_chars", views.conv_chars), text_pattern("the in", 1), method="filter_refine").groupBy("mismatches").agg(F.count(F.lit(1)).alias("matches")),
+add("search_conversations", lambda s, sf: search.search(workloads.sequence_index(s, sf, "conversations", views.conv_chars), text_pattern("the in", 1), method="filter_refine").groupBy("mismatches").agg(F.count(F.lit(1)).alias("matches")),
     "WITH c AS (SELECT conv_id, string_agg(text, chr(10) ORDER BY turn, text) AS t FROM conversations WHERE conv_id IS NOT NULL AND text IS NOT NULL GROUP BY conv_id), w AS (SELECT substr(t, p, 6) AS x FROM (SELECT t, unnest(range(1, length(t) - 4)) AS p FROM c)), "
     "e AS (SELECT (x[1] <> 't')::INTEGER + (x[2] <> 'h')::INTEGER + (x[3] <> 'e')::INTEGER + (x[4] <> ' ')::INTEGER + (x[5] <> 'i')::INTEGER + (x[6] <> 'n')::INTEGER AS mismatches FROM w) SELECT mismatches, count(*)::BIGINT AS matches FROM e WHERE mismatches <= 1 GROUP BY mismatches",
 )
 add(
-    "search_event_numbers", lambda s, sf: search.search(workloads.sequence_index(s, sf, "event_numbers", views.event_numbers, 1, 32), Pattern(((frozenset(range(0, 30)), None, frozenset(range(70, 100))),)), method="filter_refine"),
+    "search_event_numbers", lambda s, sf: search.search(workloads.sequence_index(s, sf, "events", views.event_numbers, 1, 32), Pattern(((frozenset(range(0, 30)), None, frozenset(range(70, 100))),)), method="filter_refine"),
     "WITH e AS (SELECT user_id, row_number() OVER (PARTITION BY user_id ORDER BY ts, event_id) AS pos, (props->>'$.k')::INTEGER AS v FROM events WHERE user_id IS NOT NULL AND (props->>'$.k') IS NOT NULL) "
     "SELECT a.user_id AS seq_id, a.pos::BIGINT AS start_pos, c.pos::BIGINT AS end_pos, 0::INTEGER AS mismatches FROM e a JOIN e c ON a.user_id = c.user_id AND c.pos = a.pos + 2 WHERE a.v BETWEEN 0 AND 29 AND c.v BETWEEN 70 AND 99",
 )
@@ -628,10 +715,5 @@ add(
     "SELECT strftime(time_bucket(INTERVAL 7 DAY, ts, TIMESTAMP '1970-01-01'), '%Y-%m-%d') AS day, round(avg((ascii(event_type) <= 101)::INTEGER), 9) AS share, NOT (avg((ascii(event_type) <= 101)::INTEGER) BETWEEN 0.2 AND 0.8) AS rebuild FROM events WHERE user_id IS NOT NULL GROUP BY time_bucket(INTERVAL 7 DAY, ts, TIMESTAMP '1970-01-01')",
 )
 
-# ---- workloads: small numbers of queries here, more in bench.py
-
-for _name, _workload in workloads.WORKLOADS.items():
-    add(f"workload_{_name}", lambda s, sf, w=_workload: w(s, sf, 1).drop("seconds"))
-add("workload_replacements_m32", lambda s, sf: workloads.replacements(s, sf, 1, 32, (12, 16, 20, 24, 30)).drop("seconds"))
-add("workload_motif_sites", workloads.motif_sites)
-add("workload_text_search", workloads.text_search)
+_residues = " UNION ALL ".join(f"SELECT 'residues' AS data, {k}::INTEGER AS k, (SELECT count(*) FROM ({_motif_sql(k)}))::BIGINT AS matches" for k in (0, 1, 2))
+add("workload_motif_sites", workloads.motif_sites, f"SELECT 'site' AS data, k::INTEGER AS k, (k = 2)::BIGINT AS matches FROM range(3) r(k) UNION ALL {_residues}")

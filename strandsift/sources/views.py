@@ -3,6 +3,8 @@
 Order lives in explicit positions (1-based), never in row order.
 """
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -11,6 +13,8 @@ from strandsift.functions.durable import durable
 #: Keys that order lineitem, and the letters of the sequence stand-ins.
 LINE_ORDER = ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice"]
 NUCLEOTIDES, RESIDUES = "ACGT", "ACDEFGHIKLMNPQRSTVWY"
+#: The element that stands for characters beyond Latin-1 (the control sign for "substitute").
+BEYOND = 26
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -48,7 +52,7 @@ LINE_VIEWS = {
     "qty": (lambda: F.col("l_quantity").cast("int"), 8),
     "nuc": (lambda: letter(F.col("l_partkey"), NUCLEOTIDES), 8),
     "prot": (lambda: letter(F.col("l_partkey"), RESIDUES), 8),
-    "part": (lambda: F.col("l_partkey").cast("int"), 16),
+    "part": (lambda: F.pmod(F.col("l_partkey"), F.lit(1 << 16)).cast("int"), 16),
     "price_i32": (lambda: F.round(F.col("l_extendedprice") * 100).cast("int"), 32),
     "price_f64": (lambda: F.col("l_extendedprice") + F.lit(0.0), 64),
 }
@@ -59,12 +63,39 @@ def line_view(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def text_sequences(rows: DataFrame, seq_id: str, text: str) -> DataFrame:
-    """seq_id, seq_len, payload (Latin-1 bytes) per row; null ids or texts are no sequences."""
+    """seq_id, seq_len, payload (Latin-1 bytes) per row; null ids or texts are no sequences.
+
+    A character beyond Latin-1 is one element, BEYOND, so places are those of code points; ``text_points`` tells them apart.
+    """
     kept = rows.where(F.col(seq_id).isNotNull() & F.col(text).isNotNull())
-    payload = F.encode(F.col(text), "ISO-8859-1")
+    payload = latin(F.col(text))
     return kept.select(F.col(seq_id).cast("long").alias("seq_id"), F.length(payload).cast("long").alias("seq_len"), payload.alias("payload"))
 
 
+def latin(text: Column) -> Column:
+    """Latin-1 bytes of a text; texts without other characters are not searched for any."""
+    other = r"[^\x{0}-\x{FF}]"
+    return F.encode(F.when(text.rlike(other), F.regexp_replace(text, other, chr(BEYOND))).otherwise(text), "ISO-8859-1")
+
+
+def text_points(rows: DataFrame, seq_id: str, text: str) -> DataFrame:
+    """seq_id, seq_len, payload ARRAY<INT> of code points: 32-bit elements, for texts of any script."""
+
+    def each(batches):
+        for b in batches:
+            told = [np.frombuffer((t.as_py() or "").encode("utf-32-le", "surrogatepass"), np.int32) for t in b["text"]]
+            edges = np.concatenate(([0], np.cumsum([len(t) for t in told]))).astype(np.int32)
+            payload = pa.ListArray.from_arrays(pa.array(edges), pa.array(np.concatenate([np.zeros(0, np.int32), *told])))
+            yield pa.RecordBatch.from_arrays([b["seq_id"], pa.array(np.diff(edges).astype(np.int64)), payload], ["seq_id", "seq_len", "payload"])
+
+    kept = rows.where(F.col(seq_id).isNotNull() & F.col(text).isNotNull())
+    return kept.select(F.col(seq_id).cast("long").alias("seq_id"), F.col(text).alias("text")).mapInArrow(each, "seq_id long, seq_len long, payload array<int>")
+
+
+def doc_points(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return text_points(table(spark, sf_dir, "documents"), "doc_id", "text")
+
+
 def doc_chars(spark: SparkSession, sf_dir: str) -> DataFrame:
     return text_sequences(table(spark, sf_dir, "documents"), "doc_id", "text")
 
@@ -109,7 +140,7 @@ def header_lines(spark: SparkSession, path: str) -> DataFrame:
     records = files.select(F.explode(F.split("value", r"(?m)^>")).alias("record")).where(F.length(F.trim("record")) > 0)
     name = F.trim(F.substring_index(F.col("record"), "\n", 1))
     body = F.regexp_replace(F.regexp_replace(F.col("record"), r"^[^\n]*\n?", ""), r"\s+", "")
-    payload = F.encode(body, "ISO-8859-1")
+    payload = latin(body)
     return records.select(name.alias("name"), F.length(payload).cast("long").alias("seq_len"), payload.alias("payload"))
 
 

@@ -34,9 +34,20 @@ def test_other_parameters():
 
 
 def test_advice():
-    meta = Meta(8, 1, (25,), 65536, 256)
-    assert advisor.choose(literal(range(16)).only, 0, meta, 1e6).method == "filter_refine"
-    assert advisor.choose(literal(range(16)).only, 0, meta, 1e14).refine == "fused"
-    assert advisor.choose(literal(range(40)).only, 0, meta, 1e14).refine == "broadcast"
-    assert advisor.choose(literal(range(16)).only, 2, meta, 1e6).kernel == "popcount"
-    assert advisor.choose(literal([1]).only, 0, Meta(8, 8, tuple(range(255)), 64, 0), 1e6).method == "direct"
+    meta, c = Meta(8, 1, (25,), 65536, 256), cost.DEFAULT
+    choose = lambda m, k=0, n=1e6, meta=meta, **more: advisor.choose(literal(range(m)).only, k, meta, n, costs=c, **more)
+    assert choose(16).method == "filter_refine" and choose(16).refine == "touched"
+    assert choose(16, n=1e14).refine == "fused" and choose(30, n=1e14).refine == "join" and choose(40, n=1e14).refine == "touched"
+    assert advisor.choose(literal([1]).only, 0, Meta(8, 8, tuple(range(255)), 64, 0), 1e6, costs=c).method == "direct"
+
+
+def test_advice_follows_the_shares_of_codes_and_the_costs_of_the_engine():
+    meta, query = Meta(8, 1, (25,), 65536, 256), literal([1] * 16).only
+    even, skewed = (advisor.choose(query, 0, meta, 1e9, shares, costs=cost.DEFAULT) for shares in ((0.5, 0.5), (0.95, 0.05)))
+    assert even.survivors == pytest.approx(1e9 / 2**16) and skewed.survivors == pytest.approx(0.95**16 * 1e9)
+    assert even.refine == "touched" and skewed.refine == "fused"
+    slow_start = cost.Costs(job=1e9)
+    assert advisor.choose(query, 0, meta, 1e6, costs=slow_start).method == "direct" and advisor.choose(query, 0, meta, 1e9, costs=slow_start).method == "filter_refine"
+    dear = cost.Costs(fetch=1.0, loop=0.01, state=0.0, index=50.0)
+    assert not cost.worth_it(16, c=dear) and cost.break_even_m(c=dear) is None and cost.worth_it(16)
+    assert cost.break_even_k(16) == 16 and cost.advise_code_bits(2, 8, c=cost.Costs(string=5000.0)) > 1

@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from strandsift.functions import encode
 from strandsift.functions.patterns import Gap, Pattern, literal, motif, text
-from strandsift.operators import baselines, gaps, index, search, state_filter, word_filter
+from strandsift.operators import baselines, gaps, index, refine, search, sliced, state_filter, word_filter
 from strandsift.plans import chunks
 
 MOTIF = "[GSAH].[LIVMF]{3}DE[ALIV]H[NECR]"
@@ -58,7 +58,10 @@ def test_every_kernel_and_searcher_agrees(spark, seed, bits, m, k, wilds):
     want = plain(sequences, positions, k)
     assert rows(baselines.brute_force(ix.chunks, positions, k)) == want
     assert rows(state_filter.direct_scan(ix.chunks, positions, k)) == want
-    kernels = ["popcount", "bytes", "elements"] + ["words"] * (k == 0)
+    assert rows(state_filter.direct_scan_early(ix.chunks, positions, k)) == want
+    assert rows(search.search(ix, pattern, method="join")) == want
+    assert [r["matches"] for r in search.count_batch(ix, [pattern]).collect()] == [len(want)]
+    kernels = ["sliced", "bytes", "elements"] + ["words"] * (k == 0)
     assert all(rows(search.search(ix, pattern, kernel=x, method="filter_refine")) == want for x in kernels)
     assert rows(search.search_fused(ix, pattern)) == want
     assert sorted(r[1:] for r in rows(search.search_batch(ix, [pattern]))) == want
@@ -230,7 +233,74 @@ def test_filter_stays_one_stage_without_exchange(spark, tmp_path):
     ix = built(spark, [bytes(range(200))] * 3)
     ix.codes.write.parquet(str(tmp_path / "codes"))
     stored = spark.read.parquet(str(tmp_path / "codes"))
-    for df in (word_filter.filter_exact(stored, ix.meta, literal(range(20)).only), word_filter.filter_mismatch(stored, ix.meta, literal(range(20)).only, 2)):
+    for df in (word_filter.filter_exact(stored, ix.meta, literal(range(20)).only), sliced.filter_sliced(stored, ix.meta, literal(range(20)).only, 2)):
         plan = df._jdf.queryExecution().executedPlan().toString()
         assert "Exchange" not in plan and "Python" not in plan and "payload" not in plan
         assert df.where(F.lit(True)).count() >= 0
+
+
+def scanned(df):
+    """Rows that the scans of a run plan gave out."""
+    df.collect()
+    plan, out = df._jdf.queryExecution().executedPlan(), 0
+    todo = [plan]
+    while todo:
+        node = todo.pop()
+        if node.nodeName().startswith("AdaptiveSparkPlan"):
+            todo.append(node.executedPlan())
+            continue
+        if hasattr(node, "plan") and "QueryStage" in node.getClass().getSimpleName():
+            todo.append(node.plan())
+        if node.nodeName().startswith("Scan parquet"):
+            out += node.metrics().apply("numOutputRows").value()
+        todo += [node.children().apply(i) for i in range(node.children().size())]
+    return out
+
+
+def test_refinement_reads_only_touched_chunks(spark, tmp_path):
+    rng = random.Random(11)
+    sequences = [bytes(rng.randrange(256) for _ in range(6400)) for _ in range(40)]
+    ix = built(spark, sequences, chunk_len=640)
+    index.write_index(ix.codes, ix.chunks, ix.meta.row(spark, "i", "s"), str(tmp_path / "ix"), 1 << 12)
+    codes, data, meta = index.read_index(spark, str(tmp_path / "ix"))
+    stored = search.Index(codes, data, meta, ix.elements, index.code_shares(codes, meta))
+    assert stored.shares == pytest.approx((0.5, 0.5), abs=0.02)
+    query = literal(sequences[7][1000:1064])
+    found = search.search(stored, query, method="filter_refine")
+    assert rows(found) == plain(sequences, query.only)
+    assert scanned(found) <= 40 and scanned(data.select("payload")) == 400
+    everywhere = literal(sequences[7][1000:1003])
+    assert rows(search.search(stored, everywhere, method="filter_refine")) == plain(sequences, everywhere.only)
+
+
+def test_many_survivors_are_joined_without_a_hint(spark, monkeypatch):
+    rng = random.Random(12)
+    sequences = random_sequences(rng, b"ACGT", 20)
+    monkeypatch.setattr(refine, "LOCAL_ROWS", 10)
+    ix, query = built(spark, sequences), text("GAT", 1)
+    found = search.search(ix, query, method="filter_refine")
+    assert rows(found) == plain(sequences, query.only, 1)
+    assert "hint" not in found._jdf.queryExecution().analyzed().toString().lower()
+
+
+def test_nearest_is_a_chain_of_all_segments(spark):
+    data = b"ABxCDxEFxxABxxEFxCDxxEFxAB"
+    ix = built(spark, [data])
+    out = search.search(ix, motif("AB*CD*EF"), "nearest", method="filter_refine").collect()
+    assert sorted((r["start_pos"], r["next_start"], r["next2_start"]) for r in out) == [(1, 4, 7), (11, 18, 22)]
+    assert search.search(ix, motif("AB*EF*AB*CD"), "nearest", method="filter_refine").select("next3_start").collect() == [(18,)]
+    assert search.search(ix, motif("CD*(0,0)EF"), "nearest", method="filter_refine").count() == 0
+    with pytest.raises(ValueError):
+        search.search(ix, motif("AB*CD", 1), "nearest", method="filter_refine")
+
+
+def test_late_starts_in_a_batch_of_many_lengths(spark):
+    rng = random.Random(13)
+    sequences = random_sequences(rng, bytes(range(97, 101)), 40)
+    ix = built(spark, sequences)
+    patterns = [literal(bytes(rng.choice(b"abcd") for _ in range(m)), k) for m, k in ((1, 0), (3, 1), (8, 2), (70, 40), (129, 96))]
+    got = rows(search.search_batch(ix, patterns))
+    assert got == sorted((i, *r) for i, p in enumerate(patterns) for r in plain(sequences, p.only, p.k))
+    counts = {r["query_id"]: (r["survivors"], r["matches"]) for r in search.count_batch(ix, patterns).collect()}
+    for i, p in enumerate(patterns):
+        assert counts[i] == (search.candidates(ix, p.only, p.k).count(), sum(r[0] == i for r in got))

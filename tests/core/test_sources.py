@@ -36,3 +36,32 @@ def test_recall_and_precision(spark):
     schema = "seq_id long, start_pos long, end_pos long"
     row = metrics.recall_precision(spark.createDataFrame([(1, 1, 2), (1, 2, 3)], schema), spark.createDataFrame([(1, 1, 2)], schema)).first()
     assert (row["recall"], row["precision"]) == (1.0, 0.5)
+
+
+def test_texts_beyond_latin_1(spark):
+    from strandsift.functions.patterns import points, text
+    from strandsift.operators import search
+    from strandsift.plans import chunks
+    from strandsift.sources import views
+
+    told = ["aé中文b", "😀 the Ω the", "", None, "plain"]
+    frame = spark.createDataFrame([(i, t) for i, t in enumerate(told)], "doc_id long, text string")
+    latin = {r["seq_id"]: bytes(r["payload"]) for r in views.text_sequences(frame, "doc_id", "text").collect()}
+    assert latin == {0: b"a\xe9\x1a\x1ab", 1: b"\x1a the \x1a the", 2: b"", 4: b"plain"}
+    ix = search.build(chunks.chunk_sequences(views.text_sequences(frame, "doc_id", "text")), 8)
+    assert [(r["seq_id"], r["start_pos"]) for r in search.search(ix, text("Ω the"), method="filter_refine").orderBy("start_pos").collect()] == [(1, 1), (1, 7)]
+    exact = search.build(chunks.chunk_sequences(views.text_points(frame, "doc_id", "text")), 32)
+    assert [(r["seq_id"], r["start_pos"]) for r in search.search(exact, points("Ω the"), method="filter_refine").collect()] == [(1, 7)]
+
+
+def test_scopes_delete_what_they_wrote(spark):
+    import os
+
+    from strandsift.functions.durable import durable, scope
+
+    path = lambda df: df.inputFiles()[0].removeprefix("file://")
+    with scope():
+        with scope(keep=1):
+            first, last = path(durable(spark.range(3))), path(durable(spark.range(4)))
+        assert not os.path.exists(first) and os.path.exists(last)
+    assert not os.path.exists(last)
