@@ -2,13 +2,17 @@
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Iterator, Sequence
 
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from strandsift.functions.patterns import Position
 from strandsift.operators import sliced
+from strandsift.operators.index import chunk_values
 
 KEY = ["part_id", "seq_id", "chunk_no"]
 #: Candidates that may come to the driver, in rows, and values that a pushed filter lists.
@@ -82,21 +86,40 @@ def refine(candidates: DataFrame, chunks: DataFrame, positions: Sequence[Positio
     return matched(chunks.select(*KEY, "start_pos", "payload").join(candidates.select(*KEY, "start"), KEY), binary, positions)
 
 
-def bounded(candidates: DataFrame, most: int = LOCAL_ROWS) -> DataFrame | None:
-    """The candidates as a local table if there are at most ``most``, else None. One run of the filter, a few MB on the driver."""
+def bounded(candidates: DataFrame, most: int | None = None) -> pa.Table | None:
+    """The candidates if there are at most ``most`` (LOCAL_ROWS if not given), else None. One run of the filter, a few MB on the driver."""
+    most = LOCAL_ROWS if most is None else most
     found = candidates.limit(most + 1).toArrow()
-    return None if found.num_rows > most else candidates.sparkSession.createDataFrame(found, candidates.schema)
+    return None if found.num_rows > most else found
 
 
-def touched(chunks: DataFrame, candidates: DataFrame) -> DataFrame:
-    """The chunks that hold one of the ``candidates``, a local table: parts, sequences and chunk numbers go down to the scan,
+def touched(chunks: DataFrame, candidates: pa.Table) -> DataFrame:
+    """The chunks that hold one of the ``candidates``: parts, sequences and chunk numbers go down to the scan,
     which passes over files and row groups without them."""
-    seen = candidates.select(*KEY).distinct().toArrow()
-    out = chunks
+    out = chunks if candidates.num_rows else chunks.limit(0)
     for name in KEY:
-        values = sorted(set(seen[name].to_pylist()))
-        if len(values) <= MOST_VALUES:
+        values = pc.unique(candidates[name]).sort().to_pylist()
+        if 0 < len(values) <= MOST_VALUES:
             out = out.where(F.col(name).isin(values))
         elif values:
             out = out.where(F.col(name).between(values[0], values[-1]))
-    return out if seen.num_rows else chunks.limit(0)
+    return out
+
+
+def refine_few(candidates: pa.Table, chunks: DataFrame, queries: Sequence[sliced.Query]) -> DataFrame:
+    """``sliced.MATCHES`` among few candidates (keys, start, query_id): they travel with the task, and only the chunks they touch are read."""
+    told: dict[tuple, dict[int, list[int]]] = {}
+    for seq, chunk, start, query in zip(*(candidates[c].to_pylist() for c in ("seq_id", "chunk_no", "start", "query_id"))):
+        told.setdefault((seq, chunk), {}).setdefault(query, []).append(start)
+    asked = {q: (p, k) for q, p, k in queries}
+
+    def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for i, (seq, chunk, first) in enumerate(zip(*(b[c].to_pylist() for c in ("seq_id", "chunk_no", "start_pos")))):
+                for query, starts in told.get((seq, chunk), {}).items():
+                    (positions, k), at = asked[query], np.array(starts, np.int64)
+                    left, wrong = sliced.verified(chunk_values(b, i), at - first, positions, k)
+                    if len(left):
+                        yield sliced.match_rows(b, query, len(positions), np.full(len(left), i), at[left], wrong)
+
+    return touched(chunks, candidates).select("seq_id", "chunk_no", "start_pos", "payload").mapInArrow(each, sliced.MATCHES)

@@ -72,12 +72,12 @@ def search_segment(ix: Index, positions: Sequence[Position], k: int = 0, kernel:
         return state_filter.direct_scan(ix.chunks, positions, k)
     if method == "fused":
         return search_fused(ix, Pattern((tuple(positions),), k=k))
-    found, data = candidates(ix, positions, k, kernel).select("part_id", "seq_id", "chunk_no", "start"), ix.chunks
+    found = candidates(ix, positions, k, kernel).select("part_id", "seq_id", "chunk_no", "start")
     if method == "filter_refine" and plan.refine == "touched":
-        few = refine.bounded(found)
+        few = refine.bounded(found.withColumn("query_id", F.lit(0)))
         if few is not None:
-            found, data = few, refine.touched(data, few)
-    return refine.refine(found, data, positions, k)
+            return refine.refine_few(few, ix.chunks, [(0, positions, k)]).drop("query_id")
+    return refine.refine(found, ix.chunks, positions, k)
 
 
 def search(ix: Index, pattern: Pattern, mode: str = "count", kernel: str | None = None, method: str | None = None) -> DataFrame:
@@ -95,12 +95,18 @@ def search_fused(ix: Index, pattern: Pattern) -> DataFrame:
 
 def search_batch(ix: Index, patterns: Sequence[Pattern], most_queries: int = 10_000) -> DataFrame:
     """query_id (place in ``patterns``), seq_id, start_pos, end_pos, mismatches of gapless patterns: one scan of the codes for each
-    ``most_queries`` patterns, and one join with the chunks that hold what passes."""
+    ``most_queries`` patterns, and one look at the chunks that hold what passes (a join, where that is much)."""
     listed = [(i, p.only, p.k) for i, p in enumerate(patterns)]
     for _, positions, _ in listed:
         word_filter.check_halo(len(positions), ix.meta)
     blocks = [listed[i : i + most_queries] for i in range(0, len(listed), most_queries)] or [[]]
-    return reduce(DataFrame.unionByName, [sliced.refine_queries(sliced.filter_queries(ix.codes, ix.meta, b), ix.chunks, b) for b in blocks])
+    out = []
+    for block in blocks:
+        found = sliced.filter_queries(ix.codes, ix.meta, block).select("part_id", "seq_id", "chunk_no", "start", "query_id")
+        likely = sum(ix.plan(positions, k).survivors for _, positions, k in block)
+        few = refine.bounded(found) if likely <= refine.LOCAL_ROWS / 2 else None
+        out.append(sliced.refine_queries(found, ix.chunks, block) if few is None else refine.refine_few(few, ix.chunks, block))
+    return reduce(DataFrame.unionByName, out)
 
 
 def count_batch(ix: Index, patterns: Sequence[Pattern]) -> DataFrame:

@@ -22,8 +22,8 @@ def calibrate(ix: search.Index, values: list, lengths: tuple[int, ...] = (2, 8,
     longest length gives what its formula must be multiplied with; a short query, which many windows pass, gives what a survivor costs.
     """
     n = max(ix.elements, 1)
-    job = least(lambda: state_filter.direct_scan(ix.chunks.where("own_len < 0"), literal(values[:2]).only))
-    times = [max(least(lambda m=m: state_filter.direct_scan(ix.chunks, literal(values[:m]).only)) - job, 1.0) / n for m in lengths]
+    job = least(lambda: state_filter.direct_scan_early(ix.chunks.where("own_len < 0"), literal(values[:2]).only))
+    times = [max(least(lambda m=m: state_filter.direct_scan_early(ix.chunks, literal(values[:m]).only)) - job, 1.0) / n for m in lengths]
     slope, base = np.polyfit(lengths, times, 1)
     fetch, loop = max(float(base), 1e-3), max(float(slope), 1e-4)
     plain = Costs(fetch, loop, 0.0, 0.0, 0.0)

@@ -65,7 +65,7 @@ def sequence_index(spark: SparkSession, sf_dir: str, table: str, make: Callable[
     if key not in _BUILT:
         frame = make(spark, sf_dir)
         cut = chunks.chunk_sequences(frame, halo_len=halo_len) if "payload" in frame.columns else chunks.chunk_elements(frame, elem_bits, halo_len=halo_len)
-        _BUILT[key] = stored(search.build(durable(cut, 1 << 20), elem_bits, code_bits, halo_len=halo_len))
+        _BUILT[key] = stored(search.build(durable(cut.repartition("part_id").sortWithinPartitions("part_id", "seq_id", "chunk_no"), 1 << 20), elem_bits, code_bits, halo_len=halo_len))
     return _BUILT[key]
 
 
