@@ -59,12 +59,16 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages over the documents; each result but the last is written to the shared folder and read again."""
-    from strandsift.functions.durable import durable
+    """All stages over the documents; each result but the last is written to the shared folder and read again.
+
+    What a stage wrote for itself is deleted once its result is written.
+    """
+    from strandsift.functions.durable import durable, scope
 
     docs = table(spark, sf_dir, "documents")
     for n, (_, stage) in enumerate(STAGES, 1):
-        docs = stage(spark, docs, sf_dir)
-        if n < len(STAGES):
-            docs = durable(docs)
+        if n == len(STAGES):
+            return stage(spark, docs, sf_dir)
+        with scope(keep=1):
+            docs = durable(stage(spark, docs, sf_dir))
     return docs
