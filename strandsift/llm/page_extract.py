@@ -207,6 +207,8 @@ def nearest(now: tuple, before: tuple | None, after: tuple | None) -> tuple | No
 
 
 ADDRESS = ["host", "path", "page_id", "mark"]
+#: Ranges to a partition, and bytes of a partition.
+RANGES, PART_BYTES = 4, 64 << 20
 
 
 def addressed(pages: DataFrame) -> DataFrame:
@@ -223,7 +225,13 @@ def _key(host: str, path: str, page_id: int | None, mark: int) -> tuple:
 
 
 def range_edges(keyed: DataFrame) -> list[tuple[tuple, tuple]]:
-    """First and last address of each range of the sorted pages, in order: two rows a task."""
+    """First and last address of each range of the sorted pages, in order: two rows a task.
+
+    There are several ranges to a partition of the html, whose size the plan tells; the addresses alone would fill few.
+    """
+    spark = keyed.sparkSession
+    size = int(str(keyed._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    ranges = RANGES * max(int(spark.conf.get("spark.sql.shuffle.partitions")), min(size, 1 << 50) // PART_BYTES)
 
     def ends(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         first = last = None
@@ -234,7 +242,7 @@ def range_edges(keyed: DataFrame) -> list[tuple[tuple, tuple]]:
             if b is not None:
                 yield pa.RecordBatch.from_arrays(b.columns, b.schema.names)
 
-    light = keyed.select(*ADDRESS).repartitionByRange(*ADDRESS).sortWithinPartitions(*ADDRESS)
+    light = keyed.select(*ADDRESS).repartitionByRange(ranges, *ADDRESS).sortWithinPartitions(*ADDRESS)
     rows = sorted(_key(*r) for r in light.mapInArrow(ends, light.schema).collect())
     return list(zip(rows[::2], rows[1::2]))
 
