@@ -35,4 +35,4 @@ def calibrate(ix: search.Index, values: list, lengths: tuple[int, ...] = (2, 8,
     survivors = max(found.count(), 1)
     refined = least(lambda: search.search_segment(ix, short, method="join")) - least(lambda: found) - job
     string = max(refined / survivors - fetch - 4 * loop, loop)
-    return Costs(fetch, loop, 0.0, string, 0.0, index, job)
+    return Costs(fetch, loop, 0.0, string, 0.0, index, job, fetch)

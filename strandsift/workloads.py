@@ -41,7 +41,7 @@ def forget() -> None:
 
 def stored(ix: search.Index) -> search.Index:
     """The index with its codes written, and their shares, of one pass over them."""
-    codes = durable(ix.codes)
+    codes = durable(ix.codes, 1 << 18)
     shares = index.code_shares(codes, ix.meta) if ix.meta.code_bits <= 8 else None
     return search.Index(codes, ix.chunks, ix.meta, ix.elements, shares, ix.costs)
 
@@ -98,7 +98,7 @@ def data_size(spark: SparkSession, sf_dir: str, times: Iterable[int] = (1, 4, 16
     ix, cases = line_index(spark, sf_dir, "qty"), []
     for t in times:
         codes, data = chunks.replicate(ix.codes, t), chunks.replicate(ix.chunks, t)
-        cases.append((t, search.Index(durable(codes), durable(data, 1 << 20), ix.meta, ix.elements * t, ix.shares), 16, exact))
+        cases.append((t, search.Index(durable(codes, 1 << 18), durable(data, 1 << 20), ix.meta, ix.elements * t, ix.shares), 16, exact))
     return cases
 
 
@@ -250,7 +250,7 @@ def throughput(spark: SparkSession, sf_dir: str, times: int = 64, queries: int =
     windows, ``direct`` stops early; ``columns_direct`` compares all windows in Columns.
     """
     ix = line_index(spark, sf_dir, "qty")
-    large = search.Index(durable(chunks.replicate(ix.codes, times)), durable(chunks.replicate(ix.chunks, times), 1 << 20), ix.meta, ix.elements * times, ix.shares)
+    large = search.Index(durable(chunks.replicate(ix.codes, times), 1 << 18), durable(chunks.replicate(ix.chunks, times), 1 << 20), ix.meta, ix.elements * times, ix.shares)
     rows = []
     for m, k in [(m, 0) for m in lengths] + [(16, k) for k in ks]:
         cases = cut_queries(large, m, queries, ix.elements)

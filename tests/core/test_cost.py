@@ -51,3 +51,5 @@ def test_advice_follows_the_shares_of_codes_and_the_costs_of_the_engine():
     dear = cost.Costs(fetch=1.0, loop=0.01, state=0.0, index=50.0)
     assert not cost.worth_it(16, c=dear) and cost.break_even_m(c=dear) is None and cost.worth_it(16)
     assert cost.break_even_k(16) == 16 and cost.advise_code_bits(2, 8, c=cost.Costs(string=5000.0)) > 1
+    engine = lambda m, k=0, n=2.5e8: advisor.choose(literal([1] * m).only, k, meta, n).method
+    assert engine(16) == engine(16, 2) == engine(16, 0, 6e5) == "direct" and engine(128) == "filter_refine"  # as measured
