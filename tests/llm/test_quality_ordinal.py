@@ -56,3 +56,17 @@ def test_good_documents_stay(spark):
     known = op1_quality_ordinal(spark, sf).join(spark.read.parquet(f"{sf}/labels.parquet"), "doc_id")
     assert known.where("quality = 1 AND NOT keep").count() <= 0.01 * known.where("quality = 1").count()
     assert known.where("quality = 0 AND keep").count() <= 0.1 * known.where("quality = 0").count()
+
+
+@pytest.mark.skipif(not os.path.isdir("/root/testdata/sf0.01"), reason="needs the given tables")
+def test_labels_that_were_held_out_are_told(spark):
+    from strandsift.llm import quality_ordinal as q
+    from strandsift.llm.common import fold, table
+
+    docs, labels = (table(spark, "/root/testdata/sf0.01", n) for n in ("documents", "labels"))
+    learnt = fold(F.col("doc_id"), 2) == 0
+    rated = q.rate(docs.select("doc_id", "text"), q.fit_quality(docs, labels.where(learnt)), q.GRADE)
+    met = rated.join(labels.where(~learnt & F.col("quality").isNotNull()), "doc_id").select("quality", (F.col("quality_tail") >= q.LEAST).cast("int").alias("kept")).collect()
+    right = sum(r["quality"] == r["kept"] for r in met) / len(met)
+    print("held out", len(met), right)
+    assert len(met) > 100 and right > 0.9
