@@ -2,45 +2,65 @@
 
 A seed is a fixed mask over consecutive words that looks at some positions and ignores the
 others. Under each mask, every window of a benchmark item and of a training document is hashed;
-equal hashes are hits even where ignored positions were substituted. A hit fixes an alignment of
-document and item; all words along it are compared, and the longest stretch in which at least
-80 % of the words agree is the overlap. It counts with at least ``least`` agreeing words
-(an item of fewer words must be found whole and unchanged).
-
-Words are runs of letters, digits and bytes beyond ASCII, lower-cased. Documents never move:
-the benchmark, the stated query set, is read in blocks of at most ``block_words`` words (one item at
-least), and each block's sorted hashes go to the tasks, so what is broadcast has a bound. Each
-block is one scan of the documents.
+the hashes of both sides are joined, and equal ones are hits even where ignored positions were
+substituted. A hit fixes an alignment of document and item; all words along it are compared, and
+the longest stretch in which at least 80 % of the words agree is the overlap. It counts with at
+least ``least`` agreeing words (an item of fewer words must be found whole and unchanged).
+
+Words are runs of letters, marks and digits, lower-cased; in scripts without spaces each
+character is a word.
+
+Plan: (1) the seeds of the distinct item texts are written as a table; a bitmap of their hashes,
+of at most ``MOST_BITS`` bits whatever the benchmark's size, goes to the tasks that hash the
+documents, so that few hashes leave them. (2) What is left is joined with the seeds on (mask, hash);
+distinct (text, item, shift) are the alignments, so copies of a text and repeated phrases count
+once. (3) The alignments, with their items' words and packed by text into rows of about
+``PACK_BYTES``, are joined with the documents, of which only texts that a second such bitmap lets
+through are moved. Sizes of the written tables, or sizes at run time, decide how a join is done;
+nothing is broadcast by hand but the bitmaps.
 
 Cases: null or empty documents and items have no words and match nothing; repeated items and
 documents are matched each; null ids are kept; an empty table on either side gives no rows; extra
 columns are not looked at. Texts of any length are compared whole.
 """
 
+import re
 from collections.abc import Iterator
-from functools import reduce
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from strandsift.llm.common import U64, mix64, powers, RADIX, span_hashes, table
+from strandsift.functions.durable import durable
+from strandsift.llm.common import RADIX, U64, mix64, powers, span_hashes, table
+from strandsift.llm.grams import category_class
 
-#: Positions that each mask looks at. Any 12 words in a row with one
-#: substitution, 13 with two or 16 with three hold a window that one of them accepts.
-MASKS = ((0, 1, 2, 4, 7, 8), (0, 1, 3, 4, 8, 9), (0, 2, 5, 6, 7, 9), (0, 1, 2, 3, 4, 5))
-LEAST, AGREE, BLOCK_WORDS = 12, 0.8, 1_000_000
+#: Positions that each mask looks at. Any 12 words in a row with one substitution, 13 with two, 15 with
+#: three, 20 with four or 25 with five hold a window that one of them accepts. Every stretch of 15 or more words can be cut in
+#: pieces of 15 to 29, of which one agrees as well as the whole, so none that agrees in 80 % is missed.
+MASKS = ((0, 1, 2, 4, 7, 8), (0, 1, 3, 4, 8, 9), (0, 2, 5, 6, 7, 9), (0, 1, 2, 3, 4, 5), (0, 1, 3, 5, 7, 8))
+LEAST, AGREE = 12, 0.8
+#: Bits of a bitmap: for each hash in it, and at most.
+BITS_EACH, MOST_BITS = 64, 1 << 27
+PACK_BYTES = 1 << 20
 
 _INK = np.zeros(256, bool)
 _INK[128:] = True
 for _c in b"0123456789abcdefghijklmnopqrstuvwxyz":
     _INK[_c] = True
+_BETWEEN = re.compile(f"[^{category_class('L', 'M', 'N')}]+")
+#: Scripts written without spaces (Thai, Lao, Myanmar, Khmer, kana, Chinese characters).
+_ALONE = re.compile("([\u0e00-\u0eff\u1000-\u109f\u1780-\u17ff\u3040-\u30ff\u3400-\u4dbf\u4e00-\u9fff\uf900-\ufaff\U00020000-\U0003ffff])")
 
 
 def word_ids(text: str | None) -> np.ndarray:
     """A 64-bit hash of each word."""
-    raw = np.frombuffer((text or "").lower().encode("utf-8", "surrogatepass"), np.uint8)
+    text = (text or "").lower()
+    if not text.isascii():
+        text = _ALONE.sub(r" \1 ", _BETWEEN.sub(" ", text))
+    raw = np.frombuffer(text.encode("utf-8", "surrogatepass"), np.uint8)
     ink = np.concatenate(([False], _INK[raw], [False]))
     edges = np.flatnonzero(ink[1:] != ink[:-1])
     return span_hashes(raw, edges[::2], edges[1::2])
@@ -75,84 +95,128 @@ def longest_overlap(agree: np.ndarray) -> tuple[int, int]:
     return i, j
 
 
-class SeedIndex:
-    """Sorted seed hashes of a block of items, a bit filter before them."""
-
-    FILTER = 1 << 20
-
-    def __init__(self, items: list[tuple[int, np.ndarray]], least: int = LEAST):
-        self.items, self.least = items, least
-        short = sorted({len(w) for _, w in items if 0 < len(w) <= max(m[-1] for m in MASKS)})
-        self.masks = [*MASKS, *(tuple(range(n)) for n in short)]
-        self.tables = []
-        for k, mask in enumerate(self.masks):
-            # Short items are looked up by all their words, under a mask of their own length.
-            own = [i for i, (_, w) in enumerate(items) if (len(w) == len(mask) if k >= len(MASKS) else len(w) > mask[-1])]
-            hashes = [seed_hashes(items[i][1], mask) for i in own]
-            h = np.concatenate([np.zeros(0, U64), *hashes])
-            item = np.repeat(np.array(own, np.int64), [len(x) for x in hashes])
-            at = np.concatenate([np.zeros(0, np.int64), *(np.arange(len(x)) for x in hashes)])
-            order = np.argsort(h, kind="stable")
-            seen = np.zeros(self.FILTER, bool)
-            seen[(h & U64(self.FILTER - 1)).astype(np.int64)] = True
-            self.tables.append((h[order], item[order], at[order], seen))
-
-    def overlaps(self, words: np.ndarray) -> list[tuple[int, int, int, int]]:
-        """(item number, first word, end word, agreeing words) of each verified overlap in a document."""
-        found: list[np.ndarray] = []
-        for mask, (sorted_, item, at, seen) in zip(self.masks, self.tables):
-            h = seed_hashes(words, mask)
-            place = np.flatnonzero(seen[(h & U64(self.FILTER - 1)).astype(np.int64)])
-            lo, hi = np.searchsorted(sorted_, h[place], "left"), np.searchsorted(sorted_, h[place], "right")
-            n = hi - lo
-            if n.sum():
-                slot = np.repeat(lo, n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
-                found.append(np.unique(np.c_[item[slot], np.repeat(place, n) - at[slot]], axis=0))
-        out = []
-        for number, shift in np.unique(np.concatenate(found), axis=0).tolist() if found else []:
-            own = self.items[number][1]
-            first, end = max(0, shift), min(len(words), shift + len(own))
-            agree = words[first:end] == own[first - shift : end - shift]
-            i, j = longest_overlap(agree)
-            n = int(agree[i:j].sum())
-            if n >= min(self.least, len(own)):
-                out.append((number, first + i, first + j, n))
-        return out
-
-
-def benchmark_blocks(benchmark: DataFrame, block_words: int) -> Iterator[list[tuple[int, np.ndarray]]]:
-    block, n = [], 0
-    for row in benchmark.select("item_id", "text").toLocalIterator():
-        words = word_ids(row["text"])
-        if not len(words):
-            continue
-        if block and n + len(words) > block_words:
-            yield block
-            block, n = [], 0
-        block.append((row["item_id"], words))
-        n += len(words)
-    if block:
-        yield block
-
-
-def find_overlaps(docs: DataFrame, benchmark: DataFrame, block_words: int = BLOCK_WORDS) -> DataFrame:
+def masks_for(n_words: int) -> list[int]:
+    """Masks of an item: 0 .. 4 are MASKS, and 100 + n looks at all words of an item of n, too few for one of those."""
+    return [k for k, m in enumerate(MASKS) if n_words > m[-1]] + ([100 + n_words] if 0 < n_words <= max(m[-1] for m in MASKS) else [])
+
+
+def places_of(mask: int) -> tuple[int, ...]:
+    return MASKS[mask] if mask < 100 else tuple(range(mask - 100))
+
+
+def _columns(rows: list[list[np.ndarray]], names: list[str]) -> pa.RecordBatch:
+    """A batch of the rows' arrays, one after the other."""
+    return pa.RecordBatch.from_arrays([pa.array(np.concatenate([np.zeros(0, np.int64), *(r[c] for r in rows)]).astype(np.int64)) for c in range(len(names))], names)
+
+
+def seeds_of(items: DataFrame) -> DataFrame:
+    """mask, hash, item, at: of each window of the items (item long, text)."""
+
+    def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for item, text in zip(b["item"].to_pylist(), b["text"]):
+                words, rows = word_ids(text.as_py()), []
+                for mask in masks_for(len(words)):
+                    h = seed_hashes(words, places_of(mask)).view(np.int64)
+                    rows.append([np.full(len(h), mask), h, np.full(len(h), item), np.arange(len(h))])
+                yield _columns(rows, ["mask", "hash", "item", "at"])
+
+    return items.select("item", "text").mapInArrow(each, "mask long, hash long, item long, at long")
+
+
+def bitmap(hashes: DataFrame) -> np.ndarray:
+    """Bits that are set for the hashes (a column ``hash``): BITS_EACH for each row, at most MOST_BITS, 16 MB.
+
+    Words of 64 bits are put together by the tasks; the driver gets at most MOST_BITS / 64 of them.
+    """
+    bits = 1 << max(16, min(MOST_BITS, BITS_EACH * hashes.count()).bit_length())
+    bits = min(bits, MOST_BITS)
+    slot = F.col("hash").bitwiseAND(F.lit(bits - 1))
+    words = hashes.groupBy(F.shiftright(slot, 6).alias("word")).agg(F.bit_or(F.expr("shiftleft(1L, CAST(hash & 63 AS INT))")).alias("bits")).toPandas()
+    out = np.zeros(bits // 64, np.int64)
+    out[words["word"].to_numpy(np.int64)] = words["bits"].to_numpy(np.int64)
+    return out.view(U64)
+
+
+def lets_through(bits: np.ndarray, hashes: np.ndarray) -> np.ndarray:
+    """Whether the bit of each hash (64-bit, unsigned) is set."""
+    slot = hashes & U64(len(bits) * 64 - 1)
+    return (bits[(slot >> U64(6)).astype(np.int64)] >> (slot & U64(63))) & U64(1) == 1
+
+
+def hits_of(docs: DataFrame, masks: list[int], bits: np.ndarray) -> DataFrame:
+    """mask, hash, key, place: the windows of the texts (key long, text) that the bitmap lets through."""
+    sent = docs.sparkSession.sparkContext.broadcast(bits)
+
+    def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            rows = []
+            for key, text in zip(b["key"].to_pylist(), b["text"]):
+                words = word_ids(text.as_py())
+                for mask in masks:
+                    h = seed_hashes(words, places_of(mask))
+                    place = np.flatnonzero(lets_through(sent.value, h))
+                    if len(place):
+                        rows.append([np.full(len(place), mask), h[place].view(np.int64), np.full(len(place), key), place])
+            yield _columns(rows, ["mask", "hash", "key", "place"])
+
+    return docs.select("key", "text").mapInArrow(each, "mask long, hash long, key long, place long")
+
+
+def compared(texts: DataFrame, least: int) -> DataFrame:
+    """doc_id, item, first_word, end_word, agreeing: overlaps along the alignments (item, shift, words) that come with each text."""
+
+    def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            out: list[tuple] = []
+            for n, doc in enumerate(b["doc_id"].to_pylist()):
+                words = word_ids(b["text"][n].as_py())
+                for pair in b["pairs"][n]:
+                    own, shift = np.frombuffer(pair["words"].as_py(), U64), pair["shift"].as_py()
+                    first, end = max(0, shift), min(len(words), shift + len(own))
+                    if first >= end:  # another text of the same key
+                        continue
+                    agree = words[first:end] == own[first - shift : end - shift]
+                    i, j = longest_overlap(agree)
+                    agreeing = int(agree[i:j].sum())
+                    if agreeing >= min(least, len(own)):
+                        out.append((doc, pair["item"].as_py(), first + i, first + j, agreeing))
+            yield pa.RecordBatch.from_arrays([pa.array([r[c] for r in out], pa.int64()) for c in range(5)], ["doc_id", "item", "first_word", "end_word", "agreeing"])
+
+    return texts.select("doc_id", "text", "pairs").mapInArrow(each, "doc_id long, item long, first_word long, end_word long, agreeing long")
+
+
+def find_overlaps(docs: DataFrame, benchmark: DataFrame, least: int = LEAST) -> DataFrame:
     """doc_id, item_id, first_word, end_word, agreeing: overlaps of documents with benchmark items."""
-    schema = "doc_id long, item_id long, first_word long, end_word long, agreeing long"
-    spark, parts = docs.sparkSession, []
-    for block in benchmark_blocks(benchmark, block_words):
-        index = spark.sparkContext.broadcast(vars(SeedIndex(block)))  # plain arrays: a broadcast is pickled by reference
-
-        def each(batches: Iterator[pa.RecordBatch], index=index) -> Iterator[pa.RecordBatch]:
-            seeds = SeedIndex.__new__(SeedIndex)
-            vars(seeds).update(index.value)
-            for b in batches:
-                rows = []
-                for doc, text in zip(b["doc_id"].to_pylist(), b["text"]):
-                    rows += [(doc, seeds.items[k][0], i, j, n) for k, i, j, n in seeds.overlaps(word_ids(text.as_py()))]
-                yield pa.RecordBatch.from_arrays([pa.array([r[c] for r in rows], pa.int64()) for c in range(5)], ["doc_id", "item_id", "first_word", "end_word", "agreeing"])
-
-        parts.append(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(each, schema))
-    return reduce(DataFrame.unionByName, parts) if parts else spark.createDataFrame([], schema)
+    # Items of equal texts are one; xxhash64 and a number tell texts apart, so that an id stands for one text.
+    named = durable(benchmark.select(F.col("item_id").cast("long").alias("item_id"), "text").where(F.col("text").isNotNull()))
+    items = named.select("text").distinct().withColumn("item", F.monotonically_increasing_id())
+    items = durable(items)
+    seeds = durable(seeds_of(items))
+    masks = sorted(r["mask"] for r in seeds.select("mask").distinct().collect())
+    keyed = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where(F.col("text").isNotNull()).withColumn("key", F.xxhash64("text"))
+    hits = hits_of(keyed, masks, bitmap(seeds.select("hash"))).distinct()
+    shifts = durable(hits.join(seeds, ["mask", "hash"]).select("key", "item", (F.col("place") - F.col("at")).alias("shift")).distinct())
+
+    @F.udf("binary", useArrow=True)
+    def words_of(text: str) -> bytes:
+        return word_ids(text).tobytes()
+
+    worded = durable(items.select("item", words_of("text").alias("words")))
+    size = F.length("words") + F.lit(32)
+    full = shifts.join(worded, "item")
+    parts = full.groupBy("key").agg(F.ceil(F.sum(size) / F.lit(PACK_BYTES)).alias("parts"))
+    part = F.pmod(F.xxhash64("item", "shift"), F.col("parts"))
+    packed = durable(full.join(parts, "key").groupBy("key", part.alias("part")).agg(F.collect_list(F.struct("item", "shift", "words")).alias("pairs")))
+    sent = docs.sparkSession.sparkContext.broadcast(bitmap(packed.select(F.col("key").alias("hash"))))
+
+    @F.pandas_udf("boolean")
+    def maybe(key: pd.Series) -> pd.Series:
+        return pd.Series(lets_through(sent.value, key.to_numpy(np.int64).view(U64)))
+
+    texts = keyed.where(maybe("key")).join(packed, "key")
+    found = compared(texts, least).join(items, "item").join(named, "text")
+    return found.select("doc_id", "item_id", "first_word", "end_word", "agreeing")
 
 
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
