@@ -24,7 +24,7 @@ documents are matched each; null ids are kept; an empty table on either side giv
 columns are not looked at. Texts of any length are compared whole.
 """
 
-import re
+import unicodedata
 from collections.abc import Iterator
 
 import numpy as np
@@ -34,8 +34,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from strandsift.functions.durable import durable
-from strandsift.llm.common import RADIX, U64, mix64, powers, span_hashes, table
-from strandsift.llm.grams import category_class
+from strandsift.llm.common import RADIX, U64, powers, span_hashes, table
 
 #: Positions that each mask looks at. Any 12 words in a row with one substitution, 13 with two, 15 with
 #: three, 20 with four or 25 with five hold a window that one of them accepts. Every stretch of 15 or more words can be cut in
@@ -50,30 +49,45 @@ _INK = np.zeros(256, bool)
 _INK[128:] = True
 for _c in b"0123456789abcdefghijklmnopqrstuvwxyz":
     _INK[_c] = True
-_BETWEEN = re.compile(f"[^{category_class('L', 'M', 'N')}]+")
-#: Scripts written without spaces (Thai, Lao, Myanmar, Khmer, kana, Chinese characters).
-_ALONE = re.compile("([\u0e00-\u0eff\u1000-\u109f\u1780-\u17ff\u3040-\u30ff\u3400-\u4dbf\u4e00-\u9fff\uf900-\ufaff\U00020000-\U0003ffff])")
+#: First and last code points of scripts written without spaces (Thai and Lao, Myanmar, Khmer, kana, Chinese characters).
+ALONE = ((0x0E00, 0x0EFF), (0x1000, 0x109F), (0x1780, 0x17FF), (0x3040, 0x30FF), (0x3400, 0x4DBF), (0x4E00, 0x9FFF), (0xF900, 0xFAFF))
+#: By code point: 1 stands between words, 2 is a word by itself; the last entry is for all that are higher.
+_KIND = np.array([c > 127 and unicodedata.category(chr(c))[0] not in "LMN" for c in range(0x20000)], np.uint8)
+for _a, _b in ALONE:
+    _KIND[_a : _b + 1][_KIND[_a : _b + 1] == 0] = 2
+_KIND[-1] = 2
 
 
 def word_ids(text: str | None) -> np.ndarray:
     """A 64-bit hash of each word."""
     text = (text or "").lower()
     if not text.isascii():
-        text = _ALONE.sub(r" \1 ", _BETWEEN.sub(" ", text))
+        points = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)
+        kind = _KIND[np.minimum(points, len(_KIND) - 1)]
+        if kind.any():
+            points = np.where(kind == 1, np.uint32(32), points)
+            alone = np.flatnonzero(kind == 2)
+            points = np.insert(points, np.concatenate([alone, alone + 1]), 32)
+            text = points.tobytes().decode("utf-32-le", "surrogatepass")
     raw = np.frombuffer(text.encode("utf-8", "surrogatepass"), np.uint8)
     ink = np.concatenate(([False], _INK[raw], [False]))
     edges = np.flatnonzero(ink[1:] != ink[:-1])
     return span_hashes(raw, edges[::2], edges[1::2])
 
 
-def seed_hashes(words: np.ndarray, mask: tuple[int, ...]) -> np.ndarray:
-    n = len(words) - mask[-1]
-    if n <= 0:
-        return np.zeros(0, U64)
-    total = np.zeros(n, U64)
-    for place, factor in zip(mask, powers(RADIX, len(mask))):
-        total += words[place : place + n] * factor
-    return mix64(total)
+def seed_hashes(words: np.ndarray, masks: list[int]) -> Iterator[np.ndarray]:
+    """Under each mask, the hash of the window at each place: words are hashed already, so a sum of odd multiples will do."""
+    weighted: list[np.ndarray] = []
+    factors = powers(RADIX, max((len(places_of(m)) for m in masks), default=0))
+    for mask in masks:
+        places = places_of(mask)
+        n = max(0, len(words) - places[-1])
+        while n and len(weighted) < len(places):
+            weighted.append(words * factors[len(weighted)])
+        total = np.zeros(n, U64)
+        for k, place in enumerate(places if n else ()):
+            total += weighted[k][place : place + n]
+        yield total
 
 
 def longest_overlap(agree: np.ndarray) -> tuple[int, int]:
@@ -116,8 +130,9 @@ def seeds_of(items: DataFrame) -> DataFrame:
         for b in batches:
             for item, text in zip(b["item"].to_pylist(), b["text"]):
                 words, rows = word_ids(text.as_py()), []
-                for mask in masks_for(len(words)):
-                    h = seed_hashes(words, places_of(mask)).view(np.int64)
+                masks = masks_for(len(words))
+                for mask, h in zip(masks, seed_hashes(words, masks)):
+                    h = h.view(np.int64)
                     rows.append([np.full(len(h), mask), h, np.full(len(h), item), np.arange(len(h))])
                 yield _columns(rows, ["mask", "hash", "item", "at"])
 
@@ -125,23 +140,25 @@ def seeds_of(items: DataFrame) -> DataFrame:
 
 
 def bitmap(hashes: DataFrame) -> np.ndarray:
-    """Bits that are set for the hashes (a column ``hash``): BITS_EACH for each row, at most MOST_BITS, 16 MB.
+    """Two bits set for each hash (a column ``hash``), among BITS_EACH for each row or at most MOST_BITS, 16 MB.
 
     Words of 64 bits are put together by the tasks; the driver gets at most MOST_BITS / 64 of them.
     """
-    bits = 1 << max(16, min(MOST_BITS, BITS_EACH * hashes.count()).bit_length())
-    bits = min(bits, MOST_BITS)
-    slot = F.col("hash").bitwiseAND(F.lit(bits - 1))
-    words = hashes.groupBy(F.shiftright(slot, 6).alias("word")).agg(F.bit_or(F.expr("shiftleft(1L, CAST(hash & 63 AS INT))")).alias("bits")).toPandas()
+    bits = min(MOST_BITS, 1 << max(16, (BITS_EACH * hashes.count()).bit_length()))
+    slots = hashes.select(F.explode(F.array("hash", F.shiftright("hash", 32))).alias("slot")).select(F.col("slot").bitwiseAND(F.lit(bits - 1)).alias("slot"))
+    words = slots.groupBy(F.shiftright("slot", 6).alias("word")).agg(F.bit_or(F.expr("shiftleft(1L, CAST(slot & 63 AS INT))")).alias("bits")).toPandas()
     out = np.zeros(bits // 64, np.int64)
     out[words["word"].to_numpy(np.int64)] = words["bits"].to_numpy(np.int64)
     return out.view(U64)
 
 
 def lets_through(bits: np.ndarray, hashes: np.ndarray) -> np.ndarray:
-    """Whether the bit of each hash (64-bit, unsigned) is set."""
-    slot = hashes & U64(len(bits) * 64 - 1)
-    return (bits[(slot >> U64(6)).astype(np.int64)] >> (slot & U64(63))) & U64(1) == 1
+    """Places of the hashes (64-bit, unsigned) whose bits are set."""
+    last, at = U64(len(bits) * 64 - 1), np.arange(len(hashes))
+    for down in (0, 32):
+        slot = hashes[at] >> U64(down) & last if down else hashes & last
+        at = at[np.flatnonzero(bits[(slot >> U64(6)).view(np.int64)] >> (slot & U64(63)) & U64(1))]
+    return at
 
 
 def hits_of(docs: DataFrame, masks: list[int], bits: np.ndarray) -> DataFrame:
@@ -153,9 +170,8 @@ def hits_of(docs: DataFrame, masks: list[int], bits: np.ndarray) -> DataFrame:
             rows = []
             for key, text in zip(b["key"].to_pylist(), b["text"]):
                 words = word_ids(text.as_py())
-                for mask in masks:
-                    h = seed_hashes(words, places_of(mask))
-                    place = np.flatnonzero(lets_through(sent.value, h))
+                for mask, h in zip(masks, seed_hashes(words, masks)):
+                    place = lets_through(sent.value, h)
                     if len(place):
                         rows.append([np.full(len(place), mask), h[place].view(np.int64), np.full(len(place), key), place])
             yield _columns(rows, ["mask", "hash", "key", "place"])
@@ -212,7 +228,9 @@ def find_overlaps(docs: DataFrame, benchmark: DataFrame, least: int = LEAST) ->
 
     @F.pandas_udf("boolean")
     def maybe(key: pd.Series) -> pd.Series:
-        return pd.Series(lets_through(sent.value, key.to_numpy(np.int64).view(U64)))
+        found = np.zeros(len(key), bool)
+        found[lets_through(sent.value, key.to_numpy(np.int64).view(U64))] = True
+        return pd.Series(found)
 
     texts = keyed.where(maybe("key")).join(packed, "key")
     found = compared(texts, least).join(items, "item").join(named, "text")
