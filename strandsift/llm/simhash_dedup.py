@@ -15,8 +15,8 @@ passed the radius. A bucket of more than ``tile_rows`` rows is cut in tiles that
 in different tasks. Each comparison returns a spanning forest of what it links, not all pairs,
 which keeps every component whole. Components come from star contractions. The pipeline's stage
 takes fingerprints of shingle sets, without repeats; rows are one node only if their sets are
-equal too. It then compares the shingle sets of each component exactly and keeps the links of
-the similarity asked for.
+equal too. It then compares the shingle sets exactly, each node's with one it is linked to, then those
+of different pieces of a component, and keeps the links of the similarity asked for.
 
 Cases: a null text has no word; a text without words has fingerprint zero and links like any
 other; a text of fewer words than a shingle is one shingle; repeated rows and ids are one
@@ -327,34 +327,74 @@ def similar_pairs(sets: list[np.ndarray], wanted: np.ndarray, least: float, colu
     return wanted & (common >= least * np.maximum(union, 1))
 
 
-def verified_links(docs: DataFrame, found: DataFrame, words: int, least: float, tile_rows: int = 512) -> DataFrame:
+def checked_links(links: DataFrame, sets: DataFrame, least: float, most: int) -> DataFrame:
+    """a, b: one link of each node, to its least neighbour, if the shingle sets have Jaccard similarity ``least`` or more.
+
+    A node with more than ``most`` neighbours is read by one task for each part of them.
+    """
+    one = durable(links.groupBy(F.greatest("a", "b").alias("b")).agg(F.min(F.least("a", "b")).alias("a")).select("a", "b"))
+    many = one.groupBy("a").count().where(F.col("count") > most)
+    parts = F.coalesce(F.ceil(F.col("count") / most), F.lit(1))
+    pairs = one.join(many, "a", "left").select("a", F.pmod(F.xxhash64("b"), parts).alias("part"), "b")
+    homes = pairs.select("a", "part").distinct().join(sets.select(F.col("node").alias("a"), F.col("shingles").alias("x")), "a")
+
+    def check(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            near = []
+            for x, y in zip(b["x"], b["y"]):
+                u, v = (np.frombuffer(k.as_buffer(), U64) for k in (x, y))
+                common = len(np.intersect1d(u, v, assume_unique=True))
+                near.append(common >= least * max(len(u) + len(v) - common, 1))
+            yield b.select(["a", "b"]).filter(pa.array(near, pa.bool_()))
+
+    sides = pairs.join(sets.select(F.col("node").alias("b"), F.col("shingles").alias("y")), "b").join(homes, ["a", "part"])
+    return sides.select("a", "b", "x", "y").mapInArrow(check, "a long, b long")
+
+
+def verified_links(docs: DataFrame, links: DataFrame, found: DataFrame, words: int, least: float, tile_rows: int = 512) -> DataFrame:
     """a, b: links between nodes of a group of ``found`` whose shingle sets have Jaccard similarity ``least`` or more.
 
-    Every pair of a group is compared, in tiles that spread a large group over tasks; a tile returns a spanning forest.
+    First each node is compared with one it is linked to, which settles most groups. Where that leaves a group in pieces, all
+    pairs of different pieces are compared, in tiles that spread a large group over tasks; a tile returns a spanning forest.
+    The largest piece meets the others only.
     """
-    # Both sides of the join below are plain shuffles of written tables, so Spark may split a large group.
+    # Both sides of the joins below are plain shuffles of written tables, so Spark may split a large group.
     nodes = durable(found.groupBy("component_id", "fp").agg(F.min("doc_id").alias("node")))
     several = durable(nodes.groupBy("component_id").count().where("count > 1"))
-    parts = F.ceil(F.col("count") / tile_rows).cast("int")
-    cut = durable(nodes.join(several, "component_id").withColumn("parts", parts).withColumn("part", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int")))
-    tiles = cut.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).select(
-        F.col("component_id").alias("key"), F.least("part", "other").alias("i"), F.greatest("part", "other").alias("j"),
-        F.when(F.col("part") == F.col("other"), 2).when(F.col("part") < F.col("other"), 0).otherwise(1).alias("side"), "node",
-    )
+    members = durable(nodes.join(several, "component_id").select("component_id", "node"))
 
     def shingles(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             sets = [np.unique(shingle_hashes(t.as_py(), words)).tobytes() for t in b["text"]]
             yield pa.RecordBatch.from_arrays([b["node"], pa.array(sets, pa.binary())], ["node", "shingles"])
 
-    texts = docs.select(F.col("doc_id").cast("long").alias("node"), "text").join(cut.select("node"), "node", "left_semi")
-    sets = texts.mapInArrow(shingles, "node long, shingles binary")
+    # Rows that share an id have a set each; any of them links the id.
+    texts = docs.select(F.col("doc_id").cast("long").alias("node"), "text").join(members.select("node"), "node", "left_semi")
+    sets = durable(texts.mapInArrow(shingles, "node long, shingles binary"))
+    sure = components(checked_links(links, sets, least, tile_rows))
+    placed = durable(members.join(sure, "node", "left").select("component_id", "node", F.coalesce("component", "node").alias("piece")))
+    sizes = placed.groupBy("component_id", "piece").agg(F.count("node").alias("n"))
+    open_ = sizes.groupBy("component_id").agg(
+        F.max_by("piece", F.struct("n", "piece")).alias("main"), F.ceil(F.max("n") / tile_rows).cast("int").alias("mains"),
+        F.ceil((F.sum("n") - F.max("n")) / tile_rows).cast("int").alias("others"), F.count("piece").alias("pieces"),
+    ).where("pieces > 1")
+    # Parts of the other pieces come first and meet all parts; those of the largest piece meet the first only.
+    at_home = F.col("piece") == F.col("main")
+    dealt_out = F.pmod(F.xxhash64("node"), F.when(at_home, F.col("mains")).otherwise(F.col("others"))).cast("int")
+    cut = durable(placed.join(open_, "component_id").select(
+        "component_id", "node", "piece", (dealt_out + F.when(at_home, F.col("others")).otherwise(0)).alias("part"),
+        (F.col("others") + F.when(at_home, 0).otherwise(F.col("mains"))).alias("meets"),
+    ))
+    tiles = cut.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("meets") - 1))).select(
+        F.col("component_id").alias("key"), F.least("part", "other").alias("i"), F.greatest("part", "other").alias("j"),
+        F.when(F.col("part") == F.col("other"), 2).when(F.col("part") < F.col("other"), 0).otherwise(1).alias("side"), "node", "piece",
+    )
 
     def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def solve(rows: list[tuple]) -> tuple[list[int], list[int]]:
-            nodes, side = np.array([r[1] for r in rows]), np.array([r[2] for r in rows])
-            wanted = (side[:, None] != side[None]) | (side == 2)[:, None]
-            near = similar_pairs([np.frombuffer(r[3], U64) for r in rows], wanted & ~np.eye(len(rows), dtype=bool), least)
+            nodes, side, piece = (np.array([r[k] for r in rows]) for k in (1, 2, 3))
+            wanted = ((side[:, None] != side[None]) | (side == 2)[:, None]) & (piece[:, None] != piece[None])
+            near = similar_pairs([np.frombuffer(r[4], U64) for r in rows], wanted, least)
             u, v = forest(near)
             return nodes[u].tolist(), nodes[v].tolist()
 
@@ -362,7 +402,7 @@ def verified_links(docs: DataFrame, found: DataFrame, words: int, least: float,
         a: list[int] = []
         b: list[int] = []
         for batch in batches:
-            for row in zip(zip(*(batch[c].to_pylist() for c in ("key", "i", "j"))), batch["node"].to_pylist(), batch["side"].to_pylist(), batch["shingles"].to_pylist()):
+            for row in zip(zip(*(batch[c].to_pylist() for c in ("key", "i", "j"))), batch["node"].to_pylist(), batch["side"].to_pylist(), batch["piece"].to_pylist(), batch["shingles"].to_pylist()):
                 if held and held[0][0] != row[0]:
                     more = solve(held)
                     a, b, held = a + more[0], b + more[1], []
@@ -374,7 +414,7 @@ def verified_links(docs: DataFrame, found: DataFrame, words: int, least: float,
             yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
 
     dealt = tiles.join(sets, "node").repartition("key", "i", "j").sortWithinPartitions("key", "i", "j", "side", "node")
-    return dealt.mapInArrow(verify, "a long, b long").where("a <> b")
+    return placed.where("piece <> node").select(F.col("piece").alias("a"), F.col("node").alias("b")).unionByName(dealt.mapInArrow(verify, "a long, b long"))
 
 
 def op5_simhash_dedup(spark, sf_dir: str) -> DataFrame:
@@ -394,9 +434,9 @@ def near_duplicates(docs: DataFrame, words: int, n_words: int, radius: int, leas
     known = durable(set_prints(docs, words, n_words, least, common_shingles(docs, words)))
     nodes = durable(known.groupBy("fp").agg(F.min("doc_id").alias("node"), F.first("keys").alias("keys")))
     known, named = known.select("doc_id", "fp"), nodes.select("node", "fp")
-    links = near_links(nodes.select("node", F.substring("fp", 1, 8 * n_words).alias("fp"), "keys"), radius, None)
+    links = durable(near_links(nodes.select("node", F.substring("fp", 1, 8 * n_words).alias("fp"), "keys"), radius, None))
     found = durable(grouped(known, named, links))
-    return grouped(known, named, verified_links(docs, found, words, least, tile_rows))
+    return grouped(known, named, verified_links(docs, links, found, words, least, tile_rows))
 
 
 def drop_near_duplicates(docs: DataFrame, **how) -> DataFrame:

@@ -177,3 +177,20 @@ def test_first_shingles_of_similar_sets_meet():
 def test_empty_table(spark):
     empty = spark.createDataFrame([], SCHEMA)
     assert s.near_components(s.fingerprints(empty, 3), 2, s.disjoint_keys(64, 2)).count() == 0
+
+
+def test_groups_in_pieces_keep_every_similar_pair(spark):
+    # Texts slide along a line of words: neighbours are similar, ends are not; one group is cut where the line jumps.
+    line = [f"w{k}" for k in range(900)]
+    rng = random.Random(9)
+    at = [4 * i for i in range(40)] + [200 + 4 * i for i in range(25)] + [rng.randint(300, 420) for _ in range(25)]
+    rows = [(i, " ".join(line[a : a + 60]), "z") for i, a in enumerate(rng.sample(at, len(at)))]
+    sets = [set(s.shingle_hashes(t, 5).tolist()) for _, t, _ in rows]
+    near = np.array([[i != j and len(a & b) >= 0.8 * len(a | b) for j, b in enumerate(sets)] for i, a in enumerate(sets)])
+    label = np.arange(len(rows))
+    u, v = s.forest(near)
+    label[u] = v
+    docs = spark.createDataFrame(rows, SCHEMA)
+    for tile in (512, 7):
+        got = {r["doc_id"]: r["component_id"] for r in s.near_duplicates(docs, **s.STAGE, tile_rows=tile).collect()}
+        assert [got[i] for i in range(len(rows))] == label.tolist()
