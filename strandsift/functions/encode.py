@@ -8,8 +8,10 @@ filter stays lossless.
 from __future__ import annotations
 
 import bisect
-from collections.abc import Sequence
+from collections.abc import Iterator, Sequence
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -32,6 +34,23 @@ def exploded(chunks: DataFrame) -> DataFrame:
     return chunks.where("own_len > 0").select(F.explode(one).alias("value"))
 
 
+def chunk_histogram(chunks: DataFrame) -> DataFrame:
+    """value, n of the elements that chunks own; 8-bit ones are counted in place, not as a row each."""
+    if dict(chunks.dtypes)["payload"] != "binary":
+        return element_histogram(exploded(chunks), "value")
+
+    def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = np.zeros(256, np.int64)
+        for b in batches:
+            for own, n in zip(b["payload"], b["own_len"].to_pylist()):
+                total += np.bincount(np.frombuffer(own.as_buffer(), np.uint8)[:n], minlength=256)
+        seen = np.flatnonzero(total)
+        yield pa.RecordBatch.from_arrays([pa.array(seen.astype(np.int32)), pa.array(total[seen])], ["value", "n"])
+
+    counted = chunks.where("own_len > 0").select("payload", "own_len").mapInArrow(each, "value int, n long")
+    return counted.groupBy("value").agg(F.sum("n").alias("n"))
+
+
 def interval_cuts(histogram: DataFrame, code_bits: int) -> DataFrame:
     """part, cut: the least value up to which at least part / 2**code_bits of all elements lie.
 

@@ -79,11 +79,8 @@ def matched(joined: DataFrame, binary: bool, positions: Sequence[Position]) -> D
 
 
 def refine(candidates: DataFrame, chunks: DataFrame, positions: Sequence[Position], k: int = 0) -> DataFrame:
-    """Matches among the candidates; how they meet the chunks is left to Spark, which knows their number when it joins."""
-    if k:
-        return sliced.refine_queries(candidates.withColumn("query_id", F.lit(0)), chunks, [(0, positions, k)]).drop("query_id")
-    binary = dict(chunks.dtypes)["payload"] == "binary"
-    return matched(chunks.select(*KEY, "start_pos", "payload").join(candidates.select(*KEY, "start"), KEY), binary, positions)
+    """Matches among the candidates, which meet their chunk as one row."""
+    return sliced.refine_queries(candidates.select(*KEY, "start").withColumn("query_id", F.lit(0)), chunks, [(0, positions, k)]).drop("query_id")
 
 
 def bounded(candidates: DataFrame, most: int | None = None) -> pa.Table | None:

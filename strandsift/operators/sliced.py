@@ -12,6 +12,7 @@ from collections.abc import Iterator, Sequence
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -25,6 +26,8 @@ Query = tuple[int, Sequence[Position], int]
 ALL = np.uint64(2**64 - 1)
 #: Words worked on at a time, and positions between two looks at what is left.
 SLAB, PAUSE = 1 << 15, 4
+#: Elements of a batch that are searched at a time, which bounds the lists of windows that pass.
+PIECE = 1 << 22
 
 
 def flat(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -164,6 +167,16 @@ def verified(values: np.ndarray, at: np.ndarray, positions: Sequence[Position],
     return left, wrong
 
 
+def pieces(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+    """The rows of a batch of codes and payloads in runs of about PIECE elements."""
+    whole = batch.filter(pc.and_(batch["payload"].is_valid(), batch["own_len"].is_valid()))
+    part = np.cumsum(whole["own_len"].to_numpy().astype(np.int64)) // PIECE
+    cuts = [0, *(np.flatnonzero(np.diff(part)) + 1), len(part)]
+    for lo, hi in zip(cuts[:-1], cuts[1:]):
+        if hi > lo:
+            yield whole.slice(lo, hi - lo)
+
+
 MATCHES = "query_id int, seq_id long, start_pos long, end_pos long, mismatches int"
 
 
@@ -180,9 +193,7 @@ def search_fused(codes_and_payloads: DataFrame, meta: Meta, queries: Sequence[Qu
     told = [(q, p, terms_of(p, meta), k) for q, p, k in queries]
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            if not len(b):
-                continue
+        for b in (piece for batch in batches for piece in pieces(batch)):
             rows, (values, edges) = Rows(b, meta, longest), flat(b["payload"])
             for query, positions, terms, k in told:
                 row, place, _ = rows.windows(terms, len(positions), k)
@@ -200,12 +211,11 @@ def count_fused(codes_and_payloads: DataFrame, meta: Meta, queries: Sequence[Que
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums = np.zeros((len(told), 2), np.int64)
-        for b in batches:
-            if len(b):
-                rows, (values, edges) = Rows(b, meta, longest), flat(b["payload"])
-                for i, (_, positions, terms, k) in enumerate(told):
-                    row, place, _ = rows.windows(terms, len(positions), k)
-                    sums[i] += len(row), len(verified(values, edges[row] + place, positions, k)[0])
+        for b in (piece for batch in batches for piece in pieces(batch)):
+            rows, (values, edges) = Rows(b, meta, longest), flat(b["payload"])
+            for i, (_, positions, terms, k) in enumerate(told):
+                row, place, _ = rows.windows(terms, len(positions), k)
+                sums[i] += len(row), len(verified(values, edges[row] + place, positions, k)[0])
         yield pa.RecordBatch.from_arrays([pa.array([q for q, *_ in told], pa.int32()), pa.array(sums[:, 0]), pa.array(sums[:, 1])], ["query_id", "survivors", "matches"])
 
     rows = codes_and_payloads.select("seq_id", "start_pos", "own_len", "seq_len", "payload", *meta.planes).mapInArrow(each, "query_id int, survivors long, matches long")
@@ -213,7 +223,11 @@ def count_fused(codes_and_payloads: DataFrame, meta: Meta, queries: Sequence[Que
 
 
 def refine_queries(candidates: DataFrame, chunks: DataFrame, queries: Sequence[Query]) -> DataFrame:
-    """MATCHES among candidates (keys, start, query_id): they meet their chunk as one row, and are compared there."""
+    """MATCHES among candidates (keys, start, query_id): they meet their chunk as one row, and are compared there.
+
+    Spark takes candidates for as small as the codes they come from. Each has its chunk, so an outer join gives the same rows,
+    and never sends the candidates through the driver.
+    """
     told = {q: (p, k) for q, p, k in queries}
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -234,7 +248,7 @@ def refine_queries(candidates: DataFrame, chunks: DataFrame, queries: Sequence[Q
                     yield match_rows(b, int(query[part[0]]), len(positions), row[part[left]], start[part[left]], wrong)
 
     keys = ["part_id", "seq_id", "chunk_no"]
-    met = chunks.select(*keys, "start_pos", "payload").join(_listed(candidates), keys)
+    met = _listed(candidates).join(chunks.select(*keys, "start_pos", "payload"), keys, "left")
     return met.select("seq_id", "start_pos", "payload", "queries", "starts").mapInArrow(each, MATCHES)
 
 

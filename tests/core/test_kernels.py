@@ -6,6 +6,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from strandsift import workloads
 from strandsift.functions import encode
 from strandsift.functions.patterns import Gap, Pattern, literal, motif, text
 from strandsift.operators import baselines, gaps, index, refine, search, sliced, state_filter, word_filter
@@ -304,3 +305,38 @@ def test_late_starts_in_a_batch_of_many_lengths(spark):
     counts = {r["query_id"]: (r["survivors"], r["matches"]) for r in search.count_batch(ix, patterns).collect()}
     for i, p in enumerate(patterns):
         assert counts[i] == (search.candidates(ix, p.only, p.k).count(), sum(r[0] == i for r in got))
+
+
+def plan_of(df):
+    return df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_many_survivors_never_pass_through_the_driver(spark, monkeypatch):
+    rng = random.Random(14)
+    sequences = [bytes(rng.choice(b"<b>/ae") for _ in range(rng.choice([0, 5, 64, 300, 2000]))) for _ in range(60)]
+    ix = workloads.stored(built(spark, sequences))
+    monkeypatch.setattr(refine, "LOCAL_ROWS", 10)
+    monkeypatch.setattr(sliced, "PIECE", 500, raising=False)
+    first, second = text("b>").only, text("/a").only
+    every = [plain(sequences, first), plain(sequences, second)]
+    for found in (search.search(ix, text("b>"), method="filter_refine"), search.search(ix, text("b>"), method="join")):
+        assert all("MapInArrow" not in sent for sent in plan_of(found).split("BroadcastExchange")[1:])
+        assert rows(found) == every[0]
+    batch = search.search_batch(ix, [text("b>"), text("/a")])
+    assert "BroadcastExchange" not in plan_of(batch)
+    assert rows(batch) == [(i, *r) for i, part in enumerate(every) for r in part]
+    tuples = {r["seq_id"]: int(r["tuples"]) for r in search.search(ix, motif("b>*/a"), "count", method="filter_refine").collect()}
+    want = {}
+    for a in every[0]:
+        for b in every[1]:
+            if a[0] == b[0] and b[1] > a[2]:
+                want[a[0]] = want.get(a[0], 0) + 1
+    assert tuples == want
+
+
+def test_elements_of_chunks_are_counted_without_halos(spark):
+    rng = random.Random(15)
+    sequences = [bytes(rng.randrange(256) for _ in range(n)) for n in (0, 1, 64, 500)]
+    own = chunks.chunk_sequences(frame(spark, sequences), 64, 192)
+    assert rows(encode.chunk_histogram(own)) == rows(encode.element_histogram(encode.exploded(own), "value"))
+    assert sum(n for _, n in rows(encode.chunk_histogram(own))) == 565
