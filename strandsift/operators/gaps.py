@@ -14,6 +14,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from strandsift.functions.durable import durable
 from strandsift.functions.patterns import Gap
 
 #: Positions in one block of the two-level sums, so one long sequence is many windows.
@@ -69,7 +70,10 @@ def _sums_after(prev: DataFrame, following: DataFrame, gap: Gap, k: int) -> Data
 
 
 def weighted_first(segments: Sequence[DataFrame], gaps: Sequence[Gap], k: int = 0) -> DataFrame:
-    """First-segment matches with w0..wk: tuples that start there with at most 0..k mismatches in all."""
+    """First-segment matches with w0..wk: tuples that start there with at most 0..k mismatches in all.
+
+    A step reads the weights behind it twice, so they are written, or the last segment's would be made 2**gaps times.
+    """
 
     def spend(frame: DataFrame, has: bool) -> DataFrame:
         # A match with e mismatches leaves r - e of a budget r to what follows.
@@ -80,8 +84,8 @@ def weighted_first(segments: Sequence[DataFrame], gaps: Sequence[Gap], k: int =
         return frame.select("seq_id", "start_pos", "end_pos", "mismatches", *cols)
 
     out = spend(segments[-1], False)
-    for prev, gap in zip(reversed(segments[:-1]), reversed(gaps)):
-        out = spend(_sums_after(prev, out, gap, k), True)
+    for step, (prev, gap) in enumerate(zip(reversed(segments[:-1]), reversed(gaps))):
+        out = spend(_sums_after(prev, durable(out) if step else out, gap, k), True)
     return out
 
 

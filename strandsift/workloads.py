@@ -158,7 +158,7 @@ def gaps_counted(spark: SparkSession, sf_dir: str, queries: int = QUERIES, count
         listed = [literal(part) for values in cut_queries(ix, 16, queries) for part in segments_of(values, g)]
         own = (F.col("query_id") / (g + 1)).cast("int").alias("query_id")
         survivors = search.count_batch(ix, listed).groupBy(own).agg(F.sum("survivors").alias("survivors"))
-        found = search.search_batch(ix, listed)
+        found = durable(search.search_batch(ix, listed))  # the counts read each segment several times
         parts = [found.where(F.col("query_id") % (g + 1) == s).withColumn("seq_id", (F.col("query_id") / (g + 1)).cast("long")).drop("query_id") for s in range(g + 1)]
         tuples = gaps.combine_count(parts, (Gap(),) * g) if g else parts[0].groupBy("seq_id").agg(F.count(F.lit(1)).alias("tuples"))
         tuples = tuples.select(F.col("seq_id").cast("int").alias("query_id"), F.col("tuples").cast("long").alias("matches"))

@@ -1,5 +1,6 @@
 """All kernels against brute force over small chunks, so windows cross every kind of edge."""
 
+import os
 import random
 
 import numpy as np
@@ -340,3 +341,10 @@ def test_elements_of_chunks_are_counted_without_halos(spark):
     own = chunks.chunk_sequences(frame(spark, sequences), 64, 192)
     assert rows(encode.chunk_histogram(own)) == rows(encode.element_histogram(encode.exploded(own), "value"))
     assert sum(n for _, n in rows(encode.chunk_histogram(own))) == 565
+
+
+@pytest.mark.skipif(not os.path.isdir("/root/testdata/sf0.001"), reason="needs the given tables")
+def test_segments_of_gapped_queries_are_searched_once(spark):
+    out = workloads.gaps_counted(spark, "/root/testdata/sf0.001", 3, (4,))
+    assert plan_of(out).count("MapInArrow") == 1  # survivors; the matches are read
+    assert out.count() == 3
