@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from strandsift import workloads
 from strandsift.functions import encode
 from strandsift.functions.patterns import Gap, Pattern, literal, motif, text
-from strandsift.operators import baselines, gaps, index, refine, search, sliced, state_filter, word_filter
+from strandsift.operators import apps, baselines, gaps, index, refine, search, sliced, state_filter, word_filter
 from strandsift.plans import chunks
 
 MOTIF = "[GSAH].[LIVMF]{3}DE[ALIV]H[NECR]"
@@ -348,3 +348,20 @@ def test_segments_of_gapped_queries_are_searched_once(spark):
     out = workloads.gaps_counted(spark, "/root/testdata/sf0.001", 3, (4,))
     assert plan_of(out).count("MapInArrow") == 1  # survivors; the matches are read
     assert out.count() == 3
+
+
+def test_inverted_repeats_need_no_join(spark):
+    rng = random.Random(16)
+    sequences = [bytes(rng.choice(b"ACGTN") for _ in range(n)) for n in (0, 3, 8, 64, 65, 300, 900)]
+    own = chunks.chunk_sequences(frame(spark, sequences), 64, 32)
+    turned = bytes.maketrans(b"ACGT", b"TGCA")
+    want = sorted(
+        (i, p + 1, q + 1, s[p : p + 3].decode())
+        for i, s in enumerate(sequences, 1) for p in range(len(s) - 2) for q in range(p + 3, min(p + 14, len(s) - 2)) if s[q : q + 3] == s[p : p + 3].translate(turned)[::-1]
+    )
+    found = apps.inverted_repeats(own, 3, 10, halo_len=32)
+    assert rows(found) == want and len(want) > 50
+    assert "Join" not in plan_of(found)
+    assert rows(apps.inverted_repeats(own, 3, 10, halo_len=4)) == want  # stated too short for it: joined
+    with pytest.raises(Exception, match="halo"):
+        apps.inverted_repeats(own, 3, 40).collect()
