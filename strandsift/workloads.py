@@ -162,7 +162,8 @@ def gaps_counted(spark: SparkSession, sf_dir: str, queries: int = QUERIES, count
         parts = [found.where(F.col("query_id") % (g + 1) == s).withColumn("seq_id", (F.col("query_id") / (g + 1)).cast("long")).drop("query_id") for s in range(g + 1)]
         tuples = gaps.combine_count(parts, (Gap(),) * g) if g else parts[0].groupBy("seq_id").agg(F.count(F.lit(1)).alias("tuples"))
         tuples = tuples.select(F.col("seq_id").cast("int").alias("query_id"), F.col("tuples").cast("long").alias("matches"))
-        out.append(survivors.join(tuples, "query_id", "left").select(F.lit(float(g)).alias("param"), "query_id", "survivors", F.coalesce("matches", F.lit(0)).cast("long").alias("matches")))
+        met = survivors.join(tuples, "query_id", "left").select(F.lit(float(g)).alias("param"), "query_id", "survivors", F.coalesce("matches", F.lit(0)).cast("long").alias("matches"))
+        out.append(durable(met.coalesce(1)))  # a row per query; one plan at a time on the driver
     return gaps.union_of(out)
 
 

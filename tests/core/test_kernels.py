@@ -346,7 +346,7 @@ def test_elements_of_chunks_are_counted_without_halos(spark):
 @pytest.mark.skipif(not os.path.isdir("/root/testdata/sf0.001"), reason="needs the given tables")
 def test_segments_of_gapped_queries_are_searched_once(spark):
     out = workloads.gaps_counted(spark, "/root/testdata/sf0.001", 3, (4,))
-    assert plan_of(out).count("MapInArrow") == 1  # survivors; the matches are read
+    assert "MapInArrow" not in plan_of(out)  # what was found is read
     assert out.count() == 3
 
 
