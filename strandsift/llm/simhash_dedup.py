@@ -38,6 +38,15 @@ from strandsift.llm.common import U64, mix64, table
 from strandsift.llm.components import components
 
 _BITS = ((np.arange(256)[:, None] >> np.arange(8)[None]) & 1).astype(np.int64)
+#: Rows whose shingle sets a worker holds and hands on at once.
+PART = 256
+
+
+def slices(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """All rows of the batches, ``PART`` at most at a time."""
+    for b in batches:
+        for lo in range(0, len(b), PART):
+            yield b.slice(lo, PART)
 
 
 def shingle_hashes(text: str | None, words: int) -> np.ndarray:
@@ -205,7 +214,7 @@ def set_prints(docs: DataFrame, words: int, n_words: int, least: float, common:
     """doc_id, fp (fingerprint of the shingle set, then 128 bits that name the set), keys (its first shingles) of every row with an id."""
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in slices(batches):
             sets = [np.unique(shingle_hashes(t.as_py(), words)) for t in b["text"]]
             fps = [simhash(x, n_words) + xxhash.xxh3_128_digest(x.tobytes()) for x in sets]
             keys = [first_shingles(x, least, common).tobytes() for x in sets]
@@ -301,28 +310,34 @@ def near_components(fps: DataFrame, radius: int, keys: list[np.ndarray], tile_ro
     return grouped(known, nodes, near_links(nodes, radius, keys, tile_rows)).unionByName(nameless.withColumn("component_id", F.lit(None).cast("long")))
 
 
-def similar_pairs(sets: list[np.ndarray], wanted: np.ndarray, least: float, columns: int = 1 << 16) -> np.ndarray:
+def similar_pairs(sets: list[np.ndarray], wanted: np.ndarray, least: float, columns: int = 1 << 13, most: int = 1 << 20) -> np.ndarray:
     """Which pairs of sets (sorted unique hashes) have Jaccard similarity ``least`` or more, among those wanted.
 
     Hashes that two sets hold are the columns of a bit matrix, taken some at a time; common
-    ones are counted by and and popcount, a row against all.
+    ones are counted by and and popcount, a row against all. The sets are read by ranges of
+    the hashes, of about ``most`` of them each.
     """
     n, sizes = len(sets), np.array([len(x) for x in sets])
-    row = np.repeat(np.arange(n), sizes)
-    values, column, times = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
-    shared = np.flatnonzero(times > 1)
-    place = np.full(len(values), -1)
-    place[shared] = np.arange(len(shared))
-    column = place[column]
-    row, column = row[column >= 0], column[column >= 0]
+    ranges = max(1, -(-int(sizes.sum()) // most))
+    bounds = np.array([i * 2**64 // ranges for i in range(1, ranges)], U64)
+    cuts = [[0, *np.searchsorted(x, bounds).tolist(), len(x)] for x in sets]
     common = np.zeros((n, n), np.int64)
-    for lo in range(0, len(shared), columns):
-        part = (column >= lo) & (column < lo + columns)
-        bits = np.zeros((n, min(columns, len(shared) - lo)), bool)
-        bits[row[part], column[part] - lo] = True
-        packed = np.packbits(np.pad(bits, ((0, 0), (0, -bits.shape[1] % 64))), axis=1).view(U64)
-        for i in range(n):
-            common[i] += np.bitwise_count(packed[i] & packed).sum(1, dtype=np.int64)
+    for k in range(ranges):
+        own = [x[c[k] : c[k + 1]] for x, c in zip(sets, cuts)]
+        row = np.repeat(np.arange(n), [len(x) for x in own])
+        _, column, times = np.unique(np.concatenate(own), return_inverse=True, return_counts=True)
+        shared = np.flatnonzero(times > 1)
+        place = np.full(len(times), -1)
+        place[shared] = np.arange(len(shared))
+        column = place[column]
+        row, column = row[column >= 0], column[column >= 0]
+        for lo in range(0, len(shared), columns):
+            part = (column >= lo) & (column < lo + columns)
+            bits = np.zeros((n, -(-min(columns, len(shared) - lo) // 64) * 64), bool)
+            bits[row[part], column[part] - lo] = True
+            packed = np.packbits(bits, axis=1).view(U64)
+            for i in range(n):
+                common[i] += np.bitwise_count(packed[i] & packed).sum(1, dtype=np.int64)
     union = sizes[:, None] + sizes[None] - common
     return wanted & (common >= least * np.maximum(union, 1))
 
@@ -330,7 +345,8 @@ def similar_pairs(sets: list[np.ndarray], wanted: np.ndarray, least: float, colu
 def checked_links(links: DataFrame, sets: DataFrame, least: float, most: int) -> DataFrame:
     """a, b: one link of each node, to its least neighbour, if the shingle sets have Jaccard similarity ``least`` or more.
 
-    A node with more than ``most`` neighbours is read by one task for each part of them.
+    A node with more than ``most`` neighbours is read by one task for each part of them. Sets are compared
+    where they are joined: batches of pairs of sets on their way to Python would take most of an executor's memory.
     """
     one = durable(links.groupBy(F.greatest("a", "b").alias("b")).agg(F.min(F.least("a", "b")).alias("a")).select("a", "b"))
     many = one.groupBy("a").count().where(F.col("count") > most)
@@ -338,17 +354,9 @@ def checked_links(links: DataFrame, sets: DataFrame, least: float, most: int) ->
     pairs = one.join(many, "a", "left").select("a", F.pmod(F.xxhash64("b"), parts).alias("part"), "b")
     homes = pairs.select("a", "part").distinct().join(sets.select(F.col("node").alias("a"), F.col("shingles").alias("x")), "a")
 
-    def check(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            near = []
-            for x, y in zip(b["x"], b["y"]):
-                u, v = (np.frombuffer(k.as_buffer(), U64) for k in (x, y))
-                common = len(np.intersect1d(u, v, assume_unique=True))
-                near.append(common >= least * max(len(u) + len(v) - common, 1))
-            yield b.select(["a", "b"]).filter(pa.array(near, pa.bool_()))
-
     sides = pairs.join(sets.select(F.col("node").alias("b"), F.col("shingles").alias("y")), "b").join(homes, ["a", "part"])
-    return sides.select("a", "b", "x", "y").mapInArrow(check, "a long, b long")
+    common = F.size(F.array_intersect("x", "y"))
+    return sides.where(common >= F.lit(float(least)) * F.greatest(F.size("x") + F.size("y") - common, F.lit(1))).select("a", "b")
 
 
 def verified_links(docs: DataFrame, links: DataFrame, found: DataFrame, words: int, least: float, tile_rows: int = 512) -> DataFrame:
@@ -364,13 +372,15 @@ def verified_links(docs: DataFrame, links: DataFrame, found: DataFrame, words: i
     members = durable(nodes.join(several, "component_id").select("component_id", "node"))
 
     def shingles(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            sets = [np.unique(shingle_hashes(t.as_py(), words)).tobytes() for t in b["text"]]
-            yield pa.RecordBatch.from_arrays([b["node"], pa.array(sets, pa.binary())], ["node", "shingles"])
+        for b in slices(batches):
+            sets = [np.unique(shingle_hashes(t.as_py(), words)) for t in b["text"]]
+            ends = np.cumsum([0, *map(len, sets)])
+            lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate(sets).view(np.int64)))
+            yield pa.RecordBatch.from_arrays([b["node"], lists], ["node", "shingles"])
 
     # Rows that share an id have a set each; any of them links the id.
     texts = docs.select(F.col("doc_id").cast("long").alias("node"), "text").join(members.select("node"), "node", "left_semi")
-    sets = durable(texts.mapInArrow(shingles, "node long, shingles binary"))
+    sets = durable(texts.mapInArrow(shingles, "node long, shingles array<long>"))
     sure = components(checked_links(links, sets, least, tile_rows))
     placed = durable(members.join(sure, "node", "left").select("component_id", "node", F.coalesce("component", "node").alias("piece")))
     sizes = placed.groupBy("component_id", "piece").agg(F.count("node").alias("n"))
@@ -394,15 +404,17 @@ def verified_links(docs: DataFrame, links: DataFrame, found: DataFrame, words: i
         def solve(rows: list[tuple]) -> tuple[list[int], list[int]]:
             nodes, side, piece = (np.array([r[k] for r in rows]) for k in (1, 2, 3))
             wanted = ((side[:, None] != side[None]) | (side == 2)[:, None]) & (piece[:, None] != piece[None])
-            near = similar_pairs([np.frombuffer(r[4], U64) for r in rows], wanted, least)
+            near = similar_pairs([r[4] for r in rows], wanted, least)
             u, v = forest(near)
             return nodes[u].tolist(), nodes[v].tolist()
 
         held: list[tuple] = []
         a: list[int] = []
         b: list[int] = []
-        for batch in batches:
-            for row in zip(zip(*(batch[c].to_pylist() for c in ("key", "i", "j"))), batch["node"].to_pylist(), batch["side"].to_pylist(), batch["piece"].to_pylist(), batch["shingles"].to_pylist()):
+        for batch in slices(batches):
+            ends, hashes = batch["shingles"].offsets.to_numpy(), batch["shingles"].flatten().to_numpy().view(U64)
+            sets = [hashes[lo - ends[0] : hi - ends[0]].copy() for lo, hi in zip(ends, ends[1:])]
+            for row in zip(zip(*(batch[c].to_pylist() for c in ("key", "i", "j"))), batch["node"].to_pylist(), batch["side"].to_pylist(), batch["piece"].to_pylist(), sets):
                 if held and held[0][0] != row[0]:
                     more = solve(held)
                     a, b, held = a + more[0], b + more[1], []

@@ -1,7 +1,9 @@
 import math
 import random
+import tracemalloc
 
 import numpy as np
+import pyarrow as pa
 import xxhash
 
 from strandsift.llm import simhash_dedup as s
@@ -194,3 +196,37 @@ def test_groups_in_pieces_keep_every_similar_pair(spark):
     for tile in (512, 7):
         got = {r["doc_id"]: r["component_id"] for r in s.near_duplicates(docs, **s.STAGE, tile_rows=tile).collect()}
         assert [got[i] for i in range(len(rows))] == label.tolist()
+
+
+def test_sets_are_compared_where_they_are_joined(spark):
+    # Batches of pairs of sets that went to Python took an executor's memory.
+    sets = [range(100), range(10, 110), range(11, 111), range(12, 112), [], [], range(2**63 - 50, 2**63)]
+    told = spark.createDataFrame([(i, list(x)) for i, x in enumerate(sets)], "node long, shingles array<long>")
+    links = spark.createDataFrame([(0, 1), (2, 0), (0, 3), (4, 5), (6, 0)], "a long, b long")
+    want = {(a, b) for a, b in ((0, 1), (0, 2), (0, 3)) if len({*sets[a]} & {*sets[b]}) >= 0.8 * len({*sets[a]} | {*sets[b]})}
+    for most in (512, 1):
+        out = s.checked_links(links, told, 0.8, most)
+        assert {(r["a"], r["b"]) for r in out.collect()} == want == {(0, 1), (0, 2)}
+        assert "Arrow" not in out._jdf.queryExecution().executedPlan().toString()
+
+
+def test_long_sets_are_compared_in_little_memory():
+    rng = np.random.default_rng(5)
+    base = rng.integers(0, 2**64, 30_000, np.uint64)
+    sets = [np.unique(np.r_[base[: 30_000 - 400 * i], rng.integers(0, 2**64, 200, np.uint64)]) for i in range(40)]
+    both = np.array([[len(np.intersect1d(a, b, assume_unique=True)) for b in sets] for a in sets])
+    sizes = np.array([len(x) for x in sets])
+    want = both >= 0.8 * (sizes[:, None] + sizes[None] - both)
+    np.fill_diagonal(want, False)
+    assert want.any() and not want[0].all()
+    tracemalloc.start()
+    got = s.similar_pairs(sets, ~np.eye(40, dtype=bool), 0.8, most=1 << 16)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert (got == want).all() and peak < 8e6
+
+
+def test_workers_hold_few_sets_at_once():
+    batch = pa.RecordBatch.from_arrays([pa.array(range(1000))], ["node"])
+    parts = list(s.slices(iter([batch, batch.slice(0, 0), batch.slice(3, 5)])))
+    assert max(map(len, parts)) <= s.PART and [x for p in parts for x in p["node"].to_pylist()] == [*range(1000), 3, 4, 5, 6, 7]
