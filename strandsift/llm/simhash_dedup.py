@@ -346,7 +346,7 @@ def checked_links(links: DataFrame, sets: DataFrame, least: float, most: int) ->
     """a, b: one link of each node, to its least neighbour, if the shingle sets have Jaccard similarity ``least`` or more.
 
     A node with more than ``most`` neighbours is read by one task for each part of them. Sets are compared
-    where they are joined: batches of pairs of sets on their way to Python would take most of an executor's memory.
+    where they are joined: batches of pairs of sets for Python would be held by Spark and by its workers.
     """
     one = durable(links.groupBy(F.greatest("a", "b").alias("b")).agg(F.min(F.least("a", "b")).alias("a")).select("a", "b"))
     many = one.groupBy("a").count().where(F.col("count") > most)

@@ -199,7 +199,7 @@ def test_groups_in_pieces_keep_every_similar_pair(spark):
 
 
 def test_sets_are_compared_where_they_are_joined(spark):
-    # Batches of pairs of sets that went to Python took an executor's memory.
+    # Batches of pairs of sets for Python are held by Spark and by its workers.
     sets = [range(100), range(10, 110), range(11, 111), range(12, 112), [], [], range(2**63 - 50, 2**63)]
     told = spark.createDataFrame([(i, list(x)) for i, x in enumerate(sets)], "node long, shingles array<long>")
     links = spark.createDataFrame([(0, 1), (2, 0), (0, 3), (4, 5), (6, 0)], "a long, b long")
